@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, mixing, packing, sharding
+from . import exact_dedup, language, mixing, packing, sharding, shingle_join
 
 QUERIES = {
+    "op3_multi_order_join": shingle_join.op3_multi_order_join,
     "op4_two_pass_shuffle": sharding.op4_two_pass_shuffle,
     "op5_perfect_hash_dedup": exact_dedup.op5_perfect_hash_dedup,
     "op7_best_two_fit": packing.op7_best_two_fit,
     "op8_entropy_balancing": mixing.op8_entropy_balancing,
+    "op10_mixture_language": language.op10_mixture_language,
 }
 ORACLE_SQL = {"op5_perfect_hash_dedup": exact_dedup.OP5_SQL}
