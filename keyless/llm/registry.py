@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, language, mixing, packing, sharding, shingle_join
+from . import exact_dedup, language, mixing, packing, repeats, sharding, shingle_join
 
 QUERIES = {
     "op3_multi_order_join": shingle_join.op3_multi_order_join,
@@ -10,6 +10,7 @@ QUERIES = {
     "op5_perfect_hash_dedup": exact_dedup.op5_perfect_hash_dedup,
     "op7_best_two_fit": packing.op7_best_two_fit,
     "op8_entropy_balancing": mixing.op8_entropy_balancing,
+    "op9_bucket_pointer_repeats": repeats.op9_bucket_pointer_repeats,
     "op10_mixture_language": language.op10_mixture_language,
 }
 ORACLE_SQL = {"op5_perfect_hash_dedup": exact_dedup.OP5_SQL}
