@@ -13,6 +13,7 @@ not read.  Equal lengths are numbered by a hash of the id, then by id, piece and
 
 from __future__ import annotations
 
+import os
 import zlib
 from collections.abc import Iterator
 
@@ -26,29 +27,69 @@ from keyless.workspace import written
 CAPACITY = 2048
 END_TOKEN = 0
 SALTS = 64
-WORDS_HELD = 200_000
+WORDS_HELD = 600_000
 
 
-def encoder(path: str):
-    """Token ids of whole texts.  No token crosses white space, so ids are kept a word; the memory of words is bounded."""
-    from tokenizers import Tokenizer
+class Encoder:
+    """Token ids of whole texts, as bytes of 32-bit numbers.
 
-    tokenizer = Tokenizer.from_file(path)
-    held: dict[str, np.ndarray] = {}
-
-    def ids(text: str) -> np.ndarray:
-        words = text.replace("\n", " ").replace("\t", " ").replace("\r", " ").split(" ")
-        new = {w for w in words if w not in held}
-        if new:
-            if len(held) + len(new) > WORDS_HELD:
-                held.clear()
-                new = set(words)
-            new = sorted(new)
-            for w, e in zip(new, tokenizer.encode_batch(new, add_special_tokens=False), strict=True):
-                held[w] = np.array(e.ids, dtype="<u4").tobytes()
-        return np.frombuffer(b"".join([held[w] for w in words]), dtype="<u4")
+    No token crosses white space, so ids are kept a word, up to ``WORDS_HELD`` words.  New words are encoded many
+    at a time, with a word of one token between them that tells where each ends.
+    """
 
-    return ids
+    def __init__(self, path: str):
+        from tokenizers import Tokenizer
+
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a worker has one core
+        self.tokenizer = Tokenizer.from_file(path)
+        self.held: dict[str, bytes] = {}
+        self.between, self.between_id = next((c, ids[0]) for c in "\u00b6\u00a7\u00ac!" if len(ids := self.tokenizer.encode(c, add_special_tokens=False).ids) == 1)
+
+    def _learn(self, words: list[str]) -> None:
+        plain = [w for w in words if self.between not in w]
+        for at in range(0, len(plain), 5000):
+            part = plain[at : at + 5000]
+            ids = np.array(self.tokenizer.encode(f" {self.between} ".join(part), add_special_tokens=False).ids, dtype="<u4")
+            data, ends = ids.tobytes(), (4 * np.append(np.flatnonzero(ids == self.between_id), len(ids))).tolist()
+            start = 0
+            for word, end in zip(part, ends, strict=True):
+                self.held[word] = data[start:end]
+                start = end + 4
+        for word in words:
+            if self.between in word:
+                self.held[word] = np.array(self.tokenizer.encode(word, add_special_tokens=False).ids, dtype="<u4").tobytes()
+
+    def __call__(self, texts: list[str]) -> list[bytes]:
+        split = [t.replace("\n", " ").replace("\t", " ").replace("\r", " ").split(" ") for t in texts]
+        held = self.held
+        new = {w for words in split for w in words if w not in held}
+        if len(held) + len(new) > WORDS_HELD:
+            held.clear()
+            new = {w for words in split for w in words}
+        self._learn(list(new))
+        return [b"".join([held[w] for w in words]) for words in split]
+
+
+_encoders: dict[str, Encoder] = {}
+
+
+def encoder(path: str) -> Encoder:
+    """One a worker process, so that its words serve one task after the other."""
+    if path not in _encoders:
+        _encoders[path] = Encoder(path)
+    return _encoders[path]
+
+
+def few_at_a_time(texts: list[str | None], most: int = 1 << 20):
+    """Parts of a batch of about ``most`` characters, with the place of their first text."""
+    at = 0
+    while at < len(texts):
+        end, size = at, 0
+        while end < len(texts) and (end == at or size < most):
+            size += len(texts[end] or "")
+            end += 1
+        yield at, [t or "" for t in texts[at:end]]
+        at = end
 
 
 def cut(ids: np.ndarray, capacity: int) -> Iterator[tuple[int, np.ndarray]]:
@@ -62,12 +103,12 @@ def pieces(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_co
 
     def tokenize(batches):
         encode = encoder(tokenizer_path)
-        end = np.array([END_TOKEN], dtype="<u4")
+        end = np.array([END_TOKEN], dtype="<u4").tobytes()
         for batch in batches:
             at, piece, start, length, crc, held = [], [], [], [], [], []
-            for i, text in enumerate(batch.column(1)):
-                ids = np.concatenate([encode(text.as_py() or ""), end])
-                for k, (first, part) in enumerate(cut(ids, capacity)):
+            coded = ((at_ + i, ids) for at_, part in few_at_a_time(batch.column(1).to_pylist()) for i, ids in enumerate(encode(part)))
+            for i, ids in coded:
+                for k, (first, part) in enumerate(cut(np.frombuffer(ids + end, dtype="<u4"), capacity)):
                     at.append(i)
                     piece.append(k)
                     start.append(first)
