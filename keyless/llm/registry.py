@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, language, mixing, packing, quality, repeats, sharding, shingle_join, templates
+from . import exact_dedup, language, mixing, packing, pii, quality, repeats, sharding, shingle_join, templates
 
 QUERIES = {
     "op1_robust_outliers": quality.op1_robust_outliers,
+    "op2_bootstrapped_patterns": pii.op2_bootstrapped_patterns,
     "op3_multi_order_join": shingle_join.op3_multi_order_join,
     "op4_two_pass_shuffle": sharding.op4_two_pass_shuffle,
     "op5_perfect_hash_dedup": exact_dedup.op5_perfect_hash_dedup,
