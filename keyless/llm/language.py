@@ -21,6 +21,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 SAMPLE = 3000
 CODES = 64**3
@@ -150,17 +151,19 @@ def fit_model(docs: DataFrame, id_col: str, text_col: str, lang_col: str, sample
     return languages, np.log(table / table.sum(axis=0)).astype(np.float32)
 
 
-def identify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", sample: int = SAMPLE) -> DataFrame:
-    """Rows ``doc_id, held_out, lang_pred, score, languages, shares``, one a row of the input."""
+def identify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", sample: int = SAMPLE, whole_rows: bool = False) -> DataFrame:
+    """Rows ``doc_id, held_out, lang_pred, score, languages, shares``, one a row of the input; ``whole_rows`` has the row as a struct for the id."""
     languages, model = fit_model(docs, id_col, text_col, lang_col, sample)
     shared = docs.sparkSession.sparkContext.broadcast(model)  # 64^3 floats a language, whatever the input
     most = max(1 << 16, SLICE_BYTES // max(1, len(languages)))
-    kind = docs.schema[id_col].dataType.simpleString()
+    first = F.struct(*[F.col(f"`{c}`") for c in docs.columns]) if whole_rows else F.col(f"`{id_col}`")
+    place = docs.columns.index(text_col)
+    name = "row" if whole_rows else "doc_id"
 
     def predict(batches):
         model = shared.value
         for batch in batches:
-            texts = batch.column("text").cast(pa.binary()).to_pylist()
+            texts = (batch.column(0).field(place) if whole_rows else batch.column(2)).cast(pa.string()).cast(pa.binary()).to_pylist()
             found: list[tuple] = [(UNKNOWN, 0.0, [], [])] * len(texts)
             at = 0
             while at < len(texts):
@@ -171,7 +174,7 @@ def identify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", la
                 _some(texts, at, end, model, found)
                 at = end
             pred, score, sets, shares = zip(*found, strict=True) if found else ((), (), (), ())
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("held_out"), pa.array(pred, pa.string()), pa.array(score, pa.float64()), pa.array(sets, pa.list_(pa.string())), pa.array(shares, pa.list_(pa.float64()))], ["doc_id", "held_out", "lang_pred", "score", "languages", "shares"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(pred, pa.string()), pa.array(score, pa.float64()), pa.array(sets, pa.list_(pa.string())), pa.array(shares, pa.list_(pa.float64()))], [name, "held_out", "lang_pred", "score", "languages", "shares"])
 
     def _some(texts, first, end, model, found):
         own = [i for i in range(first, end) if languages and texts[i] and _has_letter(texts[i])]
@@ -186,8 +189,13 @@ def identify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", la
             order = order[row[order] > 0]
             found[i] = (languages[order[0]], float(min(1.0, row[order[0]])), [languages[k] for k in order], [float(row[k]) for k in order])
 
-    ready = docs.select(F.col(f"`{id_col}`").alias("doc_id"), held_out(F.col(f"`{id_col}`")).alias("held_out"), F.col(f"`{text_col}`").cast("string").alias("text"))
-    return ready.mapInArrow(predict, f"doc_id {kind}, held_out boolean, lang_pred string, score double, languages array<string>, shares array<double>")
+    ready = docs.select(first.alias(name), held_out(F.col(f"`{id_col}`")).alias("held_out"), *([] if whole_rows else [F.col(f"`{text_col}`").cast("string").alias("text")]))
+    return ready.mapInArrow(predict, T.StructType([ready.schema[0], *T._parse_datatype_string("held_out boolean, lang_pred string, score double, languages array<string>, shares array<double>")]))
+
+
+def keep_known(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", sample: int = SAMPLE) -> DataFrame:
+    """The documents that a language was found for, with all their columns."""
+    return identify(docs, id_col, text_col, lang_col, sample, whole_rows=True).filter(F.col("lang_pred") != UNKNOWN).select("row.*")
 
 
 def _together(texts: list[bytes], model: np.ndarray) -> list[np.ndarray]:

@@ -97,6 +97,19 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     return rounded.drop("rank")
 
 
+def mixture(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
+    """The mixed documents with all their columns, each as often as it has copies."""
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    ids = docs.agg(F.count(F.lit(1)).alias("n"), F.count_distinct(F.col(f"`{id_col}`")).alias("distinct")).first()
+    if ids["n"] == ids["distinct"]:
+        keyed = docs.select(row.alias("row"), F.col(f"`{id_col}`").alias("key"), F.col(f"`{text_col}`").alias("text"), F.col(f"`{source_col}`").alias("source"))
+    else:  # ids do not tell the rows apart: number them in a table of their own
+        keyed = written(docs.select(row.alias("row"), F.monotonically_increasing_id().alias("key"), F.col(f"`{text_col}`").alias("text"), F.col(f"`{source_col}`").alias("source")), "keyed")
+    taken = written(mix(keyed, "key", "text", "source").filter("copies > 0").select(F.col("doc_id").alias("of"), "copies"), "taken")
+    times = keyed.select("row", "key").join(taken, F.col("key") == F.col("of"))
+    return times.select("row", F.explode(F.sequence(F.lit(1), F.col("copies")))).select("row.*")
+
+
 def repair(rounded: DataFrame) -> DataFrame:
     """Give or take one copy of the one document a source whose size is nearest to what the source misses."""
     rounded = written(rounded, "copies")
