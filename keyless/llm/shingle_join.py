@@ -1,18 +1,18 @@
 """N-gram Jaccard join by filters under several global token orders.
 
-Two documents whose shingle sets have Jaccard similarity t or more share a token among the first
-n - ceil(t n) + 1 tokens of each set, under every global order of the tokens.  Candidates come from the first
-order's prefixes and must also share a prefix token under the other orders; an exact bound from parity bits of
-the sets (each differing token flips at most one bit) and the set sizes cut further; what is left is verified
-on the whole sets.
+Two documents whose shingle sets have Jaccard similarity t or more share l tokens among the first
+n - ceil(t n) + l tokens of each set, under every global order of the tokens.  Candidates come from the first
+order's prefixes, with an l of about a fortieth of the set, so that a shared passage alone makes no candidate; an
+exact bound from parity bits of the sets (each differing token flips at most one bit) and the set sizes cut
+further; candidates must also share prefix tokens under the other orders; what is left is verified on whole sets.
 
 Each order puts tokens that are heavy in the corpus last and breaks ties by its own seeded hash.  How heavy is
 counted over all documents in 2^21 hashed counters, a table whose size does not depend on the input.  Any such
 order gives exact results; the counts only make the lists short.
 
 Copies are one set: all work is done on distinct sets.  Links inside a group need not be listed one by one:
-first every set is compared with one member, picked by hash, of each list that it stands in; components of
-these links are formed; then every pair of a list that still spans two components is compared.  So no link
+first sets are compared with the members of their lists that come first under three seeded hashes; components of
+these links are formed; then every pair of a list that still spans two components is a candidate.  So no link
 between different components is lost, and a group of near copies costs about as much as it has rows.
 
 Defined cases: null and empty texts have an empty set, link with nothing and are their own component; a text
@@ -36,14 +36,20 @@ ORDERS = 3
 COUNTER_BITS = 21
 PARITY_LONGS = 16
 SETS_SEEN = 200_000
+LEADERS = 3
 
 
 def needed(n, num: int, den: int):
     return -(-num * n // den)
 
 
+def shared_least(n):
+    """How many tokens of the (longer) prefixes a similar pair has in common at least."""
+    return 1 + n // 40
+
+
 def prefix_length(n: int, num: int, den: int) -> int:
-    return n - needed(n, num, den) + 1 if n else 0
+    return n - needed(n, num, den) + shared_least(n) if n else 0
 
 
 def set_mark(tokens: np.ndarray) -> int:
@@ -58,16 +64,13 @@ def parity(tokens: np.ndarray) -> list[int]:
     return np.packbits(bits.astype(np.uint8)).view("<i8").tolist()
 
 
-def prefixes(tokens: np.ndarray, weights: np.ndarray, num: int, den: int) -> list[np.ndarray]:
-    """The first tokens of a set under each order; the first order's in order."""
+def prefix(tokens: np.ndarray, weights: np.ndarray, order: int, num: int, den: int) -> np.ndarray:
+    """The first tokens of a set under one of the orders."""
     p = prefix_length(len(tokens), num, den)
+    if p >= len(tokens):
+        return tokens
     heavy = weights[(tokens >> np.uint64(64 - COUNTER_BITS)).astype(np.int64)].astype(np.uint64) << np.uint64(58)
-    out = []
-    for k in range(ORDERS):
-        key = heavy | (mix(tokens, 81 + k) >> np.uint64(6))
-        first = np.argpartition(key, p - 1)[:p] if p < len(key) else np.arange(len(key))
-        out.append(tokens[first[np.argsort(key[first])]])
-    return out
+    return tokens[np.argpartition(heavy | (mix(tokens, 81 + order) >> np.uint64(6)), p - 1)[:p]]
 
 
 def _texts(batch: pa.RecordBatch) -> list[bytes | None]:
@@ -110,95 +113,110 @@ def counter_weights(heavy: DataFrame) -> np.ndarray:
     return weights
 
 
-def described(docs: DataFrame, text_col: str, width: int, weights: np.ndarray, num: int, den: int) -> DataFrame:
-    """``mark, n, parity, p1, p2, p3`` of the sets; copies met by one task are left out."""
-    shared = docs.sparkSession.sparkContext.broadcast(weights)
+def described(docs: DataFrame, text_col: str, width: int, weights, num: int, den: int) -> DataFrame:
+    """``mark, n, parity, first`` of the sets (``first``: prefix under the first order); copies met by one task are left out."""
 
     def scan(batches):
         held, seen = WordHashes(), set()
-        weights = shared.value
         for batch in batches:
-            out: list[list] = [[] for _ in range(3 + ORDERS)]
+            out: list[list] = [[] for _ in range(4)]
             for tokens in shingle_sets(batch.column(0).cast(pa.binary()).to_pylist(), width, held):
                 if not len(tokens) or (m := set_mark(tokens)) in seen:
                     continue
                 if len(seen) < SETS_SEEN:
                     seen.add(m)
-                first, *rest = prefixes(tokens, weights, num, den)
-                for column, value in zip(out, (m, len(tokens), parity(tokens), first.view(np.int64), *((r >> np.uint64(32)).astype(np.uint32).view(np.int32) for r in rest)), strict=True):
+                for column, value in zip(out, (m, len(tokens), parity(tokens), prefix(tokens, weights.value, 0, num, den).view(np.int64)), strict=True):
                     column.append(value)
-            kinds = [pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.int64()), *[pa.list_(pa.int32())] * (ORDERS - 1)]
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds, strict=True)], ["mark", "n", "parity", *(f"p{k + 1}" for k in range(ORDERS))])
+            kinds = [pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.int64())]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds, strict=True)], ["mark", "n", "parity", "first"])
 
-    return docs.select(F.col(f"`{text_col}`").cast("string")).mapInArrow(scan, "mark long, n long, parity array<long>, p1 array<long>" + "".join(f", p{k} array<int>" for k in range(2, ORDERS + 1)))
+    return docs.select(F.col(f"`{text_col}`").cast("string")).mapInArrow(scan, "mark long, n long, parity array<long>, first array<long>")
 
 
 def sizes_fit(a: Column, b: Column, num: int, den: int) -> Column:
     return F.least(a, b) * den >= F.greatest(a, b) * num
 
 
+def ends_of(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.col("a").alias("end")).unionByName(pairs.select(F.col("b").alias("end"))).distinct()
+
+
 def may_be_similar(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
-    """Pairs ``a, b`` that share prefix tokens under all orders and whose parity bits differ little enough."""
-    one = sets.dropDuplicates(["mark"])
-    side = lambda s: one.select(*[F.col(c).alias(f"{c}_{s}") for c in one.columns if c != "p1"])
+    """Pairs ``a, b`` whose parity bits differ little enough."""
+    pairs = written(pairs, "pairs")
+    wanted = written(ends_of(pairs), "ends")
+    one = sets.select("mark", "n", "parity").join(wanted, F.col("mark") == F.col("end"), "left_semi").dropDuplicates(["mark"])
+    side = lambda s: one.select(*[F.col(c).alias(f"{c}_{s}") for c in one.columns])
     both = pairs.join(side("a"), F.col("a") == F.col("mark_a")).join(side("b"), F.col("b") == F.col("mark_b"))
     differ = sum((F.bit_count(F.col("parity_a")[k].bitwiseXOR(F.col("parity_b")[k])) for k in range(1, PARITY_LONGS)), F.bit_count(F.col("parity_a")[0].bitwiseXOR(F.col("parity_b")[0])))
-    both = both.filter(differ * (num + den) <= (F.col("n_a") + F.col("n_b")) * (den - num))
-    for k in range(2, ORDERS + 1):
-        both = both.filter(F.arrays_overlap(f"p{k}_a", f"p{k}_b"))
-    return both.select("a", "b")
+    return both.filter(differ * (num + den) <= (F.col("n_a") + F.col("n_b")) * (den - num)).select("a", "b")
 
 
-def verified(pairs: DataFrame, docs: DataFrame, marks: DataFrame, id_col: str, text_col: str, width: int, num: int, den: int) -> DataFrame:
-    """Pairs whose whole sets reach the threshold."""
+def verified(pairs: DataFrame, docs: DataFrame, marks: DataFrame, weights, id_col: str, text_col: str, width: int, num: int, den: int) -> DataFrame:
+    """Pairs that share prefix tokens under the other orders too and whose whole sets reach the threshold."""
     pairs = written(pairs, "candidates")
-    ends = pairs.select(F.col("a").alias("mark")).unionByName(pairs.select(F.col("b").alias("mark"))).distinct()
-    wanted = written(marks.join(ends, "mark").groupBy("mark").agg(F.min("doc_id").alias("wanted_id")), "wanted")
-    texts = docs.select(F.col(f"`{id_col}`").alias("id"), F.col(f"`{text_col}`").cast("string").alias("text")).join(wanted, F.col("id") == F.col("wanted_id")).select("text")
+    ends = written(ends_of(pairs), "ends")
+    wanted = written(marks.join(ends, F.col("mark") == F.col("end")).groupBy("mark").agg(F.min("doc_id").alias("wanted_id")), "wanted")
+    texts = docs.select(F.col(f"`{id_col}`").alias("id"), F.col(f"`{text_col}`").cast("string").alias("text")).join(wanted, F.col("id") == F.col("wanted_id"), "left_semi").select("text")
 
     def scan(batches):
         held = WordHashes()
+        kinds = [pa.int64(), pa.list_(pa.int64()), *[pa.list_(pa.int64())] * (ORDERS - 1)]
         for batch in batches:
             sets = [s for s in shingle_sets(batch.column(0).cast(pa.binary()).to_pylist(), width, held) if len(s)]
-            yield pa.RecordBatch.from_arrays([pa.array([set_mark(s) for s in sets], pa.int64()), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], ["mark", "tokens"])
+            columns = [[set_mark(s) for s in sets], [s.view(np.int64) for s in sets], *([prefix(s, weights.value, k, num, den).view(np.int64) for s in sets] for k in range(1, ORDERS))]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], ["mark", "tokens", *(f"p{k}" for k in range(1, ORDERS))])
 
+    schema = "mark long, tokens array<long>" + "".join(f", p{k} array<long>" for k in range(1, ORDERS))
     # an id that stands on several rows brings several sets; only the wanted ones are kept
-    sets = written(texts.mapInArrow(scan, "mark long, tokens array<long>").join(ends, "mark", "left_semi").dropDuplicates(["mark"]), "whole_sets")
-    one, two = (sets.select(F.col("mark").alias(f"mark_{s}"), F.col("tokens").alias(f"tokens_{s}")) for s in "ab")
-    both = pairs.join(one, F.col("a") == F.col("mark_a")).join(two, F.col("b") == F.col("mark_b"))
+    sets = written(texts.mapInArrow(scan, schema).join(ends, F.col("mark") == F.col("end"), "left_semi").dropDuplicates(["mark"]), "whole_sets")
+    side = lambda s: sets.select(*[F.col(c).alias(f"{c}_{s}") for c in sets.columns])
+    both = pairs.join(side("a"), F.col("a") == F.col("mark_a")).join(side("b"), F.col("b") == F.col("mark_b"))
+    for k in range(1, ORDERS):
+        both = both.filter(F.arrays_overlap(f"p{k}_a", f"p{k}_b"))
     shared = F.size(F.array_intersect("tokens_a", "tokens_b"))
     return both.filter(shared * (num + den) >= (F.size("tokens_a") + F.size("tokens_b")) * num).select("a", "b")
 
 
 def lists(sets: DataFrame) -> DataFrame:
-    """``token, mark, n, place, leader`` for tokens that stand in the first prefix of two sets or more."""
-    rows = sets.select("mark", "n", F.posexplode("p1").alias("place", "token"))
-    by = Window.partitionBy("token").orderBy(F.xxhash64("token", "mark"), "mark")
-    whole = by.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    rows = rows.withColumn("leader", F.first("mark").over(whole)).withColumn("last", F.last("mark").over(whole)).withColumn("leader_n", F.first("n").over(whole))
-    return rows.filter("leader <> last").drop("last")
+    """``token, mark, n, leaders`` for tokens that stand in the first prefix of two sets or more."""
+    rows = sets.select("mark", "n", F.explode("first").alias("token"))
+    whole = Window.partitionBy("token")
+    leader = lambda seed: F.min(F.struct(F.xxhash64(F.lit(seed), "mark").alias("h"), F.col("mark").alias("leader"), F.col("n").alias("leader_n"))).over(whole)
+    rows = rows.withColumns({"low": F.min("mark").over(whole), "high": F.max("mark").over(whole), "leaders": F.array(*[leader(s) for s in range(LEADERS)])})
+    return rows.filter("low < high").select("token", "mark", "n", F.transform("leaders", lambda x: F.struct(x["leader"].alias("leader"), x["leader_n"].alias("leader_n"))).alias("leaders"))
+
+
+def starred(shared: DataFrame, num: int, den: int) -> DataFrame:
+    """Pairs of a set and the leaders of its lists.  Which ones are tried is free, as ``across`` misses none."""
+    rows = shared.select("mark", "n", F.explode(F.array_distinct("leaders")).alias("l")).select("mark", "n", "l.*")
+    rows = rows.filter((F.col("mark") != F.col("leader")) & sizes_fit(F.col("n"), F.col("leader_n"), num, den))
+    pairs = rows.groupBy(F.least("mark", "leader").alias("a"), F.greatest("mark", "leader").alias("b")).agg(F.count(F.lit(1)).alias("shared"), F.least(F.min("n"), F.min("leader_n")).alias("n"))
+    return pairs.filter(2 * F.col("shared") >= 1 + F.floor(F.col("n") / 40)).select("a", "b")
+
+
+def across(shared: DataFrame, roots: DataFrame, num: int, den: int) -> DataFrame:
+    """All pairs of different components that share as many prefix tokens as a similar pair does at least."""
+    whole = Window.partitionBy("token")
+    rows = shared.join(roots, F.col("mark") == F.col("node"), "left").select("token", "mark", "n", F.coalesce("root", "mark").alias("root"))
+    rows = written(rows.withColumns({"low": F.min("root").over(whole), "high": F.max("root").over(whole)}).filter("low < high").drop("low", "high"), "open")
+    one, two = (rows.select("token", *[F.col(c).alias(f"{c}_{s}") for c in ("mark", "n", "root")]) for s in "ab")
+    pairs = one.join(two, "token").filter((F.col("mark_a") < F.col("mark_b")) & (F.col("root_a") != F.col("root_b")) & sizes_fit(F.col("n_a"), F.col("n_b"), num, den))
+    # copies of a set that several tasks met repeat its rows, which only raises the count
+    counted = pairs.groupBy(F.col("mark_a").alias("a"), F.col("mark_b").alias("b")).agg(F.count(F.lit(1)).alias("shared"), F.least(F.min("n_a"), F.min("n_b")).alias("n"))
+    return counted.filter(F.col("shared") >= 1 + F.floor(F.col("n") / 40)).select("a", "b")
 
 
 def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, num: int = 8, den: int = 10) -> DataFrame:
     """Rows ``doc_id, n_shingles, mark, component_id``, one a row of the input; similarity num/den or more links."""
     marks, heavy = sets_of(docs, id_col, text_col, width)
-    sets = written(described(docs, text_col, width, counter_weights(heavy), num, den), "described")
+    weights = docs.sparkSession.sparkContext.broadcast(counter_weights(heavy))  # 2^21 bytes
+    sets = written(described(docs, text_col, width, weights, num, den), "described")
     shared = written(lists(sets), "lists")
-    check = lambda pairs: verified(may_be_similar(pairs, sets, num, den), docs, marks, id_col, text_col, width, num, den)
-
-    stars = shared.filter((F.col("mark") != F.col("leader")) & sizes_fit(F.col("n"), F.col("leader_n"), num, den))
-    links = written(check(stars.select(F.least("mark", "leader").alias("a"), F.greatest("mark", "leader").alias("b")).distinct()), "links")
-    first = components(links)
-
-    whole = Window.partitionBy("token")
-    open_lists = shared.join(first, F.col("mark") == F.col("node"), "left").withColumn("root", F.coalesce("root", "mark")).drop("node", "leader", "leader_n")
-    open_lists = written(open_lists.withColumn("low", F.min("root").over(whole)).withColumn("high", F.max("root").over(whole)).filter("low < high").drop("low", "high"), "open")
-    one, two = (open_lists.select("token", *[F.col(c).alias(f"{c}_{s}") for c in ("mark", "n", "place", "root")]) for s in "ab")
-    least = F.ceil((F.col("n_a") + F.col("n_b")) * num / (num + den))
-    reach = F.least(F.col("n_a") - F.col("place_a"), F.col("n_b") - F.col("place_b"))
-    rest = one.join(two, "token").filter((F.col("mark_a") < F.col("mark_b")) & (F.col("root_a") != F.col("root_b")) & sizes_fit(F.col("n_a"), F.col("n_b"), num, den) & (reach >= least))
-    more = check(rest.select(F.col("mark_a").alias("a"), F.col("mark_b").alias("b")).distinct())
-    roots = components(links.unionByName(written(more, "more_links")))
+    check = lambda pairs: written(verified(may_be_similar(pairs, sets, num, den), docs, marks, weights, id_col, text_col, width, num, den), "links")
+    links = check(starred(shared, num, den))
+    more = check(across(shared, components(links), num, den))
+    roots = components(links.unionByName(more))
 
     by_mark = marks.filter("mark is not null").groupBy("mark").agg(F.min("doc_id").alias("least_id"))
     by_mark = by_mark.join(roots, F.col("mark") == F.col("node"), "left").withColumn("root", F.coalesce("root", "mark")).drop("node")
