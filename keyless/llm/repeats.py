@@ -203,7 +203,7 @@ def _runs(table: pa.Table, length: int) -> pa.RecordBatch:
 def repeated_runs(occurrences: DataFrame, texts: DataFrame, length: int, most_listed: int) -> DataFrame:
     """``mark, start, end``: byte runs covered by repeated windows."""
     reach = length - GRAM
-    near = occurrences.join(texts, "mark").select(
+    near = occurrences.join(texts.hint("merge"), "mark").select(
         "hash", "mark", "position", "low", "high", "listed",
         F.expr(f"substring(data, int(greatest(position - {reach}, 0)) + 1, int(least(position, {reach})))").alias("left"),
         F.expr(f"substring(data, int(position) + 1, {length})").alias("right"),
@@ -255,7 +255,8 @@ def find_repeated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     occurrences = written(listed(keyed, length), "occurrences")
     wanted = thin.join(occurrences.select("mark").distinct(), "mark", "left_semi").groupBy("mark").agg(F.min("doc_id").alias("wanted_id"))
     wanted = written(wanted.select(F.col("mark").alias("wanted"), "wanted_id"), "wanted")
-    texts = keyed.join(wanted, (F.col("mark") == F.col("wanted")) & F.col("doc_id").eqNullSafe(F.col("wanted_id")), "left_semi").select("mark", "data")
+    # the same exchange at every size: a broadcast that fits small inputs only would hide what large ones move
+    texts = keyed.join(wanted.hint("merge"), (F.col("mark") == F.col("wanted")) & F.col("doc_id").eqNullSafe(F.col("wanted_id")), "left_semi").select("mark", "data")
     texts = written(texts.dropDuplicates(["mark"]), "texts")
     runs = repeated_runs(occurrences, texts, length, most_listed).groupBy("mark").agg(F.collect_list("start").alias("starts"), F.collect_list("end").alias("ends"))
 
