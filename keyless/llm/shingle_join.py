@@ -157,7 +157,7 @@ def verified(pairs: DataFrame, docs: DataFrame, marks: DataFrame, weights, id_co
     pairs = written(pairs, "candidates")
     ends = written(ends_of(pairs), "ends")
     wanted = written(marks.join(ends, F.col("mark") == F.col("end")).groupBy("mark").agg(F.min("doc_id").alias("wanted_id")), "wanted")
-    texts = docs.select(F.col(f"`{id_col}`").alias("id"), F.col(f"`{text_col}`").cast("string").alias("text")).join(wanted, F.col("id") == F.col("wanted_id"), "left_semi").select("text")
+    texts = docs.select(F.col(f"`{id_col}`").alias("id"), F.col(f"`{text_col}`").cast("string").alias("text")).join(wanted.hint("merge"), F.col("id") == F.col("wanted_id"), "left_semi").select("text")
 
     def scan(batches):
         held = WordHashes()
