@@ -14,6 +14,7 @@ not read.  Equal lengths are numbered by a hash of the id, then by id, piece and
 from __future__ import annotations
 
 import os
+import re
 import zlib
 from collections.abc import Iterator
 
@@ -30,6 +31,10 @@ SALTS = 64
 WORDS_HELD = 600_000
 
 
+#: Letters, then signs other than the apostrophe, which starts units of its own.
+STEM = re.compile(r"([^\W\d_]+)([!-&(-/:-@\[-`{-~]*)").fullmatch
+
+
 class Encoder:
     """Token ids of whole texts, as bytes of 32-bit numbers.
 
@@ -43,9 +48,40 @@ class Encoder:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a worker has one core
         self.tokenizer = Tokenizer.from_file(path)
         self.held: dict[str, bytes] = {}
+        vocabulary = self.tokenizer.get_vocab()
+        self.last = np.zeros(max(vocabulary.values()) + 1, bool)  # tokens that end a unit
+        self.last[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
         self.between, self.between_id = next((c, ids[0]) for c in "\u00b6\u00a7\u00ac!" if len(ids := self.tokenizer.encode(c, add_special_tokens=False).ids) == 1)
 
     def _learn(self, words: list[str]) -> None:
+        """Words of letters are one unit of the tokenizer, and what follows them another; both are encoded without case once."""
+        rest, stems, parts = [], set(), []
+        for word in words:
+            found = STEM(word)
+            if found and found[1].isalpha() and max(word) < "\u0130":
+                stem, tail = found[1].lower(), found[2]
+                parts.append((word, stem, tail))
+                stems.add(stem)
+                if tail:
+                    rest.append(tail)
+            else:
+                rest.append(word)
+        held = self.held
+        self._learn_stems([x for x in stems if x not in held])
+        self._learn_any([x for x in set(rest) if x not in held])
+        for word, stem, tail in parts:
+            held[word] = held[stem] + held[tail] if tail else held[stem]
+
+    def _learn_stems(self, stems: list[str]) -> None:
+        for at in range(0, len(stems), 5000):
+            part = stems[at : at + 5000]
+            ids = np.array(self.tokenizer.encode(" ".join(part), add_special_tokens=False).ids, dtype="<u4")
+            data, start = ids.tobytes(), 0
+            for stem, end in zip(part, (4 * (np.flatnonzero(self.last[ids]) + 1)).tolist(), strict=True):
+                self.held[stem] = data[start:end]
+                start = end
+
+    def _learn_any(self, words: list[str]) -> None:
         plain = [w for w in words if self.between not in w]
         for at in range(0, len(plain), 5000):
             part = plain[at : at + 5000]
