@@ -14,12 +14,11 @@ not read.  Equal lengths are numbered by a hash of the id, then by id, piece and
 from __future__ import annotations
 
 import os
-import re
 import zlib
-from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -28,18 +27,26 @@ from keyless.workspace import written
 CAPACITY = 2048
 END_TOKEN = 0
 SALTS = 64
-WORDS_HELD = 600_000
+STEMS_HELD = 500_000
+SLICE_BYTES = 12 << 20
 
 
-#: Letters, then signs other than the apostrophe, which starts units of its own.
-STEM = re.compile(r"([^\W\d_]+)([!-&(-/:-@\[-`{-~]*)").fullmatch
+#: Letters (below U+0130, where case is simple), then signs other than the apostrophe, which starts units of its own.
+STEM = r"^(?P<stem>[A-Za-z\x{aa}\x{b5}\x{ba}\x{c0}-\x{d6}\x{d8}-\x{f6}\x{f8}-\x{12f}]+)(?P<tail>[!-&(-/:-@\[-`{-~]*)$"
+
+
+def gather(flat: np.ndarray, starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+    """The runs of an array put end to end."""
+    ends = np.cumsum(lengths)
+    return flat[np.arange(ends[-1] if len(ends) else 0) + np.repeat(starts - (ends - lengths), lengths)]
 
 
 class Encoder:
-    """Token ids of whole texts, as bytes of 32-bit numbers.
+    """Token ids of whole texts.
 
-    No token crosses white space, so ids are kept a word, up to ``WORDS_HELD`` words.  New words are encoded many
-    at a time, with a word of one token between them that tells where each ends.
+    No token crosses white space, letters are one unit of the tokenizer and signs after them another, and case does not
+    matter: so Arrow splits the texts, finds the distinct words, stems and tails of a slice, and only stems that are not
+    known yet reach the tokenizer, many at a time.  Up to ``STEMS_HELD`` are kept.
     """
 
     def __init__(self, path: str):
@@ -47,111 +54,107 @@ class Encoder:
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a worker has one core
         self.tokenizer = Tokenizer.from_file(path)
-        self.held: dict[str, bytes] = {}
         vocabulary = self.tokenizer.get_vocab()
         self.last = np.zeros(max(vocabulary.values()) + 1, bool)  # tokens that end a unit
         self.last[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
-        self.between, self.between_id = next((c, ids[0]) for c in "\u00b6\u00a7\u00ac!" if len(ids := self.tokenizer.encode(c, add_special_tokens=False).ids) == 1)
-
-    def _learn(self, words: list[str]) -> None:
-        """Words of letters are one unit of the tokenizer, and what follows them another; both are encoded without case once."""
-        rest, stems, parts = [], set(), []
-        for word in words:
-            found = STEM(word)
-            if found and found[1].isalpha() and max(word) < "\u0130":
-                stem, tail = found[1].lower(), found[2]
-                parts.append((word, stem, tail))
-                stems.add(stem)
-                if tail:
-                    rest.append(tail)
-            else:
-                rest.append(word)
-        held = self.held
-        self._learn_stems([x for x in stems if x not in held])
-        self._learn_any([x for x in set(rest) if x not in held])
-        for word, stem, tail in parts:
-            held[word] = held[stem] + held[tail] if tail else held[stem]
-
-    def _learn_stems(self, stems: list[str]) -> None:
-        for at in range(0, len(stems), 5000):
-            part = stems[at : at + 5000]
-            ids = np.array(self.tokenizer.encode(" ".join(part), add_special_tokens=False).ids, dtype="<u4")
+        self.stems: dict[str, bytes] = {}
+        self.others: dict[str, bytes] = {}
+
+    def _ids(self, text: str) -> np.ndarray:
+        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4")
+
+    def _of_stems(self, stems: list[str]) -> list[bytes]:
+        if len(self.stems) > STEMS_HELD:
+            self.stems.clear()
+        new = [s for s in stems if s not in self.stems]
+        for at in range(0, len(new), 5000):
+            part = new[at : at + 5000]
+            ids = self._ids(" ".join(part))
             data, start = ids.tobytes(), 0
             for stem, end in zip(part, (4 * (np.flatnonzero(self.last[ids]) + 1)).tolist(), strict=True):
-                self.held[stem] = data[start:end]
+                self.stems[stem] = data[start:end]
                 start = end
-
-    def _learn_any(self, words: list[str]) -> None:
-        plain = [w for w in words if self.between not in w]
-        for at in range(0, len(plain), 5000):
-            part = plain[at : at + 5000]
-            ids = np.array(self.tokenizer.encode(f" {self.between} ".join(part), add_special_tokens=False).ids, dtype="<u4")
-            data, ends = ids.tobytes(), (4 * np.append(np.flatnonzero(ids == self.between_id), len(ids))).tolist()
-            start = 0
-            for word, end in zip(part, ends, strict=True):
-                self.held[word] = data[start:end]
-                start = end + 4
-        for word in words:
-            if self.between in word:
-                self.held[word] = np.array(self.tokenizer.encode(word, add_special_tokens=False).ids, dtype="<u4").tobytes()
-
-    def __call__(self, texts: list[str]) -> list[bytes]:
-        split = [t.replace("\n", " ").replace("\t", " ").replace("\r", " ").split(" ") for t in texts]
-        held = self.held
-        new = {w for words in split for w in words if w not in held}
-        if len(held) + len(new) > WORDS_HELD:
-            held.clear()
-            new = {w for words in split for w in words}
-        self._learn(list(new))
-        return [b"".join([held[w] for w in words]) for words in split]
+        return [self.stems[s] for s in stems]
+
+    def _of_others(self, words: list[str]) -> list[bytes]:
+        if len(self.others) > STEMS_HELD // 4:
+            self.others.clear()
+        for w in words:
+            if w not in self.others:
+                self.others[w] = self._ids(w).tobytes()
+        return [self.others[w] for w in words]
+
+    def __call__(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts end to end, and where each text's begin (one more entry than texts)."""
+        lists = pc.ascii_split_whitespace(texts.fill_null(""))
+        spread = lists.flatten().dictionary_encode()
+        words, at = spread.dictionary, spread.indices.to_numpy()
+        offsets = lists.offsets.to_numpy() - lists.offsets[0].as_py()
+        found = pc.extract_regex(words, pattern=STEM)
+        known = found.is_valid().to_numpy(zero_copy_only=False)
+        stem = pc.utf8_lower(pc.struct_field(found, "stem")).dictionary_encode()
+        tail = pc.struct_field(found, "tail").dictionary_encode()
+        stems, tails = stem.dictionary.to_pylist(), tail.dictionary.to_pylist()
+        rest = words.filter(pa.array(~known)).to_pylist()
+        parts = [*self._of_stems(stems), *self._of_others(tails), *self._of_others(rest)]
+        flat = np.frombuffer(b"".join(parts), dtype="<u4")
+        sizes = np.append(np.fromiter(map(len, parts), np.int64, len(parts)) // 4, 0)
+        places = np.cumsum(sizes) - sizes
+        two = np.full((len(words), 2), len(parts))  # the last part is empty
+        two[known, 0] = stem.indices.drop_null().to_numpy()
+        two[known, 1] = len(stems) + tail.indices.drop_null().to_numpy()
+        two[~known, 0] = len(stems) + len(tails) + np.arange(len(rest))
+        flat = gather(flat, places[two.ravel()], sizes[two.ravel()])
+        sizes = sizes[two].sum(axis=1)
+        places = np.cumsum(sizes) - sizes
+        ends = np.append(0, np.cumsum(sizes[at]))
+        return gather(flat, places[at], sizes[at]), ends[offsets]
 
 
 _encoders: dict[str, Encoder] = {}
 
 
 def encoder(path: str) -> Encoder:
-    """One a worker process, so that its words serve one task after the other."""
+    """One a worker process, so that what it knows serves one task after the other."""
     if path not in _encoders:
         _encoders[path] = Encoder(path)
     return _encoders[path]
 
 
-def few_at_a_time(texts: list[str | None], most: int = 1 << 20):
-    """Parts of a batch of about ``most`` characters, with the place of their first text."""
-    at = 0
+def few_at_a_time(texts: pa.Array, most: int = SLICE_BYTES):
+    """Slices of about ``most`` bytes (one text at least), with the place of their first text."""
+    ends, at = np.cumsum(pc.fill_null(pc.binary_length(texts), 0).to_numpy(zero_copy_only=False)), 0
     while at < len(texts):
-        end, size = at, 0
-        while end < len(texts) and (end == at or size < most):
-            size += len(texts[end] or "")
-            end += 1
-        yield at, [t or "" for t in texts[at:end]]
+        before = ends[at - 1] if at else 0
+        end = max(at + 1, int(np.searchsorted(ends, before + most, side="right")))
+        yield at, texts.slice(at, end - at)
         at = end
 
 
-def cut(ids: np.ndarray, capacity: int) -> Iterator[tuple[int, np.ndarray]]:
-    for start in range(0, len(ids), capacity):
-        yield start, ids[start : start + capacity]
-
-
 def pieces(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col: str = "text", capacity: int = CAPACITY, keep_ids: bool = False) -> DataFrame:
     """Rows ``doc_id, piece, start, length, ids_crc32`` (and ``ids`` where asked for)."""
     id_type = docs.schema[id_col].dataType.simpleString()
 
     def tokenize(batches):
-        encode = encoder(tokenizer_path)
-        end = np.array([END_TOKEN], dtype="<u4").tobytes()
+        encode, end = encoder(tokenizer_path), np.array([END_TOKEN], dtype="<u4")
         for batch in batches:
             at, piece, start, length, crc, held = [], [], [], [], [], []
-            coded = ((at_ + i, ids) for at_, part in few_at_a_time(batch.column(1).to_pylist()) for i, ids in enumerate(encode(part)))
-            for i, ids in coded:
-                for k, (first, part) in enumerate(cut(np.frombuffer(ids + end, dtype="<u4"), capacity)):
-                    at.append(i)
-                    piece.append(k)
-                    start.append(first)
-                    length.append(len(part))
-                    crc.append(zlib.crc32(part.tobytes()))
-                    if keep_ids:
-                        held.append(part.astype("<i4"))
+            for before, texts in few_at_a_time(batch.column(1)):
+                ids, bounds = encode(texts)
+                bounds = bounds.tolist()
+                for i in range(len(texts)):
+                    first, last = bounds[i], bounds[i + 1]
+                    for k, a in enumerate(range(first, last + 1, capacity)):  # the end token stands at place last
+                        part = ids[a : min(a + capacity, last)]
+                        closing = a + capacity > last
+                        check = zlib.crc32(part)
+                        at.append(before + i)
+                        piece.append(k)
+                        start.append(a - first)
+                        length.append(len(part) + closing)
+                        crc.append(zlib.crc32(end, check) if closing else check)
+                        if keep_ids:
+                            held.append(np.append(part, end[:closing]).astype("<i4"))
             columns = [batch.column(0).take(pa.array(at, pa.int64())), pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(length, pa.int64()), pa.array(crc, pa.int64())]
             names = ["doc_id", "piece", "start", "length", "ids_crc32"]
             if keep_ids:
