@@ -158,7 +158,8 @@ def deduplicate(docs: DataFrame, history: DataFrame | None = None, id_col: str =
     row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
     keyed = docs.select(row.alias("row"), F.col(f"`{id_col}`").cast("long").alias("k"), digest(F.col(f"`{text_col}`")).alias("d"))
     same = lambda other: F.col("k").eqNullSafe(other["doc_id"]) & (F.col("d") == other["digest"])
-    kept = keyed.join(gone, same(gone), "left_anti")
+    # the same exchange at every size: a broadcast that fits small inputs only would hide what large ones move
+    kept = keyed.join(gone.hint("merge"), same(gone), "left_anti")
     if again.isEmpty():
         return kept.select("row.*")
     once = kept.join(again, same(again), "left_semi").dropDuplicates(["k", "d"])

@@ -90,7 +90,7 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     phase = lambda k: F.lit((k + 0.5) / PHASES)
     tried = ranked.groupBy("source").agg(F.first("target").alias("target"), F.array(*[F.sum(copies(F.col("rank"), F.col("rate"), phase(k)) * F.col("size")) for k in range(PHASES)]).alias("words"))
     misses = F.transform(F.col("words"), lambda w, k: F.struct(F.abs(w - F.col("target")).alias("miss"), k.alias("k")))
-    best = tried.select("source", ((F.array_min(misses)["k"] + 0.5) / PHASES).alias("phase"))
+    best = written(tried.select("source", ((F.array_min(misses)["k"] + 0.5) / PHASES).alias("phase")), "phases")  # written, its small size is known to the joins
     rounded = ranked.alias("r").join(best.alias("b"), _same("r", "b", "source")).select("r.*", copies(F.col("rank"), F.col("rate"), F.col("phase")).alias("copies"))
     for _ in range(REPAIRS):
         rounded = repair(rounded)
@@ -106,7 +106,7 @@ def mixture(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sou
     else:  # ids do not tell the rows apart: number them in a table of their own
         keyed = written(docs.select(row.alias("row"), F.monotonically_increasing_id().alias("key"), F.col(f"`{text_col}`").alias("text"), F.col(f"`{source_col}`").alias("source")), "keyed")
     taken = written(mix(keyed, "key", "text", "source").filter("copies > 0").select(F.col("doc_id").alias("of"), "copies"), "taken")
-    times = keyed.select("row", "key").join(taken, F.col("key") == F.col("of"))
+    times = keyed.select("row", "key").join(taken.hint("merge"), F.col("key") == F.col("of"))
     return times.select("row", F.explode(F.sequence(F.lit(1), F.col("copies")))).select("row.*")
 
 

@@ -11,7 +11,7 @@ counted over all documents in 2^21 hashed counters, a table whose size does not
 order gives exact results; the counts only make the lists short.
 
 Copies are one set: all work is done on distinct sets.  Links inside a group need not be listed one by one:
-first sets are compared with the members of their lists that come first under three seeded hashes; components of
+first sets are compared with the most central member of each of their lists and with a hashed one; components of
 these links are formed; then every pair of a list that still spans two components is a candidate.  So no link
 between different components is lost, and a group of near copies costs about as much as it has rows.
 
@@ -36,7 +36,6 @@ ORDERS = 3
 COUNTER_BITS = 21
 PARITY_LONGS = 16
 SETS_SEEN = 200_000
-LEADERS = 3
 
 
 def needed(n, num: int, den: int):
@@ -179,17 +178,25 @@ def verified(pairs: DataFrame, docs: DataFrame, marks: DataFrame, weights, id_co
 
 
 def lists(sets: DataFrame) -> DataFrame:
-    """``token, mark, n, leaders`` for tokens that stand in the first prefix of two sets or more."""
+    """``token, mark, n, size`` for tokens that stand in the first prefix of two sets or more; ``size``: how many."""
     rows = sets.select("mark", "n", F.explode("first").alias("token"))
     whole = Window.partitionBy("token")
-    leader = lambda seed: F.min(F.struct(F.xxhash64(F.lit(seed), "mark").alias("h"), F.col("mark").alias("leader"), F.col("n").alias("leader_n"))).over(whole)
-    rows = rows.withColumns({"low": F.min("mark").over(whole), "high": F.max("mark").over(whole), "leaders": F.array(*[leader(s) for s in range(LEADERS)])})
-    return rows.filter("low < high").select("token", "mark", "n", F.transform("leaders", lambda x: F.struct(x["leader"].alias("leader"), x["leader_n"].alias("leader_n"))).alias("leaders"))
+    rows = rows.withColumns({"low": F.min("mark").over(whole), "high": F.max("mark").over(whole), "size": F.count(F.lit(1)).over(whole)})
+    return rows.filter("low < high").drop("low", "high")
 
 
 def starred(shared: DataFrame, num: int, den: int) -> DataFrame:
-    """Pairs of a set and the leaders of its lists.  Which ones are tried is free, as ``across`` misses none."""
-    rows = shared.select("mark", "n", F.explode(F.array_distinct("leaders")).alias("l")).select("mark", "n", "l.*")
+    """Pairs of a set and two leaders of each of its lists.  Which ones are tried is free, as ``across`` misses none.
+
+    One leader is the most central member, whose tokens stand in the longest lists: what near copies were made from shares
+    its tokens with all of them, while they share fewer with each other.  The other one comes first under a seeded hash.
+    """
+    central = shared.groupBy("mark").agg((F.sum("size") / F.max("n")).alias("central")).withColumnRenamed("mark", "of")
+    rows = shared.join(central.hint("merge"), F.col("mark") == F.col("of"))
+    whole = Window.partitionBy("token")
+    who = [F.col("mark").alias("leader"), F.col("n").alias("leader_n")]
+    leaders = F.array(F.max(F.struct("central", F.xxhash64("mark").alias("h"), *who)).over(whole), F.max(F.struct(F.lit(0.0).alias("central"), F.xxhash64(F.lit(1), "mark").alias("h"), *who)).over(whole))
+    rows = rows.select("mark", "n", leaders.alias("leaders")).select("mark", "n", F.explode("leaders").alias("l")).select("mark", "n", "l.leader", "l.leader_n")
     rows = rows.filter((F.col("mark") != F.col("leader")) & sizes_fit(F.col("n"), F.col("leader_n"), num, den))
     pairs = rows.groupBy(F.least("mark", "leader").alias("a"), F.greatest("mark", "leader").alias("b")).agg(F.count(F.lit(1)).alias("shared"), F.least(F.min("n"), F.min("leader_n")).alias("n"))
     return pairs.filter(2 * F.col("shared") >= 1 + F.floor(F.col("n") / 40)).select("a", "b")
@@ -228,7 +235,7 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wi
     """The document of the least id of each class, and all documents without words, with all their columns."""
     gone = written(classes(docs, id_col, text_col, width, num, den).filter("doc_id <> component_id").select(F.col("doc_id").alias("gone_id")).distinct(), "gone")
     row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
-    return docs.select(row.alias("row"), F.col(f"`{id_col}`").alias("id")).join(gone, F.col("id") == F.col("gone_id"), "left_anti").select("row.*")
+    return docs.select(row.alias("row"), F.col(f"`{id_col}`").alias("id")).join(gone.hint("merge"), F.col("id") == F.col("gone_id"), "left_anti").select("row.*")
 
 
 def op3_multi_order_join(spark, sf_dir: str) -> DataFrame:
