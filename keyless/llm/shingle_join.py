@@ -2,9 +2,10 @@
 
 Two documents whose shingle sets have Jaccard similarity t or more share l tokens among the first
 n - ceil(t n) + l tokens of each set, under every global order of the tokens.  Candidates come from the first
-order's prefixes, with an l of about a fortieth of the set, so that a shared passage alone makes no candidate; an
-exact bound from parity bits of the sets (each differing token flips at most one bit) and the set sizes cut
-further; candidates must also share prefix tokens under the other orders; what is left is verified on whole sets.
+order's prefixes, with an l of about a twentieth of the set, so that a shared passage alone makes no candidate, and
+sets with fewer than l listed tokens leave at once; an exact bound from parity bits of the sets (each differing
+token flips at most one bit) and the set sizes cut further; candidates must also share prefix tokens under the
+other orders; what is left is verified on whole sets.
 
 Each order puts tokens that are heavy in the corpus last and breaks ties by its own seeded hash.  How heavy is
 counted over all documents in 2^21 hashed counters, a table whose size does not depend on the input.  Any such
@@ -36,6 +37,7 @@ ORDERS = 3
 COUNTER_BITS = 21
 PARITY_LONGS = 16
 SETS_SEEN = 200_000
+PART = 20
 
 
 def needed(n, num: int, den: int):
@@ -44,7 +46,7 @@ def needed(n, num: int, den: int):
 
 def shared_least(n):
     """How many tokens of the (longer) prefixes a similar pair has in common at least."""
-    return 1 + n // 40
+    return 1 + n // PART
 
 
 def prefix_length(n: int, num: int, den: int) -> int:
@@ -136,6 +138,16 @@ def sizes_fit(a: Column, b: Column, num: int, den: int) -> Column:
     return F.least(a, b) * den >= F.greatest(a, b) * num
 
 
+def shared_least_of(n: Column) -> Column:
+    return 1 + F.floor(n / PART)
+
+
+def parity_fits(num: int, den: int) -> Column:
+    """Over ``parity_a, parity_b, n_a, n_b``: false only if the sets are not similar."""
+    differ = sum((F.bit_count(F.col("parity_a")[k].bitwiseXOR(F.col("parity_b")[k])) for k in range(1, PARITY_LONGS)), F.bit_count(F.col("parity_a")[0].bitwiseXOR(F.col("parity_b")[0])))
+    return differ * (num + den) <= (F.col("n_a") + F.col("n_b")) * (den - num)
+
+
 def ends_of(pairs: DataFrame) -> DataFrame:
     return pairs.select(F.col("a").alias("end")).unionByName(pairs.select(F.col("b").alias("end"))).distinct()
 
@@ -147,8 +159,7 @@ def may_be_similar(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> Dat
     one = sets.select("mark", "n", "parity").join(wanted, F.col("mark") == F.col("end"), "left_semi").dropDuplicates(["mark"])
     side = lambda s: one.select(*[F.col(c).alias(f"{c}_{s}") for c in one.columns])
     both = pairs.join(side("a"), F.col("a") == F.col("mark_a")).join(side("b"), F.col("b") == F.col("mark_b"))
-    differ = sum((F.bit_count(F.col("parity_a")[k].bitwiseXOR(F.col("parity_b")[k])) for k in range(1, PARITY_LONGS)), F.bit_count(F.col("parity_a")[0].bitwiseXOR(F.col("parity_b")[0])))
-    return both.filter(differ * (num + den) <= (F.col("n_a") + F.col("n_b")) * (den - num)).select("a", "b")
+    return both.filter(parity_fits(num, den)).select("a", "b")
 
 
 def verified(pairs: DataFrame, docs: DataFrame, marks: DataFrame, weights, id_col: str, text_col: str, width: int, num: int, den: int) -> DataFrame:
@@ -185,33 +196,43 @@ def lists(sets: DataFrame) -> DataFrame:
     return rows.filter("low < high").drop("low", "high")
 
 
+def crowded(shared: DataFrame) -> DataFrame:
+    """Rows of the sets with as many listed tokens as a similar pair shares at least, and ``central``: how long their lists are."""
+    sums = shared.groupBy(F.col("mark").alias("of")).agg(F.count(F.lit(1)).alias("listed"), F.max("n").alias("of_n"), F.sum("size").alias("sizes"))
+    sums = sums.filter(F.col("listed") >= shared_least_of(F.col("of_n"))).select("of", (F.col("sizes") / F.col("of_n")).alias("central"))
+    return shared.join(sums.hint("merge"), F.col("mark") == F.col("of")).select("token", "mark", "n", "central")
+
+
 def starred(shared: DataFrame, num: int, den: int) -> DataFrame:
     """Pairs of a set and two leaders of each of its lists.  Which ones are tried is free, as ``across`` misses none.
 
     One leader is the most central member, whose tokens stand in the longest lists: what near copies were made from shares
     its tokens with all of them, while they share fewer with each other.  The other one comes first under a seeded hash.
     """
-    central = shared.groupBy("mark").agg((F.sum("size") / F.max("n")).alias("central")).withColumnRenamed("mark", "of")
-    rows = shared.join(central.hint("merge"), F.col("mark") == F.col("of"))
     whole = Window.partitionBy("token")
     who = [F.col("mark").alias("leader"), F.col("n").alias("leader_n")]
     leaders = F.array(F.max(F.struct("central", F.xxhash64("mark").alias("h"), *who)).over(whole), F.max(F.struct(F.lit(0.0).alias("central"), F.xxhash64(F.lit(1), "mark").alias("h"), *who)).over(whole))
-    rows = rows.select("mark", "n", leaders.alias("leaders")).select("mark", "n", F.explode("leaders").alias("l")).select("mark", "n", "l.leader", "l.leader_n")
+    rows = shared.select("mark", "n", leaders.alias("leaders")).select("mark", "n", F.explode("leaders").alias("l")).select("mark", "n", "l.leader", "l.leader_n")
     rows = rows.filter((F.col("mark") != F.col("leader")) & sizes_fit(F.col("n"), F.col("leader_n"), num, den))
     pairs = rows.groupBy(F.least("mark", "leader").alias("a"), F.greatest("mark", "leader").alias("b")).agg(F.count(F.lit(1)).alias("shared"), F.least(F.min("n"), F.min("leader_n")).alias("n"))
-    return pairs.filter(2 * F.col("shared") >= 1 + F.floor(F.col("n") / 40)).select("a", "b")
+    return pairs.filter(2 * F.col("shared") >= shared_least_of(F.col("n"))).select("a", "b")
 
 
-def across(shared: DataFrame, roots: DataFrame, num: int, den: int) -> DataFrame:
-    """All pairs of different components that share as many prefix tokens as a similar pair does at least."""
+def across(shared: DataFrame, sets: DataFrame, roots: DataFrame, num: int, den: int) -> DataFrame:
+    """All pairs of different components that pass the parity bound and share as many prefix tokens as a similar pair does."""
     whole = Window.partitionBy("token")
     rows = shared.join(roots, F.col("mark") == F.col("node"), "left").select("token", "mark", "n", F.coalesce("root", "mark").alias("root"))
     rows = written(rows.withColumns({"low": F.min("root").over(whole), "high": F.max("root").over(whole)}).filter("low < high").drop("low", "high"), "open")
-    one, two = (rows.select("token", *[F.col(c).alias(f"{c}_{s}") for c in ("mark", "n", "root")]) for s in "ab")
-    pairs = one.join(two, "token").filter((F.col("mark_a") < F.col("mark_b")) & (F.col("root_a") != F.col("root_b")) & sizes_fit(F.col("n_a"), F.col("n_b"), num, den))
+    sums = rows.groupBy(F.col("mark").alias("of")).agg(F.count(F.lit(1)).alias("listed"), F.max("n").alias("of_n"))
+    still = written(sums.filter(F.col("listed") >= shared_least_of(F.col("of_n"))).select("of"), "still")
+    bits = sets.select("mark", "parity").join(still, F.col("mark") == F.col("of"), "left_semi").dropDuplicates(["mark"])
+    rows = rows.join(bits.withColumnRenamed("mark", "of"), F.col("mark") == F.col("of")).drop("of")
+    one, two = (rows.select("token", *[F.col(c).alias(f"{c}_{s}") for c in ("mark", "n", "root", "parity")]) for s in "ab")
+    fits = (F.col("mark_a") < F.col("mark_b")) & (F.col("root_a") != F.col("root_b")) & sizes_fit(F.col("n_a"), F.col("n_b"), num, den) & parity_fits(num, den)
+    pairs = one.alias("x").join(two.alias("y"), (F.col("x.token") == F.col("y.token")) & fits)
     # copies of a set that several tasks met repeat its rows, which only raises the count
     counted = pairs.groupBy(F.col("mark_a").alias("a"), F.col("mark_b").alias("b")).agg(F.count(F.lit(1)).alias("shared"), F.least(F.min("n_a"), F.min("n_b")).alias("n"))
-    return counted.filter(F.col("shared") >= 1 + F.floor(F.col("n") / 40)).select("a", "b")
+    return counted.filter(F.col("shared") >= shared_least_of(F.col("n"))).select("a", "b")
 
 
 def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, num: int = 8, den: int = 10) -> DataFrame:
@@ -219,10 +240,10 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wid
     marks, heavy = sets_of(docs, id_col, text_col, width)
     weights = docs.sparkSession.sparkContext.broadcast(counter_weights(heavy))  # 2^21 bytes
     sets = written(described(docs, text_col, width, weights, num, den), "described")
-    shared = written(lists(sets), "lists")
-    check = lambda pairs: written(verified(may_be_similar(pairs, sets, num, den), docs, marks, weights, id_col, text_col, width, num, den), "links")
-    links = check(starred(shared, num, den))
-    more = check(across(shared, components(links), num, den))
+    shared = written(crowded(written(lists(sets), "lists")), "crowded")
+    check = lambda pairs: written(verified(pairs, docs, marks, weights, id_col, text_col, width, num, den), "links")
+    links = check(may_be_similar(starred(shared, num, den), sets, num, den))
+    more = check(across(shared, sets, components(links), num, den))
     roots = components(links.unionByName(more))
 
     by_mark = marks.filter("mark is not null").groupBy("mark").agg(F.min("doc_id").alias("least_id"))
