@@ -222,16 +222,19 @@ def across(shared: DataFrame, sets: DataFrame, roots: DataFrame, num: int, den:
     """All pairs of different components that pass the parity bound and share as many prefix tokens as a similar pair does."""
     whole = Window.partitionBy("token")
     rows = shared.join(roots, F.col("mark") == F.col("node"), "left").select("token", "mark", "n", F.coalesce("root", "mark").alias("root"))
-    rows = written(rows.withColumns({"low": F.min("root").over(whole), "high": F.max("root").over(whole)}).filter("low < high").drop("low", "high"), "open")
-    sums = rows.groupBy(F.col("mark").alias("of")).agg(F.count(F.lit(1)).alias("listed"), F.max("n").alias("of_n"))
+    held = {"low": F.min("root").over(whole), "high": F.max("root").over(whole), "set_bits": F.bit_xor(F.xxhash64("mark")).over(whole), "size": F.count(F.lit(1)).over(whole)}
+    rows = rows.withColumns(held).filter("low < high").withColumn("list", F.xxhash64("set_bits", "size"))
+    # tokens of one shared passage stand in the same sets: lists with equal members become one that counts for all of them
+    rows = written(rows.groupBy("list", "mark").agg(F.count(F.lit(1)).alias("tokens"), F.first("n").alias("n"), F.first("root").alias("root")), "open")
+    sums = rows.groupBy(F.col("mark").alias("of")).agg(F.sum("tokens").alias("listed"), F.max("n").alias("of_n"))
     still = written(sums.filter(F.col("listed") >= shared_least_of(F.col("of_n"))).select("of"), "still")
     bits = sets.select("mark", "parity").join(still, F.col("mark") == F.col("of"), "left_semi").dropDuplicates(["mark"])
     rows = rows.join(bits.withColumnRenamed("mark", "of"), F.col("mark") == F.col("of")).drop("of")
-    one, two = (rows.select("token", *[F.col(c).alias(f"{c}_{s}") for c in ("mark", "n", "root", "parity")]) for s in "ab")
+    one, two = (rows.select("list", *[F.col(c).alias(f"{c}_{s}") for c in ("mark", "n", "root", "tokens", "parity")]) for s in "ab")
     fits = (F.col("mark_a") < F.col("mark_b")) & (F.col("root_a") != F.col("root_b")) & sizes_fit(F.col("n_a"), F.col("n_b"), num, den) & parity_fits(num, den)
-    pairs = one.alias("x").join(two.alias("y"), (F.col("x.token") == F.col("y.token")) & fits)
-    # copies of a set that several tasks met repeat its rows, which only raises the count
-    counted = pairs.groupBy(F.col("mark_a").alias("a"), F.col("mark_b").alias("b")).agg(F.count(F.lit(1)).alias("shared"), F.least(F.min("n_a"), F.min("n_b")).alias("n"))
+    pairs = one.alias("x").join(two.alias("y"), (F.col("x.list") == F.col("y.list")) & fits)
+    # sets that several tasks met, and lists that share a mark by chance, only raise the count
+    counted = pairs.groupBy(F.col("mark_a").alias("a"), F.col("mark_b").alias("b")).agg(F.sum(F.least("tokens_a", "tokens_b")).alias("shared"), F.least(F.min("n_a"), F.min("n_b")).alias("n"))
     return counted.filter(F.col("shared") >= shared_least_of(F.col("n"))).select("a", "b")
 
 
