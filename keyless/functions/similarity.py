@@ -34,7 +34,7 @@ def jaro_winkler_of(a: str, b: str) -> float:
     if not hits:
         return 0.0
     m = len(hits)
-    crossed = sum(x != y for x, y in zip(hits, (y for y, t in zip(b, taken, strict=True) if t), strict=True)) / 2
+    crossed = sum(x != y for x, y in zip(hits, (y for y, t in zip(b, taken, strict=True) if t), strict=True)) // 2
     jaro = (m / len(a) + m / len(b) + (m - crossed) / m) / 3
     run = 0
     for x, y in zip(a[:PREFIX_LONGEST], b[:PREFIX_LONGEST], strict=False):

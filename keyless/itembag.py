@@ -31,11 +31,14 @@ def bag(spec: RecordSpec) -> Column:
 
 def explode_items(df: DataFrame, spec: RecordSpec, standardised: bool = False) -> DataFrame:
     """``rid, item, group, gram, occ``: distinct items of each record with their counts.  No exchange: counts are made in the row."""
-    rows = (df if standardised else normalise(df, spec)).select("rid", bag(spec).alias("bag"))
-    # the bag is bound once by explode(array(...)), so the counting below does not compute it again for each item
-    rows = rows.select("rid", F.explode(F.array("bag")).alias("bag"))
-    counted = F.transform(F.array_distinct("bag"), lambda x: F.struct(x["item"].alias("item"), x["group"].alias("group"), x["gram"].alias("gram"), F.size(F.filter("bag", lambda y: y["item"] == x["item"])).alias("occ")))
-    return rows.select("rid", F.explode(counted).alias("x")).select("rid", "x.*")
+    rows = (df if standardised else normalise(df, spec)).select("rid", F.array_sort(bag(spec)).alias("bag"))
+    # explode(array(...)) binds a value once, so that lambdas below do not compute it again for each item
+    rows = rows.select("rid", F.explode(F.array("bag")).alias("bag")).filter(F.size("bag") > 0)
+    first = F.filter(F.sequence(F.lit(0), F.size("bag") - 1), lambda i: (i == 0) | (F.get("bag", i)["item"] != F.get("bag", i - 1)["item"]))
+    rows = rows.select("rid", "bag", F.explode(F.array(first)).alias("first"))
+    after = F.concat(F.slice("first", F.lit(2), F.size("first")), F.array(F.size("bag")))
+    item = lambda a, b: F.struct(F.get("bag", a)["item"].alias("item"), F.get("bag", a)["group"].alias("group"), F.get("bag", a)["gram"].alias("gram"), (b - a).alias("occ"))
+    return rows.select("rid", F.explode(F.zip_with("first", after, item)).alias("x")).select("rid", "x.*")
 
 
 def from_transactions(df: DataFrame, tid: str, item: str) -> DataFrame:
