@@ -42,6 +42,13 @@ def written(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def small_batches(spark: SparkSession, rows: int = 2000) -> None:
+    """Bound what a Python worker holds at once when rows carry whole texts.  A setting of the running session, never raised."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(spark.conf.get(key, "10000")) > rows:
+        spark.conf.set(key, str(rows))
+
+
 def release(spark: SparkSession, scope: str = "default") -> None:
     """Delete the tables of a scope; results that still read them must have been written before."""
     hadoop = spark.sparkContext._jsc.hadoopConfiguration()
