@@ -23,6 +23,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from keyless.workspace import small_batches
+
 SAMPLE = 3000
 CODES = 64**3
 SMOOTHING = 0.3
@@ -153,6 +155,7 @@ def fit_model(docs: DataFrame, id_col: str, text_col: str, lang_col: str, sample
 
 def identify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", sample: int = SAMPLE, whole_rows: bool = False) -> DataFrame:
     """Rows ``doc_id, held_out, lang_pred, score, languages, shares``, one a row of the input; ``whole_rows`` has the row as a struct for the id."""
+    small_batches(docs.sparkSession)
     languages, model = fit_model(docs, id_col, text_col, lang_col, sample)
     shared = docs.sparkSession.sparkContext.broadcast(model)  # 64^3 floats a language, whatever the input
     most = max(1 << 16, SLICE_BYTES // max(1, len(languages)))

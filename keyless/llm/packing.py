@@ -22,7 +22,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from keyless.workspace import written
+from keyless.workspace import small_batches, written
 
 CAPACITY = 2048
 END_TOKEN = 0
@@ -133,6 +133,7 @@ def few_at_a_time(texts: pa.Array, most: int = SLICE_BYTES):
 
 def pieces(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col: str = "text", capacity: int = CAPACITY, keep_ids: bool = False) -> DataFrame:
     """Rows ``doc_id, piece, start, length, ids_crc32`` (and ``ids`` where asked for)."""
+    small_batches(docs.sparkSession)
     id_type = docs.schema[id_col].dataType.simpleString()
 
     def tokenize(batches):

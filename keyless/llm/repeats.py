@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from keyless.workspace import written
+from keyless.workspace import small_batches, written
 
 LENGTH = 200
 GRAM = 64
@@ -249,6 +249,7 @@ def find_repeated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     """Rows ``doc_id, n_bytes, n_removed, n_spans, kept_sha256, spans`` (``spans``: starts and ends, null where nothing or all is removed)."""
     if length <= GRAM:
         raise ValueError(f"length must exceed {GRAM}")
+    small_batches(docs.sparkSession)
     data = F.coalesce(F.col(f"`{text_col}`").cast("string"), F.lit("")).cast("binary")
     keyed = docs.select(F.col(f"`{id_col}`").alias("doc_id"), data.alias("data")).withColumn("mark", F.xxhash64("data"))
     thin = written(keyed.select("doc_id", "mark", F.octet_length("data").cast("long").alias("n_bytes"), F.sha2("data", 256).alias("sha")), "digests")

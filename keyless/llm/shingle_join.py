@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from keyless.workspace import written
+from keyless.workspace import small_batches, written
 
 from .components import components
 from .shingles import WordHashes, mix, shingle_sets
@@ -240,6 +240,7 @@ def across(shared: DataFrame, sets: DataFrame, roots: DataFrame, num: int, den:
 
 def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, num: int = 8, den: int = 10) -> DataFrame:
     """Rows ``doc_id, n_shingles, mark, component_id``, one a row of the input; similarity num/den or more links."""
+    small_batches(docs.sparkSession)
     marks, heavy = sets_of(docs, id_col, text_col, width)
     weights = docs.sparkSession.sparkContext.broadcast(counter_weights(heavy))  # 2^21 bytes
     sets = written(described(docs, text_col, width, weights, num, den), "described")
