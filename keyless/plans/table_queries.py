@@ -161,7 +161,7 @@ def documents_blocking(spark, sf):
     """Clusters of documents by their opening words as a title, supports 6, 4 and 2."""
     docs = load(spark, sf, "documents").withColumn("opening", F.array_join(F.slice(F.split("text", r"\s+"), 1, 8), " "))
     spec = RecordSpec([AttributeSpec("opening", encoding="token")], rid="doc_id")
-    result = blocker.block(docs, spec, p=4.0, min_score=0.3, supports=[6, 4, 2])
+    result = blocker.block(docs, spec, p=None, min_score=0.6, supports=[6, 4, 2])
     return result.settled()
 
 
