@@ -24,13 +24,18 @@ def _customers(spark: SparkSession, sf: str) -> DataFrame:
 
 
 CUSTOMERS = "cust AS (SELECT c_custkey AS rid, lower(c_mktsegment) AS segment, lower(n_name) AS nation, CAST(CAST(floor(c_acctbal) AS BIGINT) AS VARCHAR) AS balance FROM customer JOIN nation ON c_nationkey = n_nationkey)"
-KEY = F.concat_ws("", "nation", "balance")
+
+
+def _key():
+    return F.concat_ws("", "nation", "balance")
+
+
 KEYED = CUSTOMERS + ", keyed AS (SELECT rid, nation || balance AS key FROM cust)"
 PAIRS = "SELECT DISTINCT a.rid AS rid_a, b.rid AS rid_b FROM keyed a JOIN keyed b ON a.key = b.key AND a.rid < b.rid"
 
 
 def standard_blocking(spark, sf):
-    return standard.standard(_customers(spark, sf), KEY)
+    return standard.standard(_customers(spark, sf), _key())
 
 
 def standard_blocking_prefix(spark, sf):
@@ -42,31 +47,31 @@ def standard_blocking_phonetic(spark, sf):
 
 
 def sorted_neighbourhood(spark, sf):
-    return sorted_window.sorted_window(_customers(spark, sf), KEY, 5)
+    return sorted_window.sorted_window(_customers(spark, sf), _key(), 5)
 
 
 def sorted_neighbourhood_distinct_keys(spark, sf):
-    return sorted_window.sorted_window(_customers(spark, sf), KEY, 3, on="distinct_keys")
+    return sorted_window.sorted_window(_customers(spark, sf), _key(), 3, on="distinct_keys")
 
 
 def qgram_indexing(spark, sf):
-    return qgram_index.qgram_index(_customers(spark, sf), KEY, q=3, t=0.9, most=12)
+    return qgram_index.qgram_index(_customers(spark, sf), _key(), q=3, t=0.9, most=12)
 
 
 def suffix_indexing(spark, sf):
-    return suffix.suffix(_customers(spark, sf), KEY, min_len=8, max_block=12)
+    return suffix.suffix(_customers(spark, sf), _key(), min_len=8, max_block=12)
 
 
 def substring_indexing(spark, sf):
-    return suffix.suffix(_customers(spark, sf), KEY, min_len=10, max_block=12, every_substring=True)
+    return suffix.suffix(_customers(spark, sf), _key(), min_len=10, max_block=12, every_substring=True)
 
 
 def threshold_canopy(spark, sf):
-    return canopy.canopy(_customers(spark, sf), KEY, 0.7, 0.85, q=3)
+    return canopy.canopy(_customers(spark, sf), _key(), 0.7, 0.85, q=3)
 
 
 def nearest_canopy(spark, sf):
-    return canopy.canopy_nearest(_customers(spark, sf), KEY, gather=4, remove=2, least=0.5, q=3)
+    return canopy.canopy_nearest(_customers(spark, sf), _key(), gather=4, remove=2, least=0.5, q=3)
 
 
 def vector_canopy(spark, sf):
