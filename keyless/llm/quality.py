@@ -34,7 +34,7 @@ SUBSET = 0.75
 STEPS = 5
 BINS_AN_OCTAVE = 32
 MIN_ROWS = 100
-REWEIGHT, REJECT = 0.975, 0.9999
+REWEIGHT, REJECT = 0.975, 0.99999
 #: Least standard deviations, in the units of the transformed statistics.
 FLOORS = {"length": 0.5, "word_length": 0.1, "symbols": 0.6, "dup_lines": 1.0, "repeats": 1.0}
 DIMS = tuple(FLOORS)
