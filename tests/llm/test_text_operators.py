@@ -210,3 +210,14 @@ def test_hosts_without_article_elements(spark):
 def test_sha_of_no_spans(spark, sf):
     rows = pii.op2_bootstrapped_patterns(spark, sf).collect()
     assert {r["base_sha256"] for r in rows if not r["spans"]} <= {hashlib.sha256(b"").hexdigest()}
+
+
+def test_shared_texts_go_on_hosts_of_every_size(spark):
+    page = "<html><body><div class='share'>Tell {i}</div><article><p>{words}</p><p>All rights reserved by us</p><div class='comments'>Nice {i}</div></article></body></html>"
+    rows = [(i, f"http://h{n}.example/{i}", page.format(i=i, words=prose(60, i))) for n in (2, 5, 30) for i in range(100 * n, 101 * n)]
+    rows += [(r[0] + 9000, r[1], r[2]) for r in rows[-1:]]  # a repeated page counts once
+    rows += [(1, "http://h5.example/x", page.format(i=1, words=prose(60, 1)).replace("All rights reserved by us", "Other"))]  # a page without it
+    got = {r["page_id"]: r["text"] for r in templates.main_text(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
+    for i in [i for n in (2, 5, 30) for i in range(100 * n, 101 * n)]:
+        assert got[i] == prose(60, i)
+    assert got[1] == prose(60, 1) + "\nOther"
