@@ -6,8 +6,9 @@
 3. Template.  The class of the body (once on every page) is the root; classes whose tokens all lie below one
    token of another class nest in it and are valid.  Texts on three quarters of a host's distinct pages, and two at
    least, are shared; all others are page-specific.  One rule holds for hosts of every size from two pages up.
-4. Slots.  The content slot is the valid tag that the page-specific text lies in: article or main parts, or else the innermost container with most of it.  Shared texts in it go, and so do nested menus and the
-   like, and elements whose class, id or role names adverts, comments and so on.
+4. Slots.  The content slot is the valid tag that the page-specific text lies in: article or main parts if they hold
+   most of it, or else the innermost container with most of it.  Shared texts in it go, and so do nested menus and the
+   like.  Elements whose class, id or role names adverts, comments and so on go unless they hold most of the slot's text.
 
 Defined cases: null or empty html gives an empty text; a null url or one without a host is a host of its own
 ("") and works alike; damaged pages (missing end tags, tags inside scripts) are read leniently; pages that lack
@@ -208,7 +209,9 @@ def judged(counted: DataFrame) -> DataFrame:
 def template(frame: pd.DataFrame) -> pd.DataFrame:
     """Rows of ``judged`` of one host to its content slots and the texts that are template.
 
-    A slot is chosen from the tags of valid classes by the page-specific text below it: article or main parts, or else the innermost container that stands once on a page and holds ``SLOT`` of it.
+    A slot is chosen from the tags of valid classes by the page-specific text below it: article or main parts that hold
+    most of it, or else the innermost container that stands once on a page and holds ``SLOT`` of it.  Tags named like
+    surroundings count only where they hold most of that text.
     """
     host, pages = frame["host"].iloc[0], int(frame["all_pages"].iloc[0])
     root = frame[frame["path"] == "/"].iloc[0]
@@ -224,13 +227,13 @@ def template(frame: pd.DataFrame) -> pd.DataFrame:
     weights = dict(zip(structure["path"], structure["varying"].astype(int), strict=True))
     whole = int(root["varying"])
     last = lambda path: path.rsplit("/", 1)[-1].split(".")
-    around = _outermost([t for t, n in weights.items() if is_named(last(t)[0], last(t)[1:])])
+    around = _outermost([t for t, n in weights.items() if is_named(last(t)[0], last(t)[1:]) and 2 * n <= whole])
     inside = lambda t: any(t == a or t.startswith(a + "/") for a in around)
     left = {t: n - sum(weights[a] for a in around if a.startswith(t + "/")) for t, n in weights.items() if t in valid and not inside(t)}
     whole -= sum(weights[a] for a in around)
     if pages >= 2 and whole > 0:
         slots = _outermost([t for t in left if last(t)[0] in CONTENT])
-        if not slots:
+        if sum(left[t] for t in slots) < MOST * whole:
             once = set(structure.loc[structure["hits"] == structure["pages"], "path"])
             large = [t for t, n in left.items() if n >= SLOT * whole and t in once and last(t)[0] not in PARTS and t.count("/") > 2]
             slots = [max(large, key=lambda t: (t.count("/"), t))] if large else []
@@ -251,12 +254,26 @@ def extract(source: str, slots: frozenset, texts: frozenset) -> str:
         inside = _own_slots(page.paths)
     blocks = [b for b in blocks_of(page) if b[0] >= 0 and inside[b[0]]]
     own = [b for b in blocks if text_token(page.paths[b[0]], b[1]) not in texts] if texts else blocks
-    # shared texts may not take all that a page has
-    return _told(page, own) or _told(page, blocks)
-
-
-def _told(page: Page, blocks: list[tuple]) -> str:
-    texts = (clean("".join(n[4] for n in nodes if n[5] < 0)) for _, _, _, nodes in blocks)
+    # neither shared texts nor names may take all that a page has
+    return _told(page, own, True) or _told(page, blocks, True) or _told(page, own, False) or _told(page, blocks, False)
+
+
+def _told(page: Page, blocks: list[tuple], by_names: bool) -> str:
+    """Text of blocks; elements named like surroundings go if they hold at most half of it."""
+    dropped: set[int] = set()
+    if by_names and page.named:
+        held, whole = [0] * len(page.named), 0
+        for _, _, _, nodes in blocks:
+            for _, link, _, _, text, named in nodes:
+                if not link and (n := len(clean(text))):
+                    whole += n
+                    while named >= 0:
+                        held[named] += n
+                        named = page.named[named]
+        for e, above in enumerate(page.named):  # those above come first
+            if 2 * held[e] <= whole or above in dropped:
+                dropped.add(e)
+    texts = (clean("".join(n[4] for n in nodes if n[5] not in dropped)) for _, _, _, nodes in blocks)
     return "\n".join(t for t in texts if t)
 
 

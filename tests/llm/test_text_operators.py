@@ -221,3 +221,18 @@ def test_shared_texts_go_on_hosts_of_every_size(spark):
     for i in [i for n in (2, 5, 30) for i in range(100 * n, 101 * n)]:
         assert got[i] == prose(60, i)
     assert got[1] == prose(60, 1) + "\nOther"
+
+
+def test_names_alone_do_not_drop_articles(spark):
+    page = "<html><body class='{c}'><article><p>{words}</p><div class='comments'>Nice {n}</div></article></body></html>"
+    names = ("no-sidebar", "has-comments", "with-menu", "social-news", "search-page")
+    rows = [(n, f"http://h{min(n, 5)}.example/", page.format(c=names[n % 5], n=n, words=prose(60, n))) for n in range(10)]
+    got = {r["page_id"]: r["text"] for r in templates.main_text(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
+    assert got == {n: prose(60, n) for n in range(10)}
+
+
+def test_slot_follows_the_page_specific_text(spark):
+    page = "<html><body><article>Site of the week</article><div class='story'><h1>{i} is new</h1><p>{words}</p></div></body></html>"
+    rows = [(i, "http://h.example/", page.format(i=i, words=prose(60, i))) for i in range(4)]
+    got = {r["page_id"]: r["text"] for r in templates.main_text(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
+    assert got == {i: f"{i} is new\n{prose(60, i)}" for i in range(4)}
