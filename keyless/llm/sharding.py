@@ -16,7 +16,7 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from keyless.workspace import written
+from keyless.workspace import reserved
 
 BUCKET_BYTES = 32 << 20
 
@@ -72,12 +72,16 @@ def shuffle_shards(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 
 
 def write_shards(shuffled: DataFrame, path: str, shards: int = 8) -> None:
-    """Write one folder per shard; within each file rows follow the slots."""
-    shuffled.repartitionByRange("shard", "slot").sortWithinPartitions("shard", "slot").select("shard", "slot", "doc").write.partitionBy("shard").mode("overwrite").parquet(path)
+    """Write one folder per shard; within each file rows follow the slots.  Buckets are not moved again."""
+    shuffled.sortWithinPartitions("shard", "slot").select("shard", "slot", "grown_shard", "size", "doc").write.partitionBy("shard").mode("overwrite").parquet(path)
 
 
 def op4_two_pass_shuffle(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    thin = written(docs.select("doc_id", text_size(F.col("text")).alias("size"), F.crc32(F.coalesce(F.col("text"), F.lit("")).cast("binary")).alias("text_crc32")), "sharding")
-    placed = shuffle_shards(thin, size=F.col("size"), tie=F.col("doc.text_crc32"))
-    return placed.select("doc.doc_id", "size", "doc.text_crc32", F.lit("key").alias("law"), "shard", "slot", "grown_shard")
+    text = F.col("doc.text")
+    crc = F.crc32(F.coalesce(text, F.lit("")).cast("binary"))
+    placed = shuffle_shards(docs, tie=crc)
+    path = reserved(spark, "shards")
+    write_shards(placed, path)
+    shards = spark.read.schema(placed.schema).parquet(path)
+    return shards.select("doc.doc_id", text_size(text).alias("size"), crc.alias("text_crc32"), F.lit("key").alias("law"), "shard", "slot", "grown_shard")

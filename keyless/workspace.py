@@ -33,12 +33,18 @@ def enter(scope: str) -> None:
     _scope = scope
 
 
+def reserved(spark: SparkSession, name: str) -> str:
+    """A fresh path in the shared folder, deleted with its scope."""
+    path = f"{shared_folder(spark)}/keyless-{uuid.uuid4().hex}/{name}"
+    _scopes[spark.sparkContext.applicationId, _scope].append(path)
+    return path
+
+
 def written(df: DataFrame, name: str) -> DataFrame:
     """Write a table into the shared folder and return it as a fresh scan."""
     spark = df.sparkSession
-    path = f"{shared_folder(spark)}/keyless-{uuid.uuid4().hex}/{name}"
+    path = reserved(spark, name)
     df.write.parquet(path)
-    _scopes[spark.sparkContext.applicationId, _scope].append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 

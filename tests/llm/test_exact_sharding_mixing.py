@@ -114,3 +114,14 @@ def test_mixing_meets_targets(spark, sf, edge, empty):
 def test_mixture_repeats_rows(edge):
     mixed = mixing.mixture(edge)
     assert mixed.columns == edge.columns and mixed.count() > 0
+
+
+def test_shards_hold_whole_documents(spark, sf, monkeypatch):
+    paths, write = [], sharding.write_shards
+    monkeypatch.setattr(sharding, "write_shards", lambda df, path: (paths.append(path), write(df, path)))
+    rows = {r["doc_id"]: r for r in sharding.op4_two_pass_shuffle(spark, sf).collect()}
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    shards = spark.read.parquet(paths[0])
+    assert sorted(map(tuple, shards.select("doc.*").collect()), key=str) == sorted(map(tuple, docs.collect()), key=str)
+    for r in shards.collect():
+        assert (rows[r["doc"]["doc_id"]]["shard"], rows[r["doc"]["doc_id"]]["slot"]) == (r["shard"], r["slot"])
