@@ -3,8 +3,9 @@
 Seeds are what the rules find: e-mail addresses, IP addresses, card and phone numbers.  The words around seeds induce
 lexical patterns: two words before, one before and one after, or a cue that ends in a colon.  Patterns and instances
 form a weighted bipartite graph.  Each round scores a pattern for a kind by the reliability of the instances in its
-slots and an instance by the confidence of the patterns around it; seeds keep reliability 1, and a pattern counts only
-with ``min_support`` different reliable instances.  Unseen identifier-like strings (long digit strings that no rule
+slots and an instance by the best pattern around each of its occurrences, over all of them; seeds keep reliability 1,
+and a pattern counts only with ``min_support`` different instances that are reliable in that round, so that instances
+found in one round induce patterns in the next.  Unseen identifier-like strings (long digit strings that no rule
 accepts, spelled-out addresses) become spans of a kind when their reliability for it passes ``accept``.
 
 Matches carry their places: a text is split at the matches, and running sums of the lengths give code-point offsets.
@@ -119,15 +120,19 @@ def patterns(left: Column, right: Column) -> Column:
 def scored(occurrences: DataFrame, min_support: int, rounds: int) -> DataFrame:
     """``instance`` and its reliability for each kind (``r0`` ...), after rounds over the pattern-instance graph."""
     r = [f"r{k}" for k in range(len(KINDS))]
-    edges = occurrences.select("instance", "kind", F.explode(patterns(F.col("left"), F.col("right"))).alias("pattern")).groupBy("pattern", "instance").agg(F.count(F.lit(1)).alias("n"), *[F.max((F.col("kind") == k).cast("double")).alias(x) for k, x in enumerate(r)])
-    often = edges.groupBy("pattern").agg(*[F.sum(x).alias(f"s_{x}") for x in r]).filter(F.greatest(*[f"s_{x}" for x in r]) >= min_support).select(F.col("pattern").alias("often"))
-    edges = written(edges.join(often, F.col("pattern") == F.col("often"), "left_semi"), "edges")
-    nodes = edges.groupBy("instance").agg(*[F.max(x).alias(x) for x in r]).withColumn("seed", F.greatest(*r) > 0)
-    edges = edges.select("pattern", "instance", "n")
+    context = patterns(F.col("left"), F.col("right"))
+    contexts = occurrences.select("instance", "kind", context.alias("context")).filter(F.size("context") > 0).groupBy("instance", "context")
+    contexts = written(contexts.agg(F.count(F.lit(1)).alias("n"), *[F.max((F.col("kind") == k).cast("double")).alias(x) for k, x in enumerate(r)]), "contexts")
+    nodes = contexts.groupBy("instance").agg(*[F.max(x).alias(x) for x in r]).withColumn("seed", F.greatest(*r) > 0)
+    contexts = contexts.select("instance", F.xxhash64("context").alias("place"), "n", F.explode("context").alias("pattern"))
+    edges = written(contexts.groupBy("pattern", "instance").agg(F.sum("n").alias("n")), "edges")
     for _ in range(rounds):
         nodes = written(nodes, "instances")
         weights = edges.join(nodes, "instance").groupBy("pattern").agg(*[F.when(F.sum((F.col(x) >= 0.9).cast("int")) >= min_support, F.sum(F.col("n") * F.col(x)) / F.sum("n")).otherwise(0.0).alias(f"c_{x}") for x in r])
-        moved = edges.join(weights, "pattern").groupBy(F.col("instance").alias("of")).agg(*[(F.sum(F.col("n") * F.col(f"c_{x}")) / F.sum("n")).alias(f"m_{x}") for x in r])
+        weights = weights.filter(F.greatest(*[f"c_{x}" for x in r]) > 0)
+        # an occurrence has the confidence of its best pattern; occurrences in unsupported contexts count with 0
+        best = contexts.join(weights, "pattern", "left").groupBy("instance", "place").agg(F.first("n").alias("n"), *[F.coalesce(F.max(f"c_{x}"), F.lit(0.0)).alias(f"c_{x}") for x in r])
+        moved = best.groupBy(F.col("instance").alias("of")).agg(*[(F.sum(F.col("n") * F.col(f"c_{x}")) / F.sum("n")).alias(f"m_{x}") for x in r])
         nodes = nodes.join(moved, F.col("instance") == F.col("of")).select("instance", "seed", *[F.when(F.col("seed"), F.col(x)).otherwise(F.col(f"m_{x}")).alias(x) for x in r])
     return nodes.filter(~F.col("seed")).drop("seed")
 

@@ -236,3 +236,13 @@ def test_slot_follows_the_page_specific_text(spark):
     rows = [(i, "http://h.example/", page.format(i=i, words=prose(60, i))) for i in range(4)]
     got = {r["page_id"]: r["text"] for r in templates.main_text(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
     assert got == {i: f"{i} is new\n{prose(60, i)}" for i in range(4)}
+
+
+def test_found_numbers_induce_patterns_and_other_contexts_count(spark):
+    good, other = "please call the office at {} between noon and six", "she kept her old line {} under that name"
+    texts = [good.format(f"+1 415 555 {1000 + i}") for i in range(900)]
+    texts += [good.format(f"415-555-{2000 + i}") for i in range(5) for _ in range(20)] + [other.format(f"415-555-{2000 + i}") for i in range(5)]
+    texts += [other.format("415-555-2901"), good.format("415-555-2902"), *["we counted as many as 415-555-2902 grains of sand"] * 100]
+    found = {r["doc_id"]: r["spans"] for r in pii.find(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")).collect()}
+    assert [pii.KINDS[s["kind"]] for s in found[1005]] == ["phone"]  # no seed shares its context
+    assert not found[1006] and not found[1007]  # once in a good context, a hundred times elsewhere
