@@ -8,7 +8,8 @@ repeat of the winner, anything else is no member.  Nonmembers are grouped among
 
 Without a history the table is its own history: the winners are then the largest ids of the table.
 
-Defined cases: a null text is the empty text; a null id never wins against another id; rows that repeat both id
+Defined cases: ids keep their type (whole numbers of any size, strings: the largest in their own order wins); a null
+text is the empty text; a null id never wins against another id; rows that repeat both id
 and text share the verdict (``deduplicate`` returns one of them); an empty table or history works; a bucket in
 which one digest has a third of all rows is split over many tasks, as look-ups are independent of each other;
 other columns keep out of the way in ``deduplicate``.
@@ -20,7 +21,7 @@ import math
 import string
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -28,7 +29,6 @@ from keyless.workspace import written
 
 BUCKET_ROWS = 20_000
 GAMMA = 2.0
-INDEX_SCHEMA = "bucket int, slots long, level_sizes array<long>, level_bits array<binary>, digests binary, winners array<long>, counts array<long>"
 
 
 def normalised(text: Column) -> Column:
@@ -80,8 +80,8 @@ def look_up(digests: np.ndarray, sizes: list[int], levels: list[bytes]) -> np.nd
     return slot
 
 
-def _bytes(column) -> np.ndarray:
-    return np.frombuffer(b"".join(map(bytes, column)), np.uint8).reshape(-1, 32)
+def _bytes(column: pa.ChunkedArray) -> np.ndarray:
+    return np.frombuffer(b"".join(column.to_pylist()), np.uint8).reshape(-1, 32)
 
 
 def _bucket(n: int) -> Column:
@@ -89,50 +89,59 @@ def _bucket(n: int) -> Column:
 
 
 def index(history: DataFrame, buckets: int) -> DataFrame:
-    """``doc_id, digest`` rows to one index row a bucket."""
+    """``doc_id, digest`` rows to one index row a bucket; ids keep their type and never pass through floats."""
     distinct = history.groupBy("digest").agg(F.max("doc_id").alias("winner"), F.count(F.lit(1)).alias("n")).withColumn("bucket", _bucket(buckets))
+    kind = history.schema["doc_id"].dataType.simpleString()
+    schema = f"bucket int, slots long, level_sizes array<long>, level_bits array<binary>, digests binary, winners array<{kind}>, counts array<long>"
 
-    def make(frame: pd.DataFrame) -> pd.DataFrame:
-        keys = _bytes(frame["digest"])
+    def make(table: pa.Table) -> pa.Table:
+        table = table.combine_chunks()
+        keys = _bytes(table.column("digest"))
         sizes, levels, slot = build(keys)
-        order = np.argsort(slot)
-        winners = [None if pd.isna(w) else int(w) for w in frame["winner"].iloc[order]]
-        return pd.DataFrame([{"bucket": frame["bucket"].iloc[0], "slots": len(keys), "level_sizes": sizes, "level_bits": [b.tobytes() for b in levels], "digests": keys[order].tobytes(), "winners": winners, "counts": frame["n"].iloc[order].tolist()}])
+        order = pa.array(np.argsort(slot))
+        one = lambda values, kind_: pa.array([values], kind_)
+        winners, counts = (table.column(c).take(order).to_pylist() for c in ("winner", "n"))
+        columns = {
+            "bucket": pa.array([table.column("bucket")[0].as_py()], pa.int32()), "slots": pa.array([len(keys)], pa.int64()),
+            "level_sizes": one(sizes, pa.list_(pa.int64())), "level_bits": one([b.tobytes() for b in levels], pa.list_(pa.binary())),
+            "digests": one(keys[order.to_numpy()].tobytes(), pa.binary()), "winners": one(winners, pa.list_(table.schema.field("winner").type)), "counts": one(counts, pa.list_(pa.int64())),
+        }
+        return pa.table(columns)
 
-    return distinct.groupBy("bucket").applyInPandas(make, INDEX_SCHEMA)
+    return distinct.groupBy("bucket").applyInArrow(make, schema)
 
 
 def match(rows: DataFrame, made: DataFrame, buckets: int) -> DataFrame:
-    """``doc_id, digest`` rows with ``member``, and for members the slot's ``keep_id`` and ``group_size``."""
+    """``row, doc_id, digest`` rows with ``member``, and for members the slot's ``keep_id`` and ``group_size``."""
     rows = rows.withColumn("bucket", _bucket(buckets))
     loads = rows.groupBy("bucket").count().withColumn("splits", F.ceil(F.col("count") / (2 * BUCKET_ROWS)).cast("int")).drop("count")
-    keyed = rows.join(loads, "bucket").withColumn("split", F.pmod(F.xxhash64(F.lit(3), "doc_id"), F.col("splits")).cast("int")).drop("splits")
+    # the row's own number splits a bucket, so rows that share a digest or lack an id are spread as well
+    keyed = rows.join(loads, "bucket").withColumn("split", F.pmod(F.xxhash64(F.lit(3), "row"), F.col("splits")).cast("int")).drop("splits", "row")
     copies = loads.join(made, "bucket", "left").withColumn("split", F.explode(F.sequence(F.lit(0), F.col("splits") - 1))).drop("splits")
     copies = copies.toDF(*copies.columns)  # columns of their own, for the cogroup
-    schema = f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, digest binary, member boolean, keep_id long, group_size long"
-
-    def search(frame: pd.DataFrame, part: pd.DataFrame) -> pd.DataFrame:
-        out = frame[["doc_id", "digest"]].copy()
-        member = np.zeros(len(frame), bool)
-        slot = np.zeros(len(frame), np.int64)
-        held = part.iloc[0] if len(part) and pd.notna(part["slots"].iloc[0]) else None
-        if held is not None and len(frame):
-            keys = _bytes(frame["digest"])
-            slot = look_up(keys, list(held["level_sizes"]), list(held["level_bits"]))
-            stored = np.frombuffer(held["digests"], np.uint8).reshape(-1, 32)
+    kind, id_kind = rows.schema["doc_id"].dataType.simpleString(), made.schema["winners"].dataType.elementType.simpleString()
+    schema = f"doc_id {kind}, digest binary, member boolean, keep_id {id_kind}, group_size long"
+
+    def search(frame: pa.Table, part: pa.Table) -> pa.Table:
+        frame = frame.combine_chunks()
+        member = np.zeros(frame.num_rows, bool)
+        slot = np.zeros(frame.num_rows, np.int64)
+        found = part.num_rows and part.column("slots")[0].is_valid
+        if found and frame.num_rows:
+            keys = _bytes(frame.column("digest"))
+            slot = look_up(keys, part.column("level_sizes")[0].as_py(), part.column("level_bits")[0].as_py())
+            stored = np.frombuffer(part.column("digests")[0].as_py(), np.uint8).reshape(-1, 32)
             member = (slot >= 0) & (stored[np.maximum(slot, 0)] == keys).all(axis=1)
-        winners, counts = (held["winners"], held["counts"]) if held is not None else ([], [])
-        out["member"] = member
-        out["keep_id"] = pd.array([winners[s] if m else None for s, m in zip(slot, member, strict=True)], dtype="Int64")
-        out["group_size"] = pd.array([counts[s] if m else None for s, m in zip(slot, member, strict=True)], dtype="Int64")
-        out["doc_id"] = frame["doc_id"].astype("Int64")
-        return out
+        at = pa.array(np.where(member, slot, 0), mask=~member)
+        of = lambda name: part.column(name)[0].values.take(at) if found else pa.nulls(frame.num_rows, part.schema.field(name).type.value_type)
+        return pa.table({"doc_id": frame.column("doc_id"), "digest": frame.column("digest"), "member": pa.array(member), "keep_id": of("winners"), "group_size": of("counts")})
 
-    return keyed.groupBy("bucket", "split").cogroup(copies.groupBy("bucket", "split")).applyInPandas(search, schema)
+    return keyed.groupBy("bucket", "split").cogroup(copies.groupBy("bucket", "split")).applyInArrow(search, schema)
 
 
 def signatures(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    return written(docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), digest(F.col(f"`{text_col}`")).alias("digest")), "digests")
+    """``row, doc_id, digest``; the row numbers are fixed because the table is written."""
+    return written(docs.select(F.monotonically_increasing_id().alias("row"), F.col(f"`{id_col}`").alias("doc_id"), digest(F.col(f"`{text_col}`")).alias("digest")), "digests")
 
 
 def find_repeats(docs: DataFrame, history: DataFrame | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -156,7 +165,7 @@ def deduplicate(docs: DataFrame, history: DataFrame | None = None, id_col: str =
     gone = written(verdicts.filter(~F.col("kept")).select("doc_id", "digest").distinct(), "gone")
     again = written(verdicts.filter("kept").groupBy("doc_id", "digest").count().filter("count > 1").select("doc_id", "digest"), "again")
     row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
-    keyed = docs.select(row.alias("row"), F.col(f"`{id_col}`").cast("long").alias("k"), digest(F.col(f"`{text_col}`")).alias("d"))
+    keyed = docs.select(row.alias("row"), F.col(f"`{id_col}`").alias("k"), digest(F.col(f"`{text_col}`")).alias("d"))
     same = lambda other: F.col("k").eqNullSafe(other["doc_id"]) & (F.col("d") == other["digest"])
     # the same exchange at every size: a broadcast that fits small inputs only would hide what large ones move
     kept = keyed.join(gone.hint("merge"), same(gone), "left_anti")
