@@ -4,8 +4,8 @@ Two documents whose shingle sets have Jaccard similarity t or more share l token
 n - ceil(t n) + l tokens of each set, under every global order of the tokens.  Candidates come from the first
 order's prefixes, with an l of about a twentieth of the set, so that a shared passage alone makes no candidate, and
 sets with fewer than l listed tokens leave at once; an exact bound from parity bits of the sets (each differing
-token flips at most one bit) and the set sizes cut further; candidates must also share prefix tokens under the
-other orders; what is left is verified on whole sets.
+token flips at most one bit) and the set sizes cut further; candidates must also share l prefix tokens under each of the
+other orders, and only pairs that pass all filters get whole sets moved for verification.
 
 Each order puts tokens that are heavy in the corpus last and breaks ties by its own seeded hash.  How heavy is
 counted over all documents in 2^21 hashed counters, a table whose size does not depend on the input.  Any such
@@ -17,8 +17,9 @@ these links are formed; then every pair of a list that still spans two component
 between different components is lost, and a group of near copies costs about as much as it has rows.
 
 Defined cases: null and empty texts have an empty set, link with nothing and are their own component; a text
-shorter than the shingle is one shingle of all its words; repeated rows are copies; an empty table gives an
-empty result; columns of the input other than id and text are not read (``keep_one`` returns them all).
+shorter than the shingle is one shingle of all its words; repeated rows are copies; a row without an id links
+like any other, its class is named by the least id there is in it (null if there is none), and ``keep_one`` drops it
+for a copy that has an id; an empty table gives an empty result; columns of the input other than id and text are not read (``keep_one`` returns them all).
 """
 
 from __future__ import annotations
@@ -79,7 +80,7 @@ def _texts(batch: pa.RecordBatch) -> list[bytes | None]:
 
 
 def sets_of(docs: DataFrame, id_col: str, text_col: str, width: int) -> tuple[DataFrame, DataFrame]:
-    """``doc_id, n, mark`` of every row, and ``slot, count`` of the counters that are heavy in a task."""
+    """``doc_id, th, n, mark`` of every row (``th``: hash of the text), and ``slot, count`` of the counters that are heavy in a task."""
     kind = docs.schema[id_col].dataType.simpleString()
 
     def scan(batches):
@@ -94,15 +95,16 @@ def sets_of(docs: DataFrame, id_col: str, text_col: str, width: int) -> tuple[Da
                 np.add.at(counters, (tokens >> np.uint64(64 - COUNTER_BITS)).astype(np.int64), 1)
             none = pa.nulls(len(sets), pa.int64())
             empty = batch.column(0).slice(0, 0)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_mark(s) if len(s) else None for s in sets], pa.int64()), none, none], ["doc_id", "n", "mark", "slot", "count"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_mark(s) if len(s) else None for s in sets], pa.int64()), none, none], ["doc_id", "th", "n", "mark", "slot", "count"])
         if empty is not None:
             mean = counters.mean()
             heavy = np.flatnonzero(counters >= max(8, mean + 6 * np.sqrt(mean) + 4))
             none = pa.nulls(len(heavy), pa.int64())
-            yield pa.RecordBatch.from_arrays([pa.nulls(len(heavy), empty.type), none, none, pa.array(heavy, pa.int64()), pa.array(counters[heavy], pa.int64())], ["doc_id", "n", "mark", "slot", "count"])
+            yield pa.RecordBatch.from_arrays([pa.nulls(len(heavy), empty.type), none, none, none, pa.array(heavy, pa.int64()), pa.array(counters[heavy], pa.int64())], ["doc_id", "th", "n", "mark", "slot", "count"])
 
-    rows = written(docs.select(F.col(f"`{id_col}`"), F.col(f"`{text_col}`").cast("string")).mapInArrow(scan, f"doc_id {kind}, n long, mark long, slot long, count long"), "sets")
-    return rows.filter("slot is null").select("doc_id", "n", "mark"), rows.filter("slot is not null").select("slot", "count")
+    text = F.col(f"`{text_col}`").cast("string")
+    rows = written(docs.select(F.col(f"`{id_col}`"), text, F.xxhash64(text)).mapInArrow(scan, f"doc_id {kind}, th long, n long, mark long, slot long, count long"), "sets")
+    return rows.filter("slot is null").select("doc_id", "th", "n", "mark"), rows.filter("slot is not null").select("slot", "count")
 
 
 def counter_weights(heavy: DataFrame) -> np.ndarray:
@@ -163,11 +165,12 @@ def may_be_similar(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> Dat
 
 
 def verified(pairs: DataFrame, docs: DataFrame, marks: DataFrame, weights, id_col: str, text_col: str, width: int, num: int, den: int) -> DataFrame:
-    """Pairs that share prefix tokens under the other orders too and whose whole sets reach the threshold."""
+    """Pairs that share enough prefix tokens under every other order, and whose whole sets, moved for these pairs only, reach the threshold."""
     pairs = written(pairs, "candidates")
     ends = written(ends_of(pairs), "ends")
-    wanted = written(marks.join(ends, F.col("mark") == F.col("end")).groupBy("mark").agg(F.min("doc_id").alias("wanted_id")), "wanted")
-    texts = docs.select(F.col(f"`{id_col}`").alias("id"), F.col(f"`{text_col}`").cast("string").alias("text")).join(wanted.hint("merge"), F.col("id") == F.col("wanted_id"), "left_semi").select("text")
+    wanted = written(marks.join(ends, F.col("mark") == F.col("end")).groupBy("mark").agg(F.min(F.struct("doc_id", "th")).alias("w")).select(F.col("w.doc_id").alias("wanted_id"), F.col("w.th").alias("wanted_th")).distinct(), "wanted")
+    texts = docs.select(F.col(f"`{id_col}`").alias("id"), F.col(f"`{text_col}`").cast("string").alias("text")).withColumn("th", F.xxhash64("text"))
+    texts = texts.join(wanted.hint("merge"), (F.col("th") == F.col("wanted_th")) & F.col("id").eqNullSafe(F.col("wanted_id")), "left_semi").select("text")
 
     def scan(batches):
         held = WordHashes()
@@ -180,10 +183,14 @@ def verified(pairs: DataFrame, docs: DataFrame, marks: DataFrame, weights, id_co
     schema = "mark long, tokens array<long>" + "".join(f", p{k} array<long>" for k in range(1, ORDERS))
     # an id that stands on several rows brings several sets; only the wanted ones are kept
     sets = written(texts.mapInArrow(scan, schema).join(ends, F.col("mark") == F.col("end"), "left_semi").dropDuplicates(["mark"]), "whole_sets")
-    side = lambda s: sets.select(*[F.col(c).alias(f"{c}_{s}") for c in sets.columns])
-    both = pairs.join(side("a"), F.col("a") == F.col("mark_a")).join(side("b"), F.col("b") == F.col("mark_b"))
-    for k in range(1, ORDERS):
-        both = both.filter(F.arrays_overlap(f"p{k}_a", f"p{k}_b"))
+    sets = sets.withColumn("n", F.size("tokens"))
+    side = lambda s, *names: sets.select(*[F.col(c).alias(f"{c}_{s}") for c in ("mark", *names)])
+    joined = lambda rows, *names: rows.join(side("a", *names), F.col("a") == F.col("mark_a")).join(side("b", *names), F.col("b") == F.col("mark_b"))
+    orders = [f"p{k}" for k in range(1, ORDERS)]
+    both = joined(pairs, "n", *orders)
+    for p in orders:
+        both = both.filter(F.size(F.array_intersect(f"{p}_a", f"{p}_b")) >= shared_least_of(F.least("n_a", "n_b")))
+    both = joined(written(both.select("a", "b"), "passed"), "tokens")
     shared = F.size(F.array_intersect("tokens_a", "tokens_b"))
     return both.filter(shared * (num + den) >= (F.size("tokens_a") + F.size("tokens_b")) * num).select("a", "b")
 
@@ -239,7 +246,7 @@ def across(shared: DataFrame, sets: DataFrame, roots: DataFrame, num: int, den:
 
 
 def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, num: int = 8, den: int = 10) -> DataFrame:
-    """Rows ``doc_id, n_shingles, mark, component_id``, one a row of the input; similarity num/den or more links."""
+    """Rows ``doc_id, th, n_shingles, mark, component_id``, one a row of the input; similarity num/den or more links."""
     small_batches(docs.sparkSession)
     marks, heavy = sets_of(docs, id_col, text_col, width)
     weights = docs.sparkSession.sparkContext.broadcast(counter_weights(heavy))  # 2^21 bytes
@@ -253,14 +260,15 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wid
     by_mark = marks.filter("mark is not null").groupBy("mark").agg(F.min("doc_id").alias("least_id"))
     by_mark = by_mark.join(roots, F.col("mark") == F.col("node"), "left").withColumn("root", F.coalesce("root", "mark")).drop("node")
     named = written(by_mark.join(by_mark.groupBy("root").agg(F.min("least_id").alias("component_id")), "root").select(F.col("mark").alias("known"), "component_id"), "named")
-    return marks.join(named, F.col("mark") == F.col("known"), "left").select("doc_id", F.col("n").alias("n_shingles"), "mark", F.coalesce("component_id", "doc_id").alias("component_id"))
+    return marks.join(named, F.col("mark") == F.col("known"), "left").select("doc_id", "th", F.col("n").alias("n_shingles"), "mark", F.when(F.col("mark").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, num: int = 8, den: int = 10) -> DataFrame:
-    """The document of the least id of each class, and all documents without words, with all their columns."""
-    gone = written(classes(docs, id_col, text_col, width, num, den).filter("doc_id <> component_id").select(F.col("doc_id").alias("gone_id")).distinct(), "gone")
+    """The document of the least id of each class, all documents without words and classes without any id, with all their columns."""
+    gone = written(classes(docs, id_col, text_col, width, num, den).filter("component_id IS NOT NULL AND NOT doc_id <=> component_id").select(F.col("doc_id").alias("gone_id"), F.col("th").alias("gone_th")).distinct(), "gone")
     row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
-    return docs.select(row.alias("row"), F.col(f"`{id_col}`").alias("id")).join(gone.hint("merge"), F.col("id") == F.col("gone_id"), "left_anti").select("row.*")
+    keyed = docs.select(row.alias("row"), F.col(f"`{id_col}`").alias("id"), F.xxhash64(F.col(f"`{text_col}`").cast("string")).alias("th"))
+    return keyed.join(gone.hint("merge"), (F.col("th") == F.col("gone_th")) & F.col("id").eqNullSafe(F.col("gone_id")), "left_anti").select("row.*")
 
 
 def op3_multi_order_join(spark, sf_dir: str) -> DataFrame:
