@@ -1,20 +1,21 @@
 """Language identification as inference in a multilingual mixture.
 
 A model of letter trigrams a language gives every word of a text one likelihood a language.  Expectation-
-maximisation estimates the language proportions of the text; languages are then left out one after another as
-long as the likelihood, penalised by half the logarithm of the number of words for each free proportion, does
+maximisation, run until no proportion moves by more than ``TOLERANCE``, estimates the language proportions of the
+text; languages, however small their share, are then left out one after another only as long as the likelihood, penalised by half the logarithm of the number of words for each free proportion, does
 not fall.  The prediction is the language with the largest proportion, the score that proportion.
 
 The models are fitted on a bounded sample: ``SAMPLE`` labelled documents a language in expectation, taken by a
 hash of the id.  Everything else covers whole texts.
 
 Defined cases: null texts and texts without a letter are ``und`` with score 0; ties go to the language that
-sorts first; a null id is not held out; a table without labelled rows gives ``und`` throughout; repeated rows
+sorts first; more than ``MOST_LANGUAGES`` labels are refused, as each costs a megabyte of model; a null id is not held out; a table without labelled rows gives ``und`` throughout; repeated rows
 and other columns change nothing.  Very long texts are worked through in slices.
 """
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 
 import numpy as np
@@ -29,8 +30,10 @@ SAMPLE = 3000
 CODES = 64**3
 SMOOTHING = 0.3
 SLICE_BYTES = 4 << 20
-ROUNDS_FIRST, ROUNDS_NEXT = 8, 5
-SMALL_SHARE = 0.02
+TOLERANCE, MOST_ROUNDS = 1e-3, 200
+MOST_LANGUAGES = 500
+#: Dashes, quotation marks and other signs outside ASCII are no letters: U+0080 to U+00BF and U+2000 to U+207F.
+SIGNS = re.compile(rb"\xc2[\x80-\xbf]|\xe2[\x80\x81][\x80-\xbf]")
 UNKNOWN = "und"
 
 
@@ -51,9 +54,14 @@ def byte_classes() -> np.ndarray:
 CLASSES = byte_classes()
 
 
+def blanked(data: bytes) -> bytes:
+    """Signs outside ASCII as spaces, at equal length."""
+    return SIGNS.sub(lambda m: b" " * len(m[0]), data)
+
+
 def trigrams(data: bytes) -> tuple[np.ndarray, np.ndarray]:
     """Trigram codes inside words (with the gaps beside them), and the number of gaps before each."""
-    classes = CLASSES[np.frombuffer(data, np.uint8)]
+    classes = CLASSES[np.frombuffer(blanked(data), np.uint8)]
     letter = classes > 0
     classes = classes[letter | np.r_[True, letter[:-1]]]
     if len(classes) < 3:
@@ -91,41 +99,57 @@ def proportions(scores: np.ndarray, starts: np.ndarray, counts: np.ndarray) -> n
     likely = np.exp(np.maximum(scores - top, -60)).astype(np.float64)
     document = np.repeat(np.arange(len(starts)), counts)
 
-    def fit(share: np.ndarray, rounds: int) -> tuple[np.ndarray, np.ndarray]:
-        for _ in range(rounds):
-            joint = likely * share[document]
+    def part(chosen: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Words, documents and starts of the chosen documents."""
+        n = counts[chosen]
+        first = np.r_[0, np.cumsum(n)[:-1]]
+        return np.repeat(starts[chosen] - first, n) + np.arange(n.sum()), np.repeat(np.arange(len(chosen)), n), first
+
+    def fit(share: np.ndarray, chosen: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Rounds for the chosen documents until their shares rest; those that rest leave.  Log-likelihoods of all chosen."""
+        share = share.copy()
+        moving = chosen
+        words, of, first = part(moving)
+        for _ in range(MOST_ROUNDS):
+            joint = likely[words] * share[moving][of]
             joint /= np.maximum(joint.sum(axis=1, keepdims=True), 1e-300)
-            share = np.add.reduceat(joint, starts, axis=0) / counts[:, None]
-        whole = np.log(np.maximum((likely * share[document]).sum(axis=1), 1e-300))
-        return share, np.add.reduceat(whole, starts)
+            new = np.add.reduceat(joint, first, axis=0) / counts[moving][:, None]
+            far = np.abs(new - share[moving]).max(axis=1) > TOLERANCE
+            share[moving] = new
+            if not far.any():
+                break
+            if not far.all():
+                moving = moving[far]
+                words, of, first = part(moving)
+        words, of, first = part(chosen)
+        whole = np.log(np.maximum((likely[words] * share[chosen][of]).sum(axis=1), 1e-300))
+        return share, np.add.reduceat(whole, first)
 
     languages = scores.shape[1]
-    share, fits = fit(np.full((len(starts), languages), 1 / languages), ROUNDS_FIRST)
-    small = (share < SMALL_SHARE) & (share < share.max(axis=1, keepdims=True))
-    share = np.where(small, 0, share)
-    share, fits = fit(share / share.sum(axis=1, keepdims=True), ROUNDS_NEXT)
+    everyone = np.arange(len(starts))
+    share, fits = fit(np.full((len(starts), languages), 1 / languages), everyone)
     price = 0.5 * np.log(counts + 1.0)
-    while True:
-        used = share > 0
-        several = used.sum(axis=1) > 1
-        if not several.any():
-            return share
-        least = np.where(used, share, 2).argmin(axis=1)
+    open_ = everyone[(share > 0).sum(axis=1) > 1]
+    while len(open_):
+        used = share[open_] > 0
+        least = np.where(used, share[open_], 2).argmin(axis=1)
         less = share.copy()
-        less[np.arange(len(less)), least] = 0
-        less = np.where(several[:, None], less, share)
-        less, fewer = fit(less / np.maximum(less.sum(axis=1, keepdims=True), 1e-300), ROUNDS_NEXT)
-        better = several & (fewer + price >= fits)
-        if not better.any():
-            return share
-        share = np.where(better[:, None], less, share)
-        fits = np.where(better, fewer, fits)
+        less[open_, least] = 0
+        less[open_] /= np.maximum(less[open_].sum(axis=1, keepdims=True), 1e-300)
+        less, fewer = fit(less, open_)
+        better = fewer + price[open_] >= fits[open_]
+        done = open_[better]
+        share[done], fits[done] = less[done], fewer[better]
+        open_ = done[(share[done] > 0).sum(axis=1) > 1]
+    return share
 
 
 def fit_model(docs: DataFrame, id_col: str, text_col: str, lang_col: str, sample: int = SAMPLE) -> tuple[list[str], np.ndarray]:
     """Languages in order and their log-probabilities of trigrams.  At most 64^3 counts a language reach the driver."""
     labelled = docs.select(F.col(f"`{id_col}`").alias("id"), F.col(f"`{text_col}`").cast("string").alias("text"), F.col(f"`{lang_col}`").cast("string").alias("lang")).filter(F.col("lang").isNotNull() & ~held_out(F.col("id")))
-    sizes = {r["lang"]: r["n"] for r in labelled.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
+    sizes = {r["lang"]: r["n"] for r in labelled.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).limit(MOST_LANGUAGES + 1).collect()}
+    if len(sizes) > MOST_LANGUAGES:
+        raise ValueError(f"{len(sizes)} language labels, more than {MOST_LANGUAGES}: clean the label column first")
     if not sizes:
         return [], np.zeros((CODES, 0), np.float32)
     part = F.pmod(F.xxhash64(F.lit(5), "id"), F.lit(1 << 30))
@@ -206,7 +230,7 @@ def _together(texts: list[bytes], model: np.ndarray) -> list[np.ndarray]:
     if not texts:
         return []
     data = b" " + b" ".join(texts) + b" "
-    classes = CLASSES[np.frombuffer(data, np.uint8)]
+    classes = CLASSES[np.frombuffer(blanked(data), np.uint8)]
     letter = classes > 0
     keep = np.flatnonzero(letter | np.r_[True, letter[:-1]])
     classes = classes[keep]
