@@ -11,7 +11,8 @@
    like.  Elements whose class, id or role names adverts, comments and so on go unless they hold most of the slot's text.
 
 Defined cases: null or empty html gives an empty text; a null url or one without a host is a host of its own
-("") and works alike; damaged pages (missing end tags, tags inside scripts) are read leniently; pages that lack
+("") and works alike; damaged pages (missing end tags, tags inside scripts) are read leniently; elements nested deeper than ``DEEPEST`` blocks are no
+tokens of their own, their text counts for the block above, and time stays linear in the length of the page; pages that lack
 their host's content slot fall back to their own article, main part or body; repeated rows give repeated results;
 an empty table gives an empty result; other columns are not read.
 """
@@ -20,6 +21,8 @@ from __future__ import annotations
 
 import html as entities
 import re
+from collections import Counter
+from collections.abc import Callable
 from itertools import groupby
 
 import pandas as pd
@@ -44,6 +47,7 @@ CONTENT = ("article", "main")
 PARTS = frozenset("p h1 h2 h3 h4 h5 h6 ul ol li dl dt dd blockquote pre figure figcaption address table thead tbody tr header hr".split())
 #: Shares of a host's distinct pages that make a tag structure and a text shared, and of its slots' text that make its pages alike.
 MOST, SHARED, ALIKE, SLOT = 0.5, 0.75, 0.8, 0.6
+DEEPEST = 200
 RAW = {t: re.compile(rf"</{t}\b[^>]*>", re.I) for t in ("script", "style", "textarea", "title", "noscript", "template", "iframe")}
 
 
@@ -59,13 +63,16 @@ def is_named(tag: str, names: list[str]) -> bool:
 class Page:
     """Structural tokens in order, text nodes ``(path index, in a link, skipped, block, text, named)`` and, of elements named like surroundings, the one above."""
 
-    __slots__ = ("paths", "nodes", "named")
+    __slots__ = ("paths", "above", "nodes", "named")
 
     def __init__(self, source: str):
         self.paths: list[str] = []
+        self.above: list[int] = []
         self.nodes: list[tuple] = []
         self.named: list[int] = []
         stack: list[tuple] = []  # tag, path index, skipped, in a link, named
+        open_: Counter[str] = Counter()
+        depths: list[int] = []
         at, block = 0, 0
         index, skipped, link, named = -1, False, False, -1
         while at < len(source):
@@ -84,36 +91,41 @@ class Page:
             elif tag == "br":
                 self.nodes.append((index, link, skipped, block, " ", named))
             if found[1]:
-                for depth in range(len(stack) - 1, -1, -1):
-                    if stack[depth][0] == tag:
-                        del stack[depth:]
+                while open_[tag] > 0:  # an end tag that opens nowhere closes nothing
+                    top = stack.pop()[0]
+                    open_[top] -= 1
+                    if top == tag:
                         break
             elif tag in RAW:
                 closing = RAW[tag].search(source, at)
                 at = closing.end() if closing else len(source)
                 continue
             elif tag not in VOID and not found[3].endswith("/"):
-                self._implied_ends(stack, tag)
+                self._implied_ends(stack, open_, tag)
                 names = names_of(found[3]) if found[3] else []
                 above = stack[-1] if stack else ("", -1, False, False, -1)
                 mine = above[1]
-                if tag not in INLINE:
+                if tag not in INLINE and (above[1] < 0 or depths[above[1]] < DEEPEST):
                     mark = ".".join([tag, *sorted({n for n in names if not re.search("[0-9./]", n)})])
                     self.paths.append(f"{self.paths[above[1]] if above[1] >= 0 else ''}/{mark}")
+                    self.above.append(above[1])
+                    depths.append(depths[above[1]] + 1 if above[1] >= 0 else 1)
                     mine = len(self.paths) - 1
                 inner = above[4]
                 if is_named(tag, names):
                     self.named.append(inner)
                     inner = len(self.named) - 1
+                open_[tag] += 1
                 stack.append((tag, mine, above[2] or tag in AROUND or tag in SKIPPED, above[3] or tag == "a", inner))
             _, index, skipped, link, named = stack[-1] if stack else ("", -1, False, False, -1)
 
     @staticmethod
-    def _implied_ends(stack: list[tuple], tag: str) -> None:
+    def _implied_ends(stack: list[tuple], open_: Counter[str], tag: str) -> None:
         closes = "p" if tag in CLOSES_P else tag if tag in ("li", "tr", "td", "th", "dt", "dd", "option") else None
-        if closes:
+        if closes and open_[closes] > 0:
             for depth in range(len(stack) - 1, -1, -1):
                 if stack[depth][0] == closes:
+                    open_.subtract(s[0] for s in stack[depth:])
                     del stack[depth:]
                     return
                 if stack[depth][0] in ("article", "section", "div", "td", "table", "ul", "ol", "nav", "body"):
@@ -249,9 +261,9 @@ def _outermost(paths: list[str]) -> list[str]:
 
 def extract(source: str, slots: frozenset, texts: frozenset) -> str:
     page = Page(source)
-    inside = [_under(p, slots) for p in page.paths]
+    inside = _below(page, lambda path: path in slots)
     if not any(inside):
-        inside = _own_slots(page.paths)
+        inside = _own_slots(page)
     blocks = [b for b in blocks_of(page) if b[0] >= 0 and inside[b[0]]]
     own = [b for b in blocks if text_token(page.paths[b[0]], b[1]) not in texts] if texts else blocks
     # neither shared texts nor names may take all that a page has
@@ -267,31 +279,32 @@ def _told(page: Page, blocks: list[tuple], by_names: bool) -> str:
             for _, link, _, _, text, named in nodes:
                 if not link and (n := len(clean(text))):
                     whole += n
-                    while named >= 0:
+                    if named >= 0:
                         held[named] += n
-                        named = page.named[named]
-        for e, above in enumerate(page.named):  # those above come first
+        for e in range(len(held) - 1, -1, -1):  # those above come first in the list
+            if page.named[e] >= 0:
+                held[page.named[e]] += held[e]
+        for e, above in enumerate(page.named):
             if 2 * held[e] <= whole or above in dropped:
                 dropped.add(e)
     texts = (clean("".join(n[4] for n in nodes if n[5] not in dropped)) for _, _, _, nodes in blocks)
     return "\n".join(t for t in texts if t)
 
 
-def _under(path: str, slots: frozenset) -> bool:
-    at = len(path)
-    while at > 0:
-        if path[:at] in slots:
-            return True
-        at = path.rfind("/", 0, at)
-    return False
+def _below(page: Page, chosen: Callable[[str], bool]) -> list[bool]:
+    """Which tokens are chosen or lie below a chosen one; parents come before their children."""
+    out: list[bool] = []
+    for path, above in zip(page.paths, page.above, strict=True):
+        out.append(above >= 0 and out[above] or chosen(path))
+    return out
 
 
-def _own_slots(paths: list[str]) -> list[bool]:
+def _own_slots(page: Page) -> list[bool]:
     for tag in (*CONTENT, "body"):
-        found = [any(s == tag or s.startswith(f"{tag}.") for s in p.split("/")) for p in paths]
+        found = _below(page, lambda path: path.rsplit("/", 1)[-1].split(".")[0] == tag)  # noqa: B023
         if any(found):
             return found
-    return [True] * len(paths)
+    return [True] * len(page.paths)
 
 
 def main_text(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
