@@ -2,14 +2,16 @@
 
 Each document gives a vector of transformed statistics.  For each language and source the minimum covariance
 determinant estimate is approached by concentration steps: distances under the last estimate, the nearest
-three quarters of the rows, their mean and covariance.  Steps start from medians and quartiles and from the plain
-moments; of the two ends the smaller determinant is taken, made consistent, and reweighted once.  Documents whose
+three quarters of the rows, their mean and covariance, until no determinant falls any more.  Steps start from medians
+and quartiles and from the plain moments; of the two ends the smaller determinant is taken, made consistent, and reweighted once.  Documents whose
 squared Mahalanobis distance passes a chi-squared quantile are rejected.
 
 How it is spread: a step is one aggregation.  Rows fall into bins of distance, bins carry counts, sums and sums of
 products of fixed-point values (whole numbers, so the order of adding does not matter and reruns agree), and the
-subset is cut between bins.  No group is ever gathered.  Variances have a floor for each statistic, as most
-documents have no symbols or repeated lines at all and the plain determinant would be 0.
+subset is cut between bins.  No group is ever gathered, and models, one row a group, are small next to the rows.
+Most documents have no symbols or repeated lines at all, and the plain determinant would be 0; so what is left of a
+variance once the statistics before it are known never goes below the statistic's floor.  Where the floor does not
+bind, the estimate is the plain one.
 
 Defined cases: a null or empty text has no words and fails the base rule; null languages and sources are groups of
 their own; groups of fewer than ``min_rows`` documents are pooled by language, then altogether, and a pool that is
@@ -31,13 +33,15 @@ from .native import WORD, let, words_of
 
 SCALE = 1024
 SUBSET = 0.75
-STEPS = 5
+MOST_STEPS = 20
+STILL = 1e-3
 BINS_AN_OCTAVE = 32
 MIN_ROWS = 100
-REWEIGHT, REJECT = 0.975, 0.99999
-#: Least standard deviations, in the units of the transformed statistics.
-FLOORS = {"length": 0.5, "word_length": 0.1, "symbols": 0.6, "dup_lines": 1.0, "repeats": 1.0}
-DIMS = tuple(FLOORS)
+REWEIGHT, REJECT = 0.975, 0.999
+#: Least standard deviations, given the statistics before: of the two lengths in units of their logarithms, of the
+#: percentages by the share (in percent) at which one alone rejects a text where all other texts have none.
+LENGTHS, ALONE = {"length": 0.3, "word_length": 0.05}, {"symbols": 30, "dup_lines": 25, "repeats": 25}
+DIMS = (*LENGTHS, *ALONE)
 PAIRS = list(combinations_with_replacement(range(len(DIMS)), 2))
 
 
@@ -90,6 +94,11 @@ def chi2_quantile(p: float, df: int) -> float:
     return low
 
 
+def floors(reject: float = REJECT) -> list[float]:
+    """Least standard deviations in the order of ``DIMS``."""
+    return [*LENGTHS.values(), *(math.log1p(share) / math.sqrt(chi2_quantile(reject, len(DIMS))) for share in ALONE.values())]
+
+
 def consistency(share: float, df: int) -> float:
     """What the covariance of the nearest share of a normal sample is to be multiplied by."""
     return share / gamma_share(df / 2 + 1, chi2_quantile(share, df) / 2)
@@ -105,16 +114,16 @@ def again() -> list[Column]:
 
 
 def estimate(moments: DataFrame, keys: list[str], factor: float) -> DataFrame:
-    """Moments to means ``m`` and the Cholesky factor ``l`` of the covariance with its floors."""
+    """Moments to means ``m`` and the Cholesky factor ``l`` of the covariance, with floors under the pivots."""
     rows = moments.select(*keys, "n", *[(F.col(f"s{i}") / F.col("n") / SCALE).alias(f"m{i}") for i in range(len(DIMS))], *[F.col(f"p{i}_{j}") for i, j in PAIRS])
-    cov = {(i, j): (F.col(f"p{i}_{j}") / F.col("n") / SCALE**2 - F.col(f"m{i}") * F.col(f"m{j}")) * factor + (list(FLOORS.values())[i] ** 2 if i == j else 0.0) for i, j in PAIRS}
+    cov = {(i, j): (F.col(f"p{i}_{j}") / F.col("n") / SCALE**2 - F.col(f"m{i}") * F.col(f"m{j}")) * factor for i, j in PAIRS}
     rows = rows.select(*keys, *[f"m{i}" for i in range(len(DIMS))], *[cov[i, j].alias(f"c{i}_{j}") for i, j in PAIRS])
     return factored(rows, keys)
 
 
 def factored(rows: DataFrame, keys: list[str]) -> DataFrame:
     for j in range(len(DIMS)):
-        rows = rows.withColumn(f"l{j}_{j}", F.sqrt(F.col(f"c{j}_{j}") - sum((F.col(f"l{j}_{k}") ** 2 for k in range(j)), F.lit(0.0))))
+        rows = rows.withColumn(f"l{j}_{j}", F.sqrt(F.greatest(F.col(f"c{j}_{j}") - sum((F.col(f"l{j}_{k}") ** 2 for k in range(j)), F.lit(0.0)), F.lit(floors()[j] ** 2))))
         rows = rows.withColumns({f"l{i}_{j}": (F.col(f"c{j}_{i}") - sum((F.col(f"l{i}_{k}") * F.col(f"l{j}_{k}") for k in range(j)), F.lit(0.0))) / F.col(f"l{j}_{j}") for i in range(j + 1, len(DIMS))})
     return rows.select(*keys, *[f"m{i}" for i in range(len(DIMS))], *[f"l{i}_{j}" for j, i in PAIRS], sum((F.log(f"l{i}_{i}") for i in range(len(DIMS))), F.lit(0.0)).alias("half_log_det"))
 
@@ -135,7 +144,7 @@ def quartile_start(rows: DataFrame) -> DataFrame:
     at = lambda q: F.min(F.when(F.col("share") >= q, F.col("x")))
     long = long.groupBy("label", "dim").agg(at(0.25).alias("low"), at(0.5).alias("mid"), at(0.75).alias("high"))
     of_dim = lambda i, c: F.max(F.when(F.col("dim") == i, c))
-    wide = long.groupBy("label").agg(*[of_dim(i, F.col("mid") / SCALE).alias(f"m{i}") for i in range(len(DIMS))], *[of_dim(i, ((F.col("high") - F.col("low")) / SCALE / 1.349) ** 2 + floor**2).alias(f"c{i}_{i}") for i, floor in enumerate(FLOORS.values())])
+    wide = long.groupBy("label").agg(*[of_dim(i, F.col("mid") / SCALE).alias(f"m{i}") for i in range(len(DIMS))], *[of_dim(i, ((F.col("high") - F.col("low")) / SCALE / 1.349) ** 2).alias(f"c{i}_{i}") for i in range(len(DIMS))])
     wide = wide.withColumns({f"c{i}_{j}": F.lit(0.0) for i, j in PAIRS if i != j}).withColumn("start", F.lit(0))
     return factored(wide, ["label", "start"])
 
@@ -172,8 +181,15 @@ def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
     factor = consistency(SUBSET, len(DIMS))
     plain = estimate(used.groupBy("label").agg(*sums()), ["label"], 1.0).withColumn("start", F.lit(1))
     model = written(quartile_start(used).unionByName(plain), "model")
-    for _ in range(STEPS):
-        model = written(concentrate(used, model, factor), "model")
+    model = written(concentrate(used, model, factor), "model")
+    for _ in range(MOST_STEPS):
+        # a cut between bins may raise a determinant: the lower one stays, and when none is lower the search ends
+        both = concentrate(used, model, factor).withColumn("old", F.lit(False)).unionByName(model.withColumn("old", F.lit(True)))
+        lowest = both.groupBy("label", "start").agg(F.min_by(F.struct(*model.columns), "half_log_det").alias("m"), (F.max(F.when(F.col("old"), F.col("half_log_det"))) - F.min("half_log_det")).alias("fell"))
+        lowest = written(lowest.select("m.*", "fell"), "model")
+        model = lowest.drop("fell")
+        if (lowest.agg(F.max("fell")).first()[0] or 0) <= STILL:
+            break
     best = Window.partitionBy("label").orderBy("half_log_det", "start")
     model = written(model.withColumn("rank", F.row_number().over(best)).filter("rank = 1").drop("rank", "start"), "model")
     near = distance(used.join(model, "label")).filter(F.col("d2") <= chi2_quantile(REWEIGHT, len(DIMS)))
