@@ -5,8 +5,9 @@ lexical patterns: two words before, one before and one after, or a cue that ends
 form a weighted bipartite graph.  Each round scores a pattern for a kind by the reliability of the instances in its
 slots and an instance by the best pattern around each of its occurrences, over all of them; seeds keep reliability 1,
 and a pattern counts only with ``min_support`` different instances that are reliable in that round, so that instances
-found in one round induce patterns in the next.  Unseen identifier-like strings (long digit strings that no rule
-accepts, spelled-out addresses) become spans of a kind when their reliability for it passes ``accept``.
+found in one round induce patterns in the next.  Slots are filled by any string of ``SHORTEST`` characters with a digit,
+whatever its form (account names, number plates, digit strings that no rule accepts, spelled-out addresses): the pattern
+and not the string's shape decides.  A string becomes a span of a kind when its reliability for it passes ``accept``.
 
 Matches carry their places: a text is split at the matches, and running sums of the lengths give code-point offsets.
 Only matches and some characters beside them are shuffled, never texts.
@@ -34,7 +35,8 @@ PATTERNS = (
     r"\+[0-9][\x20().0-9-]+[0-9]",
 )
 PRESENT = (lambda t: F.contains(t, F.lit("@")), lambda t: t.rlike(r"[0-9]\.[0-9]"), lambda t: t.rlike(r"[0-9](?:[\x20-]?[0-9]){11}"), lambda t: F.contains(t, F.lit("+")))
-CANDIDATE = r"(?<![0-9+])\+?\(?[0-9](?:[\x20().\-/]{0,2}[0-9]){6,}+|(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]++\x20?[\[(]at[\])]\x20?[A-Za-z0-9-]++(?:\x20?(?:\.|[\[(]dot[\])])\x20?[A-Za-z0-9-]++)++"
+CANDIDATE = r"(?<![0-9+])\+?\(?[0-9](?:[\x20().\-/]{0,2}[0-9]){6,}+|(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]++\x20?[\[(]at[\])]\x20?[A-Za-z0-9-]++(?:\x20?(?:\.|[\[(]dot[\])])\x20?[A-Za-z0-9-]++)++|(?<![\p{L}\p{N}])(?=[\p{L}/_-]{0,30}[0-9])[\p{L}\p{N}](?:[._/-]?[\p{L}\p{N}]){3,}+"
+SHORTEST = 4
 CONTEXT = 40
 MIN_SUPPORT, ACCEPT, ROUNDS = 4, 0.7, 3
 ROW = "array<struct<kind:int,i:int,gap:long,found:string,left:string,right:string>>"
@@ -61,7 +63,7 @@ def scanned(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """``row, doc_id, found``: one pass over the texts; ``row`` is fixed because the table is written."""
     text = F.coalesce(F.col(f"`{text_col}`").cast("string"), F.lit(""))
     all_ = [matches(F.col("text"), k, p, here(F.col("text"))) for k, (p, here) in enumerate(zip(PATTERNS, PRESENT, strict=True))]
-    loose = matches(F.col("text"), len(KINDS), CANDIDATE, F.col("text").rlike(r"[0-9](?:[\x20().\-/]{0,2}[0-9]){6}|[\[(]at[\])]"))
+    loose = matches(F.col("text"), len(KINDS), CANDIDATE, F.col("text").rlike(r"[0-9]|[\[(]at[\])]"))
     rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(f"`{id_col}`").alias("doc_id"), text.alias("text"))
     return written(rows.select("row", "doc_id", F.concat(*all_, loose).alias("found")), "scanned")
 
@@ -97,8 +99,9 @@ def valid(kind: Column, found: Column) -> Column:
 
 
 def plausible(kind: int, found: Column) -> Column:
-    n, spelled = F.length(digits(found)), found.rlike(r"[\[(]at[\])]")
-    return (spelled, ~spelled & found.rlike(r"^[0-9]{1,3}(?:[./\x20-][0-9]{1,3}){3}$"), ~spelled & n.between(12, 19), ~spelled & n.between(7, 15))[kind]
+    """Whether a string may be of a kind: forms that belong to one kind are kept for it, named strings may be of any."""
+    n, spelled, named = F.length(digits(found)), found.rlike(r"[\[(]at[\])]"), found.rlike(r"^[^@\[(]*\p{L}[^@\[(]*$")
+    return named | (spelled, ~spelled & found.rlike(r"^[0-9]{1,3}(?:[./\x20-][0-9]{1,3}){3}$"), ~spelled & n.between(12, 19), ~spelled & n.between(4, 15))[kind]
 
 
 def patterns(left: Column, right: Column) -> Column:
