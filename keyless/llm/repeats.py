@@ -2,23 +2,24 @@
 
 Every byte covered by a string of ``length`` bytes that also starts somewhere else is found, across all texts.
 
-1. Anchors.  In each window of ``length`` bytes the least hash of its ``GRAM``-byte grams names the window's anchor;
-   equal windows have equal anchors at equal offsets.  Windows of one anchor are a run of offsets, so a text gives
-   about two rows per ``length - GRAM`` bytes.
-2. Initial buckets.  Anchors are grouped by gram hash; grams that occur once are done.
-3. Refinement.  The bytes around the anchors left are fetched, and occurrences are sorted bucket by bucket: each
-   step sorts the members of a bucket by the next eight bytes' values and gives them new bucket pointers, which
-   the next step builds on; buckets of one member leave the work.  This runs leftwards and rightwards of the anchor;
-   common prefixes of neighbours then give the class of every length, and two windows are equal if and only if
-   both classes agree.
-4. Lists of more than ``most_listed`` occurrences are not held in one task: their windows are counted by digest,
-   which partial aggregation spreads.
+1. Initial buckets.  In each window of ``length`` bytes the least hash of its ``GRAM``-byte grams names the window's
+   anchor; equal windows have equal anchors at equal offsets, so a window belongs to the bucket of its anchor's gram.
+   Windows of one anchor are a run of starts, so a text gives about two rows per ``length - GRAM`` bytes.  Grams that
+   occur once are done.
+2. Contexts.  Each anchor also has a hash of all bytes its run of windows covers.  Equal contexts are one member of a
+   bucket that counts for all; a bucket with one context is done without its bytes being looked at.
+3. Refinement.  The suffixes below the members of a bucket start in buckets of eight bytes.  A suffix's bucket for
+   twice as many bytes is named by its own bucket and by the bucket of the suffix that many bytes further on, and each
+   round builds on the buckets of the round before, until the names stand for ``length`` bytes.  Suffixes alone in
+   their bucket leave, and so do all windows that hold them.
+4. A bucket of more than ``most_listed`` contexts is not held in one task: it is split by the buckets of the bytes that
+   follow or precede what its members share, over and over, until its parts are small or windows are told apart.
 
 Texts that occur twice or more are whole repeats; one copy of them takes part in the search.
 
 Defined cases: a null text is empty; texts shorter than ``length`` have no repeats; overlapping occurrences within
 one text count; repeated rows are copies of each other; an empty table gives an empty result; very long texts are
-worked through in slices; other columns are not read.
+worked through in slices; other columns are not read.  Buckets and contexts are named by 64-bit hashes.
 """
 
 from __future__ import annotations
@@ -27,6 +28,7 @@ import hashlib
 from functools import cache
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -36,9 +38,11 @@ from keyless.workspace import small_batches, written
 LENGTH = 200
 GRAM = 64
 CHUNK_BITS = 20
-BLOCK_ROWS = 40_000
+FIRST = 8
+BLOCK_ROWS = 8_000
 MOST_LISTED = 20_000
 TEXTS_SEEN = 200_000
+SALT_ROWS = 100_000
 
 
 @cache
@@ -52,13 +56,19 @@ def tables() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return values, powers, inverse
 
 
-def gram_hashes(data: np.ndarray) -> np.ndarray:
+def span_hashes(data: np.ndarray):
+    """A function of starts and ends that gives the hashes of those spans of the bytes."""
     values, powers, inverse = tables()
     with np.errstate(over="ignore"):
         sums = np.cumsum(np.r_[np.uint64(0), values[data] * powers[: len(data)]], dtype=np.uint64)
-        h = (sums[GRAM:] - sums[:-GRAM]) * inverse[: len(data) - GRAM + 1]
-        h = (h ^ (h >> np.uint64(31))) * np.uint64(0xD6E8FEB86659FD93)
-        return h ^ (h >> np.uint64(32))
+
+    def of(starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        with np.errstate(over="ignore"):
+            h = (sums[ends] - sums[starts]) * inverse[starts]
+            h = (h ^ (h >> np.uint64(31))) * np.uint64(0xD6E8FEB86659FD93)
+            return h ^ (h >> np.uint64(32))
+
+    return of
 
 
 def sliding_least(keys: np.ndarray, width: int) -> np.ndarray:
@@ -71,11 +81,13 @@ def sliding_least(keys: np.ndarray, width: int) -> np.ndarray:
 
 
 def anchors(parts: list[tuple[int, int, bytes]], length: int) -> list[np.ndarray]:
-    """``(text, offset of the part, bytes)`` to columns ``hash, text, position, low, high``: low and high bound the windows' offsets from the anchor."""
+    """``(text, offset of the part, bytes)`` to columns ``hash, text, position, low, high, context``: low and high bound the windows' offsets from the anchor."""
     data = np.frombuffer(b"".join(p[2] for p in parts), np.uint8)
     sizes = np.array([len(p[2]) for p in parts])
     ends = np.cumsum(sizes)
-    h = gram_hashes(data)
+    hashes = span_hashes(data)
+    grams = np.arange(len(data) - GRAM + 1)
+    h = hashes(grams, grams + GRAM)
     keys = (h >> np.uint64(CHUNK_BITS) << np.uint64(CHUNK_BITS)) | np.arange(len(h), dtype=np.uint64)
     least = sliding_least(keys, length - GRAM + 1)
     part = np.repeat(np.arange(len(parts)), sizes)[: len(least)]
@@ -86,7 +98,9 @@ def anchors(parts: list[tuple[int, int, bytes]], length: int) -> list[np.ndarray
     at, low, high = at[first], starts[first], starts[last]
     own = part[low]
     texts, offsets = np.array([p[0] for p in parts], np.int64), np.array([p[1] for p in parts], np.int64)
-    return [h[at].view(np.int64), texts[own], at - (ends - sizes)[own] + offsets[own], low - at, high - at]
+    with np.errstate(over="ignore"):
+        context = hashes(low, high + length) * np.uint64(0x9FB21C651E98DF25) + ((at - low) * 4096 + (high - low)).astype(np.uint64)
+    return [h[at].view(np.int64), texts[own], at - (ends - sizes)[own] + offsets[own], low - at, high - at, context.view(np.int64)]
 
 
 def chunks(texts: list[tuple[int, bytes]], length: int):
@@ -105,7 +119,7 @@ def chunks(texts: list[tuple[int, bytes]], length: int):
 
 
 def listed(docs: DataFrame, length: int) -> DataFrame:
-    """``hash, mark, position, low, high, listed`` of anchors whose gram occurs at two places or more."""
+    """``hash, mark, position, low, high, context, listed`` of anchors whose gram occurs at two places or more."""
 
     def scan(batches):
         seen: set[int] = set()
@@ -118,96 +132,79 @@ def listed(docs: DataFrame, length: int) -> DataFrame:
                     seen.add(mark)
                 texts.append((mark, data))
             for parts in chunks(texts, length):
-                h, mark, position, low, high = anchors(parts, length)
-                yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(mark), pa.array(position), pa.array(low.astype(np.int32)), pa.array(high.astype(np.int32))], ["hash", "mark", "position", "low", "high"])
+                h, mark, position, low, high, context = anchors(parts, length)
+                yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(mark), pa.array(position), pa.array(low.astype(np.int32)), pa.array(high.astype(np.int32)), pa.array(context)], ["hash", "mark", "position", "low", "high", "context"])
 
-    rows = docs.filter(F.octet_length("data") >= length).select("mark", "data").mapInArrow(scan, "hash long, mark long, position long, low int, high int")
+    rows = docs.filter(F.octet_length("data") >= length).select("mark", "data").mapInArrow(scan, "hash long, mark long, position long, low int, high int, context long")
     whole = Window.partitionBy("hash")
     place = F.struct("mark", "position")
     rows = rows.repartition("hash").withColumn("one", F.min(place).over(whole)).withColumn("other", F.max(place).over(whole)).withColumn("listed", F.count(F.lit(1)).over(whole))
     return rows.filter("one <> other").drop("one", "other").dropDuplicates(["hash", "mark", "position", "low", "high"])
 
 
-def refine(bucket: np.ndarray, bytes_: np.ndarray) -> np.ndarray:
-    """Order of the rows by (bucket, bytes): bucket pointers refined by eight bytes at a time, while buckets have several members."""
-    blocks = np.ascontiguousarray(bytes_).view(">u8").astype(np.uint64)
-    order = np.argsort(bucket, kind="stable")
-    pointer = np.empty(len(bucket), np.int64)
-    ranked = bucket[order]
-    heads = np.r_[True, ranked[1:] != ranked[:-1]] if len(order) else np.zeros(0, bool)
-    pointer[order] = np.maximum.accumulate(np.where(heads, np.arange(len(order)), 0))
-    for k in range(blocks.shape[1]):
-        members = np.bincount(pointer, minlength=len(pointer))
-        active = np.flatnonzero(members[pointer] > 1)
-        if not len(active):
-            break
-        value = blocks[active, k]
-        by = active[np.lexsort((value, pointer[active]))]
-        p, v = pointer[by], blocks[by, k]
-        start = np.r_[True, p[1:] != p[:-1]]
-        change = start | np.r_[True, v[1:] != v[:-1]]
-        inside = np.arange(len(by)) - np.maximum.accumulate(np.where(start, np.arange(len(by)), 0))
-        pointer[by] = p + np.maximum.accumulate(np.where(change, np.arange(len(by)), 0)) - np.arange(len(by)) + inside
-    return np.argsort(pointer, kind="stable")
+def named(names: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Bucket numbers of the names, and whether the bucket has other members."""
+    codes, _ = pd.factorize(names)
+    return codes, np.bincount(codes)[codes] > 1
 
 
-def shared_lengths(order: np.ndarray, bucket: np.ndarray, bytes_: np.ndarray) -> np.ndarray:
-    """Length of the prefix that each row of the order shares with the one before; -1 across buckets."""
-    rows = bytes_[order]
-    differs = rows[1:] != rows[:-1]
-    shared = np.where(differs.any(axis=1), differs.argmax(axis=1), bytes_.shape[1])
-    shared[bucket[order][1:] != bucket[order][:-1]] = -1
-    return np.r_[-1, shared]
+def repeated_windows(rows: np.ndarray, first: np.ndarray, last: np.ndarray, length: int) -> np.ndarray:
+    """Flags (row, start): is the window of ``length`` bytes equal to another one?
 
-
-def equal_windows(bucket: np.ndarray, left: np.ndarray, right: np.ndarray, low: np.ndarray, high: np.ndarray, length: int) -> np.ndarray:
-    """Flags (row, reach - offset back from the anchor): does the window equal one of another row of the bucket?
-
-    ``left`` holds the bytes before the anchor, nearest first; ``right`` those from the anchor on.
+    ``rows`` are bytes, in which windows start from column ``first`` to column ``last`` of each row.
     """
-    reach = length - GRAM
-    flags = np.zeros((len(bucket), reach + 1), bool)
-    by_left, by_right = refine(bucket, left), refine(bucket, right)
-    shared_left, shared_right = shared_lengths(by_left, bucket, left), shared_lengths(by_right, bucket, right)
-    class_left, class_right = np.empty(len(bucket), np.int64), np.empty(len(bucket), np.int64)
-    for back in range(reach + 1):
-        active = np.flatnonzero((low <= -back) & (-back <= high))
-        if len(active) < 2:
-            continue
-        class_left[by_left] = np.cumsum(shared_left < back)
-        class_right[by_right] = np.cumsum(shared_right < length - back)
-        _, inverse, counts = np.unique(class_left[active] * (len(bucket) + 1) + class_right[active], return_inverse=True, return_counts=True)
-        flags[active[counts[inverse] > 1], reach - back] = True
-    return flags
-
-
-def _matrix(values: list[bytes], width: int, reverse: bool) -> np.ndarray:
-    padded = width + -width % 8
-    if reverse:
-        values = [v[::-1] for v in values]
-    return np.frombuffer(b"".join(v.ljust(padded, b"\0") for v in values), np.uint8).reshape(-1, padded)
+    width = rows.shape[1]
+    columns = np.arange(width)
+    inside = (columns >= first[:, None]) & (columns < (last + length)[:, None])
+    ends = np.cumsum(inside, axis=1)[:, -1] + first  # one after the last byte that counts
+    pointer = np.full(rows.shape, -1, np.int64)
+    alive = inside & (columns + FIRST <= ends[:, None])
+    grams = np.lib.stride_tricks.sliding_window_view(np.pad(rows, ((0, 0), (0, FIRST - 1))), FIRST, axis=1)
+    pointer[alive], several = named(np.ascontiguousarray(grams[alive]).view(np.uint64).ravel())
+    alive[alive] = several
+    size = FIRST
+
+    def join(alive: np.ndarray, ahead: int) -> tuple[np.ndarray, np.ndarray]:
+        """Buckets named by a suffix's own bucket and by that of the suffix some bytes further on."""
+        both = np.zeros_like(alive)
+        both[:, : width - ahead] = alive[:, : width - ahead] & alive[:, ahead:]
+        row, column = np.nonzero(both)
+        out = np.full(rows.shape, -1, np.int64)
+        codes, several = named(pointer[row, column] * (pointer.max() + 1) + pointer[row, column + ahead])
+        out[row, column] = codes
+        both[row, column] = several
+        return out, both
+
+    while size * 2 <= length:
+        pointer, alive = join(alive, size)
+        size *= 2
+    if size < length:
+        pointer, alive = join(alive, length - size)
+    return alive & (columns <= last[:, None])
 
 
 def _runs(table: pa.Table, length: int) -> pa.RecordBatch:
-    low, high = table.column("low").to_numpy(), table.column("high").to_numpy()
-    _, bucket = np.unique(table.column("hash").to_numpy(), return_inverse=True)
+    """Runs of repeated windows of some buckets, as offsets from the anchor."""
     reach = length - GRAM
-    flags = equal_windows(bucket, _matrix(table.column("left").to_pylist(), reach, True), _matrix(table.column("right").to_pylist(), length, False), low, high, length)
+    low, first, last = (table.column(c).to_numpy().astype(np.int64) for c in ("low", "first", "last"))
+    rows = np.zeros((table.num_rows, reach + length), np.uint8)
+    for at, data in enumerate(table.column("data").to_pylist()):
+        rows[at, reach + low[at] : reach + low[at] + len(data)] = np.frombuffer(data, np.uint8)
+    flags = repeated_windows(rows, reach + first, reach + last, length)
+    own = np.arange(reach + length)
+    flags |= ((table.column("n").to_numpy() > 1)[:, None]) & (own >= (reach + first)[:, None]) & (own <= (reach + last)[:, None])
     edges = np.diff(np.pad(flags.astype(np.int8), ((0, 0), (1, 1))), axis=1)
-    row, first = np.nonzero(edges == 1)
-    _, last = np.nonzero(edges == -1)
-    position = table.column("position").to_numpy()[row]
-    return pa.RecordBatch.from_arrays([pa.array(table.column("mark").to_numpy()[row]), pa.array(position + first - reach), pa.array(position + last - 1 - reach + length)], ["mark", "start", "end"])
+    row, start = np.nonzero(edges == 1)
+    _, end = np.nonzero(edges == -1)
+    take = pa.array(row)
+    return pa.RecordBatch.from_arrays([*(table.column(c).combine_chunks().take(take) for c in ("hash", "context", "listed")), pa.array(start - reach, pa.int32()), pa.array(end - 1 - reach, pa.int32())], ["hash", "context", "listed", "first", "last"])
 
 
-def repeated_runs(occurrences: DataFrame, texts: DataFrame, length: int, most_listed: int) -> DataFrame:
-    """``mark, start, end``: byte runs covered by repeated windows."""
-    reach = length - GRAM
-    near = occurrences.join(texts.hint("merge"), "mark").select(
-        "hash", "mark", "position", "low", "high", "listed",
-        F.expr(f"substring(data, int(greatest(position - {reach}, 0)) + 1, int(least(position, {reach})))").alias("left"),
-        F.expr(f"substring(data, int(position) + 1, {length})").alias("right"),
-    )
+RUN = "hash long, context long, listed long, first int, last int"
+
+
+def searched(members: DataFrame, length: int) -> DataFrame:
+    """``RUN`` rows of buckets (``bucket``) that a task can hold, some thousand members at a time."""
 
     def search(batches):
         held: list[pa.RecordBatch] = []
@@ -218,8 +215,8 @@ def repeated_runs(occurrences: DataFrame, texts: DataFrame, length: int, most_li
                 rows += batch.num_rows
             if rows >= BLOCK_ROWS:
                 table = pa.Table.from_batches(held).combine_chunks()
-                h = table.column("hash").to_numpy()
-                cut = int(np.flatnonzero(h != h[-1])[-1]) + 1 if (h != h[-1]).any() else 0
+                b = table.column("bucket").to_numpy()
+                cut = int(np.flatnonzero(b != b[-1])[-1]) + 1 if (b != b[-1]).any() else 0
                 if cut:
                     yield _runs(table.slice(0, cut), length)
                 held = table.slice(cut).to_batches()
@@ -227,14 +224,61 @@ def repeated_runs(occurrences: DataFrame, texts: DataFrame, length: int, most_li
         if rows:
             yield _runs(pa.Table.from_batches(held).combine_chunks(), length)
 
-    few = near.filter(F.col("listed") <= most_listed).drop("listed").repartition("hash").sortWithinPartitions("hash")
-    few = few.mapInArrow(search, "mark long, start long, end long")
-    window = F.expr("substring(concat(left, right), length(left) + back + 1, %d)" % length)
-    each = near.filter(F.col("listed") > most_listed).withColumn("back", F.explode(F.sequence("low", "high")))
-    each = each.select("mark", (F.col("position") + F.col("back")).alias("start"), F.unhex(F.md5(window)).alias("digest"), F.xxhash64("hash", "back").alias("h"))
-    twice = each.groupBy("h", "digest").count().filter("count > 1").select("h", "digest")
-    many = each.join(twice, ["h", "digest"]).select("mark", "start", (F.col("start") + length).alias("end"))
-    return few.unionByName(many)
+    thin = members.select("bucket", "hash", "context", "listed", "n", "low", "first", "last", "data")
+    return thin.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(search, RUN)
+
+
+def split(members: DataFrame, length: int) -> DataFrame:
+    """Members of large buckets in the buckets of the bytes next to what they share.
+
+    Members share ``before`` bytes ahead of the anchor and ``after`` bytes from it on.  Of the ``rest`` of a window,
+    half or more lies ahead of these, or more than the other half behind them: a window goes to one of the two sides.
+    """
+    rest, half = F.lit(length) - F.col("before") - F.col("after"), F.ceil((F.lit(length) - F.col("before") - F.col("after")) / 2).cast("int")
+    rows = members.withColumns({"half": half, "more": (rest - half + 1).cast("int")})
+    anchor = -F.col("low")  # place of the anchor in the bytes of the context
+    ahead, behind = -F.col("before") - F.col("half"), F.col("after") + F.col("more")
+    left = rows.filter(F.col("first") <= ahead).select(
+        F.xxhash64("bucket", F.lit("ahead"), F.substring("data", anchor + ahead + 1, F.col("half"))).alias("bucket"),
+        "hash", "context", "listed", "n", "low", "first", F.least("last", ahead).alias("last"), "data", (F.col("before") + F.col("half")).alias("before"), "after",
+    )
+    right = rows.filter(F.col("last") > ahead).select(
+        F.xxhash64("bucket", F.lit("behind"), F.substring("data", anchor + F.col("after") + 1, F.col("more"))).alias("bucket"),
+        "hash", "context", "listed", "n", "low", F.greatest("first", ahead + 1).alias("first"), "last", "data", "before", behind.alias("after"),
+    )
+    return left.unionByName(right)
+
+
+def repeated_runs(occurrences: DataFrame, texts: DataFrame, length: int, most_listed: int) -> DataFrame:
+    """``mark, start, end``: byte runs covered by repeated windows."""
+    place = F.min(F.struct("mark", "position"))
+    contexts = occurrences.groupBy("hash", "context").agg(F.count(F.lit(1)).alias("n"), place.alias("place"), *[F.first(c).alias(c) for c in ("low", "high", "listed")])
+    contexts = written(contexts.withColumn("kinds", F.count(F.lit(1)).over(Window.partitionBy("hash"))), "contexts")
+    parts = [contexts.filter("kinds = 1").select("hash", "context", "listed", F.col("low").alias("first"), F.col("high").alias("last"))]
+    several = contexts.filter("kinds > 1").select("hash", "context", "listed", "n", "low", "high", "kinds", F.col("place.mark").alias("of"), F.col("place.position").alias("position"))
+    data = F.expr(f"substring(data, int(position + low) + 1, high - low + {length})")
+    members = several.join(texts.hint("merge"), F.col("of") == F.col("mark")).select(
+        F.col("hash").alias("bucket"), "hash", "context", "listed", "n", "low", F.col("low").alias("first"), F.col("high").alias("last"), data.alias("data"), F.lit(0).alias("before"), F.lit(GRAM).alias("after"), "kinds"
+    )
+    members = written(members, "members")
+    while True:
+        parts.append(searched(members.filter(F.col("kinds") <= most_listed), length))
+        large = members.filter(F.col("kinds") > most_listed)
+        if large.isEmpty():
+            break
+        members = split(large, length)
+        sizes = written(members.groupBy("bucket").agg(F.count(F.lit(1)).alias("kinds"), F.sum("n").alias("all")).select(F.col("bucket").alias("of"), "kinds", "all"), "sizes")
+        members = written(members.join(sizes.filter("all > 1"), F.col("bucket") == F.col("of")).drop("of", "all"), "members")
+        told = F.col("before") + F.col("after") >= length  # all bytes of the one window left are shared: its bucket decides
+        parts.append(members.filter(told).select("hash", "context", "listed", "first", "last"))
+        members = members.filter(~told)
+    runs = parts[0]
+    for p in parts[1:]:
+        runs = runs.unionByName(p)
+    salts = F.ceil(F.col("listed") / SALT_ROWS).cast("int")
+    runs = written(runs, "runs").withColumn("salt", F.explode(F.sequence(F.lit(0), salts - 1))).drop("listed")
+    placed = occurrences.select("hash", "context", "mark", "position", F.pmod(F.xxhash64("mark", "position"), salts).cast("int").alias("salt"))
+    return placed.join(runs, ["hash", "context", "salt"]).select("mark", (F.col("position") + F.col("first")).alias("start"), (F.col("position") + F.col("last") + length).alias("end"))
 
 
 def merge(starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
