@@ -41,6 +41,16 @@ def test_dedup_against_history(spark):
     assert got == {1: (101, False), 2: (3, False), 3: (3, True), 4: (102, False), 5: (5, True)}
 
 
+def test_ids_keep_their_value_and_type(spark):
+    big = 9007199254740993
+    rows = [(big, "a"), (big + 2, "A"), (None, "a"), (None, "b"), (big + 4, "c")]
+    got = sorted(((r["doc_id"], r["keep_id"], r["group_size"]) for r in exact_dedup.find_repeats(spark.createDataFrame(rows, "doc_id bigint, text string").coalesce(1)).collect()), key=str)
+    assert got == sorted([(big, big + 2, 3), (big + 2, big + 2, 3), (None, big + 2, 3), (None, None, 1), (big + 4, big + 4, 1)], key=str)
+    named = spark.createDataFrame([("x1", "a"), ("x2", "a"), (None, "q")], "doc_id string, text string")
+    assert {(r["doc_id"], r["keep_id"]) for r in exact_dedup.find_repeats(named).collect()} == {("x1", "x2"), ("x2", "x2"), (None, None)}
+    assert sorted(r["text"] for r in exact_dedup.deduplicate(named).collect()) == ["a", "q"]
+
+
 def test_perfect_hash_is_minimal_and_checks_bytes():
     keys = np.frombuffer(b"".join(hashlib.sha256(str(i).encode()).digest() for i in range(5000)), np.uint8).reshape(-1, 32)
     sizes, levels, slot = exact_dedup.build(keys)
@@ -111,6 +121,43 @@ def test_mixing_meets_targets(spark, sf, edge, empty):
     assert all(size[r["doc_id"]] == len(re.findall(r"[^\x20\x09-\x0D]+", r["text"])) for r in docs.collect())
 
 
+def tilted(sizes, target):
+    """The multiplier by bisection, from sums over single documents."""
+    x = np.array([s for s in sizes if s > 0], float)
+    low, high = -60.0, 60.0
+    for _ in range(200):
+        at = (low + high) / 2
+        low, high = (at, high) if (x * np.minimum(3, np.exp(np.minimum(50, at * x)))).sum() < target else (low, at)
+    return at
+
+
+def test_rates_solve_the_dual(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    rows = mixing.mix(docs).collect()
+    by = defaultdict(list)
+    for r in rows:
+        by[r["source"]].append(r)
+    for own in by.values():
+        at = tilted([r["size"] for r in own], own[0]["target"])
+        want = [1.0 if r["size"] == 0 else min(3.0, np.exp(min(50, at * r["size"]))) for r in own]
+        assert np.allclose([r["rate"] for r in own], want, rtol=1e-3, atol=1e-5)
+        assert all(abs(r["copies"] - w) < 2 for r, w in zip(own, want, strict=True))
+    assert len({r["rate"] for r in rows}) > len(by)  # rates depend on the document
+    again = {(r["doc_id"], r["copies"]) for r in mixing.mix(docs.repartition(5)).collect()}
+    assert again == {(r["doc_id"], r["copies"]) for r in rows}
+
+
+def test_sources_that_give_all_or_nothing(spark):
+    rows = [(i, "w " * (i % 5), "a") for i in range(20)] + [(100 + i, "w " * 400, "b") for i in range(10)] + [(200, None, "c"), (201, "", "c")]
+    mixed = mixing.mix(spark.createDataFrame(rows, "doc_id bigint, text string, source string")).collect()
+    by = defaultdict(list)
+    for r in mixed:
+        by[r["source"]].append(r)
+    assert all(r["copies"] == 3 for r in by["a"] if r["size"])  # the target is three times the source
+    assert all(r["target"] == 0 for r in by["c"])
+    assert abs(sum(r["copies"] * r["size"] for r in by["b"]) - by["b"][0]["target"]) <= 400
+
+
 def test_mixture_repeats_rows(edge):
     mixed = mixing.mixture(edge)
     assert mixed.columns == edge.columns and mixed.count() > 0

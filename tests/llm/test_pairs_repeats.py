@@ -73,6 +73,17 @@ def test_join_edge_cases(edge, empty):
     assert 1 in ids and 2 not in ids and 3 not in ids and 4 in ids
 
 
+def test_rows_without_ids_link_like_others(spark):
+    base = prose(200, 1).split()
+    near = lambda k: " ".join(base[:k] + [f"other{k}"] + base[k + 1 :])
+    rows = [(1, " ".join(base)), (None, near(50)), (None, prose(150, 7)), (None, " ".join(prose(150, 7).split()[:-1])), (9, prose(90, 8)), (None, prose(90, 8)), (None, None)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = sorted(((r["doc_id"], r["component_id"]) for r in shingle_join.classes(df, width=3, num=90, den=100).collect()), key=str)
+    assert got == sorted([(1, 1), (None, 1), (None, None), (None, None), (9, 9), (None, 9), (None, None)], key=str)
+    kept = [(r["doc_id"], r["text"]) for r in shingle_join.keep_one(df).collect()]
+    assert sorted(kept, key=str) == sorted([rows[0], rows[2], rows[3], rows[4], rows[6]], key=str)
+
+
 def test_star_components(spark):
     edges = [(i, i + 1) for i in range(1, 40)] + [(100, 200), (200, 300), (7, 7)]
     got = {r["node"]: r["root"] for r in components.components(spark.createDataFrame(edges, "a bigint, b bigint")).collect()}
@@ -109,20 +120,27 @@ def test_long_texts_are_sliced(monkeypatch):
     data = (prose(900, 5)).encode()
     whole = defaultdict(set)
     for parts in repeats.chunks([(1, data)], 200):
-        for h, _, p, low, high in zip(*repeats.anchors(parts, 200), strict=True):
+        for h, _, p, low, high, _ in zip(*repeats.anchors(parts, 200), strict=True):
             whole[p] |= set(range(p + low, p + high + 1))
     starts = set().union(*whole.values())
     repeats.tables.cache_clear()
     assert starts == set(range(len(data) - 199))
 
 
-def test_refinement_orders_like_sorting():
+@pytest.mark.parametrize("length", [72, 128, 200])
+def test_refinement_finds_equal_windows(length):
     draw = np.random.default_rng(1)
-    rows = draw.integers(97, 99, (500, 16), dtype=np.uint8)
-    bucket = draw.integers(0, 5, 500)
-    order = repeats.refine(bucket, rows)
-    keys = [(int(bucket[i]), bytes(rows[i])) for i in order]
-    assert keys == sorted(keys)
+    width = length + 40
+    rows = np.tile(draw.integers(97, 99, width, dtype=np.uint8), (60, 1))
+    for row in rows:
+        row[draw.integers(0, 30)] = 120
+        row[width - 1 - draw.integers(0, 30)] = 120
+    first = draw.integers(0, 20, 60)
+    last = first + draw.integers(0, 20, 60)
+    windows = Counter(bytes(r[c : c + length]) for r, a, b in zip(rows, first, last, strict=True) for c in range(a, b + 1))
+    want = [[a <= c <= b and windows[bytes(r[c : c + length])] > 1 for c in range(width)] for r, a, b in zip(rows, first, last, strict=True)]
+    got = repeats.repeated_windows(rows, first, last, length)
+    assert (got == np.array(want)).all() and got.any() and not got.all()
 
 
 def test_repeats_of_nothing(empty):

@@ -56,6 +56,15 @@ def test_patterns_find_unseen_numbers(spark):
     assert clean[50] == "call the office at <phone> between noon and six"
 
 
+def test_patterns_find_strings_of_any_form(spark):
+    """Account names have no rule and no fixed form: what stands where reliable identifiers stand is one."""
+    texts = [(i, f"your login is user{i}@mail.example.com since day {i}") for i in range(12)]
+    texts += [(50, "your login is kr7-zebra/x since day four"), (51, "the gear kr9-lion/y turned"), (52, "route b52 is shut")]
+    found = {r["doc_id"]: r["spans"] for r in pii.find(spark.createDataFrame(texts, "doc_id bigint, text string")).collect()}
+    assert [(s["start"], s["end"], s["base"]) for s in found[50]] == [(14, 25, False)]
+    assert not found[51] and not found[52]
+
+
 def counts_of(text):
     text = text or ""
     words = re.findall(r"[^\x20\x09-\x0D]+", text)
@@ -90,13 +99,57 @@ def test_outliers_are_rejected_and_others_kept(spark, edge, empty):
 
 def test_estimate_is_the_covariance(spark):
     draw = np.random.default_rng(2)
-    x = np.round(draw.normal(size=(400, 5)) * 300).astype(int)
+    x = np.round(draw.normal(size=(400, 5)) * 1200).astype(int)
     df = spark.createDataFrame([("g", *map(int, r)) for r in x], "label string, " + ", ".join(f"x{i} bigint" for i in range(5)))
     row = quality.estimate(df.groupBy("label").agg(*quality.sums()), ["label"], 1.0).first()
-    cov = np.cov(x.T / quality.SCALE, bias=True) + np.diag(np.array(list(quality.FLOORS.values())) ** 2)
+    cov = np.cov(x.T / quality.SCALE, bias=True)
     assert np.allclose([[row[f"l{i}_{j}"] if i >= j else 0 for j in range(5)] for i in range(5)], np.linalg.cholesky(cov))
 
 
+def brute_mcd(x):
+    """The method on all rows in memory: concentration from two starts, cut at whole rows, then one reweighting."""
+    floor = np.array(quality.floors())
+
+    def factor(cov):
+        low = np.zeros((5, 5))
+        for j in range(5):
+            low[j, j] = np.sqrt(max(cov[j, j] - (low[j, :j] ** 2).sum(), floor[j] ** 2))
+            low[j + 1 :, j] = (cov[j + 1 :, j] - low[j + 1 :, :j] @ low[j, :j]) / low[j, j]
+        return low
+
+    def distances(mean, low):
+        return (np.linalg.solve(low, (x - mean).T) ** 2).sum(axis=0)
+
+    quartiles = np.quantile(x, [0.25, 0.5, 0.75], axis=0)
+    best = None
+    for mean, low in ((quartiles[1], factor(np.diag(((quartiles[2] - quartiles[0]) / 1.349) ** 2))), (x.mean(axis=0), factor(np.cov(x.T, bias=True)))):
+        for _ in range(30):
+            near = x[np.argsort(distances(mean, low))[: int(len(x) * quality.SUBSET)]]
+            mean, low = near.mean(axis=0), factor(np.cov(near.T, bias=True) * quality.consistency(quality.SUBSET, 5))
+        det = np.log(np.diag(low)).sum()
+        if best is None or det < best[0]:
+            best = det, mean, low
+    near = x[distances(*best[1:]) <= quality.chi2_quantile(quality.REWEIGHT, 5)]
+    return distances(near.mean(axis=0), factor(np.cov(near.T, bias=True) * quality.consistency(quality.REWEIGHT, 5)))
+
+
+def test_verdicts_agree_with_brute_force(spark):
+    """Planted: texts full of signs and texts of which most lines repeat, each beyond what its statistic may reach alone."""
+    lines = lambda i: "\n".join(prose(12, i * 50 + k) for k in range(8 + i % 20))
+    rows = [(i, lines(i), "en", "a") for i in range(400)]
+    rows += [(1000 + i, " ".join(w + "##%%" for w in lines(i).split()), "en", "a") for i in range(10)]
+    rows += [(2000 + i, "\n".join([*(prose(14, 9000 + i * 30 + k) for k in range(12)), *["all rights are kept by us"] * 11]), "en", "a") for i in range(10)]
+    judged = {r["doc_id"]: r for r in quality.judge(spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string")).collect()}
+    assert not any(r["base_failed"] for r in judged.values())
+    own = sorted(judged)
+    stat = np.array([[judged[d][c] for c in ("n_words", "word_chars", "n_symbols", "n_lines", "n_dup_lines", "n_repeat_words")] for d in own], float)
+    x = np.log1p(np.column_stack([stat[:, 0], stat[:, 1] / stat[:, 0], 100 * stat[:, 2] / stat[:, 1], 100 * stat[:, 4] / stat[:, 3], 100 * stat[:, 5] / stat[:, 0]]))
+    want = brute_mcd(x) <= quality.chi2_quantile(quality.REJECT, 5)
+    got = np.array([judged[d]["kept"] for d in own])
+    assert (want == got).mean() >= 0.99  # the subset is cut between bins here, between rows there
+    assert not got[[d >= 1000 for d in own]].any() and got[[d < 1000 for d in own]].mean() >= 0.98
+
+
 def test_chi_squared():
     assert quality.chi2_quantile(0.975, 5) == pytest.approx(12.8325, abs=1e-3)
     assert quality.chi2_quantile(0.95, 1) == pytest.approx(3.8415, abs=1e-3)
@@ -246,3 +299,31 @@ def test_found_numbers_induce_patterns_and_other_contexts_count(spark):
     found = {r["doc_id"]: r["spans"] for r in pii.find(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")).collect()}
     assert [pii.KINDS[s["kind"]] for s in found[1005]] == ["phone"]  # no seed shares its context
     assert not found[1006] and not found[1007]  # once in a good context, a hundred times elsewhere
+
+
+def test_deep_pages_take_linear_time():
+    import time
+
+    deep = "<body><article>" + "<div>" * 100_000 + "Deep words." + "</span></div>" * 100_000 + "<p>Last words.</p></article></body>"
+    began = time.time()
+    assert templates.extract(deep, frozenset(), frozenset()) == "Deep words.\nLast words."
+    named = "<body><article><p>Long enough to be most of it, whatever the menus say about themselves here.</p>" + "<div class='menu'>x" * 5_000 + "</article></body>"
+    assert templates.extract(named, frozenset(), frozenset()).startswith("Long enough")
+    assert time.time() - began < 20
+
+
+def test_vectors_agree_with_counting(spark):
+    """Classes are tokens with equal counts on all pages of a host, counted here page by page."""
+    pages = [(i, f"http://h{i % 2}.org/{i}", f"<body><div><h1>Title {i}</h1>" + "<ul>" + "<li>row</li>" * (i % 3 + 1) + f"</ul><p>Page {i} says.</p></div><p>Foot</p></body>") for i in range(12)]
+    pages.append((99, "http://h0.org/99", pages[0][2]))  # a repeated page counts once
+    df = spark.createDataFrame(pages, "page_id int, url string, html string").withColumn("host", templates.host_of(templates.F.col("url")))
+    got = defaultdict(set)
+    for r in templates.vectors(df.select("host", "html")).filter("text is null AND path <> '/'").collect():
+        got[r["host"], r["digest"]].add(r["path"])
+    want = defaultdict(set)
+    for host in ("h0.org", "h1.org"):
+        own = sorted({h for _, u, h in pages if f"//{host}/" in u})
+        counts = [Counter(templates.Page(h).paths) for h in own]
+        for path in set().union(*counts):
+            want[host, tuple(c[path] for c in counts)].add(path)
+    assert sorted(map(sorted, got.values())) == sorted(map(sorted, want.values()))
