@@ -140,9 +140,9 @@ def sweep(
             firsts = {v: s for s, v in reversed(list(views.items())) if s in live}
             of = spark.createDataFrame([(s, v) for v, s in firsts.items()], "setting int, view int")
             pool = remaining.join(F.broadcast(of), "setting").join(items.select("rid", "item"), "rid").select("view", "rid", "item")
-        mined = written(mining.projected.maximal(pool, k, shards, max_df), "mined")
-        blocks, members = B.form(mined)
-        members = written(members, "members")
+        blocks, members = mining.projected.blocks(pool, k, shards, max_df)
+        mined, members = written(blocks, "mined"), written(members, "members")
+        blocks = mined
         scores = scored(members, max(counts.values()))
         blocks = written(blocks.join(scores, B.BLOCK), "blocks")
         if apart and out_blocks:

@@ -1,9 +1,15 @@
 """Maximal sets by item-owned projections: the general plan.
 
-Items are ranked by rarity.  A record goes, with all its frequent items, to the shard of each of its items, once a
-shard.  An anchor is owned by its rarest item, and that item's shard sees every record that supports the anchor, so
-what is maximal there is maximal.  In a shard, sets jump to their closures, which keeps duplicate records (dozens of
-common items) from costing more than one step; a branch whose largest possible set lies in a known one is cut.
+Items are ranked by rarity, and an anchor is owned by its rarest item.  Two kinds of owners are worked on apart, so that
+no task holds more than about ``slots`` items of records, whatever the data:
+
+* Items of few records.  Their owners are dealt to as many groups as their load (records times mean length) demands; a
+  record goes, whole, to each group that owns one of its items, which then sees every record that supports the anchor:
+  what is maximal there is maximal.  In a group, sets jump to their closures, which keeps duplicate records (dozens of
+  common items) from costing more than one step; a branch whose largest possible set lies in a known one is cut.
+* Items of many records.  Of their records only the items at and above the owner's rank are looked at; equal ones
+  become one row with a weight.  An owner whose rows are still too many is split by the next item, and so on.  What is
+  found is checked against all anchors, since a rarer item may extend it.
 """
 
 from __future__ import annotations
@@ -11,17 +17,20 @@ from __future__ import annotations
 from collections import Counter
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from keyless.workspace import written
+
+SLOTS = 1_000_000
 SCHEMA = "view int, anchor array<bigint>, rids array<bigint>"
 
 
 class Shard:
-    """Local search over the records of one shard; items are numbers in the order of rarity."""
+    """Local search over records, each standing for ``weights`` many; items are numbers in the order of rarity."""
 
-    def __init__(self, records: list[frozenset[int]], k: int):
-        self.records, self.k = records, k
+    def __init__(self, records: list[frozenset[int]], k: int, weights: list[int] | None = None):
+        self.records, self.k, self.weights = records, k, weights
         self.holders: dict[int, int] = {}
         for at, record in enumerate(records):
             for item in record:
@@ -35,11 +44,21 @@ class Shard:
             mask ^= low
         return out
 
+    def _counts(self, places: list[int]) -> tuple[int, dict[int, int]]:
+        if self.weights is None:
+            return len(places), Counter(item for p in places for item in self.records[p])
+        counts: Counter[int] = Counter()
+        for p in places:
+            for item in self.records[p]:
+                counts[item] += self.weights[p]
+        return sum(self.weights[p] for p in places), counts
+
     def maximal_of(self, owner: int):
         """``(items, record places)`` of the maximal sets whose rarest item is the owner."""
-        mask = self.holders.get(owner, 0)
-        if mask.bit_count() < self.k:
-            return
+        yield from self.search(self.holders.get(owner, 0), owner)
+
+    def search(self, mask: int, owner: int = -1):
+        """Maximal sets of the records in the mask whose items, but for the closure's, are above the owner."""
         seen: set[int] = set()
         known: list[int] = []  # item masks of maximal sets found so far
         todo = [mask]
@@ -49,11 +68,13 @@ class Shard:
                 continue
             seen.add(mask)
             places = self._members(mask)
-            counts = Counter(item for p in places for item in self.records[p])
-            head = [i for i, n in counts.items() if n == len(places)]
-            if min(head) < owner:
+            total, counts = self._counts(places)
+            if total < self.k:
                 continue
-            tail = [i for i, n in counts.items() if self.k <= n < len(places)]
+            head = [i for i, n in counts.items() if n == total]
+            if head and min(head) < owner:
+                continue
+            tail = [i for i, n in counts.items() if self.k <= n < total]
             if not tail:
                 if not any(sum(1 << i for i in head) & ~m == 0 for m in known):
                     known.append(sum(1 << i for i in head))
@@ -67,45 +88,127 @@ class Shard:
             todo.extend(mask & self.holders[i] for i in sorted(tail, key=lambda i: counts[i]))
 
 
-def maximal(items: DataFrame, k: int, shards: int | None = None, max_df: int | None = None) -> DataFrame:
-    """``view, anchor, rids`` from ``rid, item`` and, where given, ``view`` (searches that are apart).
-
-    ``max_df`` (off by default, approximate) keeps items that are more frequent from being owners.
-    """
+def bags_of(items: DataFrame, k: int) -> DataFrame:
+    """``view, rid, bag``: the frequent items of a record as ``df, item``, the rarest first."""
     if "view" not in items.columns:
         items = items.withColumn("view", F.lit(0))
-    shards = shards or max(8, int(items.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     items = items.select("view", "rid", "item").distinct()
     counts = items.groupBy("view", "item").agg(F.count(F.lit(1)).alias("df")).filter(F.col("df") >= k)
-    kept = items.join(counts, ["view", "item"])
-    owns = F.lit(True) if max_df is None else F.col("df") <= max_df
-    shard = F.when(owns, F.pmod(F.xxhash64(F.lit(17), "item"), F.lit(shards)).cast("int"))
-    held = kept.groupBy("view", "rid").agg(F.collect_list("item").alias("items"), F.collect_list("df").alias("dfs"), F.array_compact(F.collect_set(shard)).alias("to"))
-    sent = held.select("view", F.explode("to").alias("shard"), "rid", "items", "dfs")
-
-    return _with_owners(sent, kept, shard, k)
-
-
-def _with_owners(sent: DataFrame, kept: DataFrame, shard, k: int) -> DataFrame:
-    """Shards also get the list of the items they own, so that Python needs no copy of the hash."""
-    owned = kept.select("view", shard.alias("shard"), "item").filter("shard is not null").groupBy("view", "shard").agg(F.collect_set("item").alias("owned"))
-
-    def search(frame: pd.DataFrame, owners: pd.DataFrame) -> pd.DataFrame:
-        anchors, members = [], []
-        if len(frame):
-            df_of: dict[int, int] = {}
-            for items_, dfs in zip(frame["items"], frame["dfs"], strict=True):
-                df_of.update(zip(items_, dfs, strict=True))
-            order = sorted(df_of, key=lambda i: (df_of[i], i))
-            rank = {item: n for n, item in enumerate(order)}
-            local = Shard([frozenset(rank[i] for i in r) for r in frame["items"]], k)
-            rids = frame["rid"].tolist()
-            for item in sorted(owners["owned"].iloc[0], key=lambda i: rank.get(i, -1)):
-                for head, at in local.maximal_of(rank[item]) if item in rank else ():
-                    anchors.append(sorted(order[i] for i in head))
-                    members.append(sorted(rids[p] for p in at))
-        view = int(frame["view"].iloc[0]) if len(frame) else 0
-        return pd.DataFrame({"view": pd.Series([view] * len(anchors), dtype="int32"), "anchor": pd.Series(anchors, dtype=object), "rids": pd.Series(members, dtype=object)})
-
-    return sent.groupBy("view", "shard").cogroup(owned.toDF(*owned.columns).groupBy("view", "shard")).applyInPandas(search, SCHEMA)
+    return items.join(counts, ["view", "item"]).groupBy("view", "rid").agg(F.array_sort(F.collect_list(F.struct("df", "item"))).alias("bag"))
+
+
+def _names(bag: Column) -> Column:
+    return F.transform(bag, lambda b: b["item"])
+
+
+def _found(items: DataFrame, k: int, shards: int | None, max_df: int | None, slots: int) -> tuple[DataFrame, DataFrame | None, DataFrame, int]:
+    """Sets owned by rare items with their records, sets owned by frequent ones, the bags, and where frequent begins."""
+    bags = written(bags_of(items, k), "bags")
+    mean = bags.agg(F.avg(F.size("bag"))).first()[0] or 1.0
+    many = max(k, int(slots / mean))
+    owns = (lambda b: b["df"] <= many) if max_df is None else (lambda b: b["df"] <= min(many, max_df))
+    load, most = bags.agg(F.sum(F.size(F.filter("bag", owns)) * F.size("bag")), F.max(F.element_at("bag", -1)["df"])).first()
+    groups = max(shards or max(8, int(items.sparkSession.conf.get("spark.sql.shuffle.partitions"))), -(-2 * (load or 0) // slots))
+    group = lambda b: F.pmod(F.xxhash64(F.lit(17), b["item"]), F.lit(groups)).cast("int")
+    sent = bags.withColumn("group", F.explode(F.array_distinct(F.transform(F.filter("bag", owns), group))))
+    sent = sent.select("view", "group", "rid", _names(F.col("bag")).alias("items"), F.transform("bag", lambda b: b["df"]).alias("dfs"), _names(F.filter("bag", lambda b: owns(b) & (group(b) == F.col("group")))).alias("owned"))
+
+    def search(frame: pd.DataFrame) -> pd.DataFrame:
+        df_of: dict[int, int] = {}
+        for items_, dfs in zip(frame["items"], frame["dfs"], strict=True):
+            df_of.update(zip(items_, dfs, strict=True))
+        order = sorted(df_of, key=lambda i: (df_of[i], i))
+        rank = {item: n for n, item in enumerate(order)}
+        local = Shard([frozenset(rank[i] for i in r) for r in frame["items"]], k)
+        rids, anchors, members = frame["rid"].tolist(), [], []
+        for owner in sorted({rank[i] for own in frame["owned"] for i in own}):
+            for head, at in local.maximal_of(owner):
+                anchors.append(sorted(order[i] for i in head))
+                members.append(sorted(rids[p] for p in at))
+        return pd.DataFrame({"view": pd.Series([int(frame["view"].iloc[0])] * len(anchors), dtype="int32"), "anchor": pd.Series(anchors, dtype=object), "rids": pd.Series(members, dtype=object)})
+
+    rare = sent.groupBy("view", "group").applyInPandas(search, SCHEMA)
+    if most is None or most <= many:
+        return rare, None, bags, many
+    rare = written(rare, "rare")
+    return rare, _frequent(bags, rare, k, many, max_df, slots), bags, many
+
+
+def _frequent(bags: DataFrame, rare: DataFrame, k: int, many: int, max_df: int | None, slots: int) -> DataFrame:
+    """``view, anchor`` of the maximal sets of frequent items only."""
+    rows = bags.select("view", F.filter("bag", lambda b: b["df"] > many).alias("bag")).filter(F.size("bag") > 0)
+    rows = written(rows.groupBy("view", "bag").agg(F.count(F.lit(1)).alias("weight")), "patterns")
+    behind = lambda names, at: F.slice(names, at + 2, F.greatest(F.size(names) - at - 1, F.lit(0)))
+    rows = rows.select("view", "weight", "bag", F.posexplode("bag").alias("at", "owner"))
+    if max_df is not None:
+        rows = rows.filter(F.col("owner.df") <= max_df)
+    rows = rows.select("view", F.array("owner.item").alias("prefix"), behind(_names(F.col("bag")), F.col("at")).alias("rest"), "weight")
+    found = []
+
+    def search(frame: pd.DataFrame) -> pd.DataFrame:
+        names = sorted({i for rest in frame["rest"] for i in rest})
+        rank = {item: n for n, item in enumerate(names)}
+        local = Shard([frozenset(rank[i] for i in rest) for rest in frame["rest"]], k, frame["weight"].tolist())
+        sets = [sorted([*frame["prefix"].iloc[0], *(names[i] for i in head)]) for head, _ in local.search((1 << len(frame)) - 1)]
+        return pd.DataFrame({"view": pd.Series([int(frame["view"].iloc[0])] * len(sets), dtype="int32"), "anchor": pd.Series(sets, dtype=object)})
+
+    while True:
+        rows = written(rows.groupBy("view", "prefix", "rest").agg(F.sum("weight").alias("weight")), "projections")
+        loads = rows.groupBy("view", "prefix").agg(F.sum(F.size("rest") + 1).alias("load"), F.sum("weight").alias("support")).filter(F.col("support") >= k).drop("support")
+        rows = written(rows.join(loads, ["view", "prefix"]), "loaded")
+        found.append(rows.filter(F.col("load") <= slots).select("view", "prefix", "rest", "weight").groupBy("view", "prefix").applyInPandas(search, "view int, anchor array<bigint>"))
+        large = rows.filter(F.col("load") > slots)
+        if large.isEmpty():
+            break
+        ahead = large.select("view", "prefix", "rest", "weight", F.posexplode("rest").alias("at", "next"))
+        # a prefix that no next item extends often enough is itself a candidate
+        extended = ahead.groupBy("view", "prefix", "next").agg(F.sum("weight").alias("n")).filter(F.col("n") >= k).select("view", "prefix").distinct()
+        found.append(large.select("view", "prefix").distinct().join(extended, ["view", "prefix"], "left_anti").select("view", F.array_sort("prefix").alias("anchor")))
+        rows = ahead.select("view", F.concat("prefix", F.array("next")).alias("prefix"), behind(F.col("rest"), F.col("at")).alias("rest"), "weight")
+    sets = found[0]
+    for f in found[1:]:
+        sets = sets.unionByName(f)
+    sets = written(sets.distinct(), "candidates")
+    # a superset holds the candidate's rarest item
+    every = sets.unionByName(rare.select("view", "anchor"))
+    long = every.select("view", F.col("anchor").alias("larger"), F.explode("anchor").alias("item"))
+    uses = long.groupBy("view", "item").agg(F.count(F.lit(1)).alias("uses"))
+    least = sets.select("view", "anchor", F.explode("anchor").alias("item")).join(uses, ["view", "item"]).groupBy("view", "anchor").agg(F.min(F.struct("uses", "item"))["item"].alias("item"))
+    inside = (F.size("l.larger") > F.size("s.anchor")) & (F.size(F.array_except("s.anchor", "l.larger")) == 0)
+    same = (F.col("s.view") == F.col("l.view")) & (F.col("s.item") == F.col("l.item"))
+    return least.alias("s").join(long.alias("l"), same & inside, "left_anti").select("view", "anchor")
+
+
+def _holders(anchors: DataFrame, bags: DataFrame, many: int) -> DataFrame:
+    """``view, anchor, rid`` of the records that hold sets of frequent items, met on the set's rarest item."""
+    frequent = bags.select("view", "rid", F.filter("bag", lambda b: b["df"] > many).alias("bag"))
+    rows = frequent.select("view", "rid", _names(F.col("bag")).alias("held"), F.explode("bag").alias("b")).select("view", "rid", "held", "b.df", "b.item")
+    dfs = rows.groupBy("view", "item").agg(F.first("df").alias("df"))
+    rarest = anchors.select("view", "anchor", F.explode("anchor").alias("item")).join(dfs, ["view", "item"]).groupBy("view", "anchor").agg(F.min(F.struct("df", "item"))["item"].alias("item"))
+    return rarest.join(rows.drop("df"), ["view", "item"]).filter(F.size(F.array_except("anchor", "held")) == 0).select("view", "anchor", "rid")
+
+
+def maximal(items: DataFrame, k: int, shards: int | None = None, max_df: int | None = None, slots: int = SLOTS) -> DataFrame:
+    """``view, anchor, rids`` from ``rid, item`` and, where given, ``view`` (searches that are apart).
 
+    ``shards``: groups at least.  ``max_df`` (off by default, approximate) keeps items that are more frequent from being
+    owners.  ``rids`` holds all supporters of a set in one row; ``blocks`` has them as rows.
+    """
+    rare, frequent, bags, many = _found(items, k, shards, max_df, slots)
+    if frequent is None:
+        return rare
+    held = _holders(written(frequent, "frequent"), bags, many).groupBy("view", "anchor").agg(F.sort_array(F.collect_list("rid")).alias("rids"))
+    return rare.unionByName(held)
+
+
+def blocks(items: DataFrame, k: int, shards: int | None = None, max_df: int | None = None, slots: int = SLOTS) -> tuple[DataFrame, DataFrame]:
+    """Blocks ``view, block_id, anchor, anchor_len, size`` and members ``view, block_id, rid``; supporters stay rows."""
+    rare, frequent, bags, many = _found(items, k, shards, max_df, slots)
+    rare = (rare if frequent is not None else written(rare, "rare")).withColumn("block_id", F.xxhash64("anchor"))
+    made = rare.select("view", "block_id", "anchor", F.size("rids").cast("long").alias("size"))
+    members = rare.select("view", "block_id", F.explode("rids").alias("rid"))
+    if frequent is not None:
+        held = written(_holders(written(frequent, "frequent"), bags, many), "holders").withColumn("block_id", F.xxhash64("anchor"))
+        made = made.unionByName(held.groupBy("view", "block_id").agg(F.first("anchor").alias("anchor"), F.count(F.lit(1)).alias("size")).select(*made.columns))
+        members = members.unionByName(held.select(*members.columns))
+    return made.select("view", "block_id", "anchor", F.size("anchor").alias("anchor_len"), F.col("size").cast("int").alias("size")), members

@@ -108,6 +108,22 @@ def test_miners_agree_on_random_bags(spark):
         assert got == want
 
 
+@pytest.mark.parametrize("slots", [200, 30])
+def test_frequent_owners_are_split_exactly(spark, slots):
+    """One item is in every record, and groups may hold a few item slots only, so owners are split again and again."""
+    draw = random.Random(4)
+    bags = {r: {99, *draw.sample(range(12), draw.randint(1, 6))} for r in range(40)}
+    df = spark.createDataFrame([(r, i) for r, b in bags.items() for i in b], "rid bigint, item bigint")
+    for k in (2, 8):
+        frequent = {frozenset(c) for b in bags.values() for n in range(1, 8) for c in combinations(sorted(b), n) if sum(set(c) <= x for x in bags.values()) >= k}
+        want = {s: tuple(sorted(r for r, b in bags.items() if s <= b)) for s in frequent if not any(s < o for o in frequent)}
+        got = {frozenset(r["anchor"]): tuple(r["rids"]) for r in projected.maximal(df, k, shards=3, slots=slots).collect()}
+        assert got == want
+        blocks, members = projected.blocks(df, k, shards=3, slots=slots)
+        held = {frozenset(r["anchor"]): tuple(sorted(r["rids"])) for r in blocks.join(members, B.BLOCK).groupBy("anchor").agg(F.collect_list("rid").alias("rids")).collect()}
+        assert held == want
+
+
 def test_measures(spark):
     pairs = spark.createDataFrame([(1, 2), (1, 3), (4, 5)], "rid_a bigint, rid_b bigint")
     truth = spark.createDataFrame([(1, 2), (4, 5), (6, 7)], "rid_a bigint, rid_b bigint")
