@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-from . import part_queries, people_queries, table_queries
+from . import level_queries, part_queries, people_queries, table_queries
 
-_MODULES = (part_queries, table_queries, people_queries)
+_MODULES = (part_queries, level_queries, table_queries, people_queries)
 QUERIES = {name: query for module in _MODULES for name, query in module.QUERIES.items()}
 ORACLE_SQL = {name: sql for module in _MODULES for name, sql in module.ORACLE_SQL.items()}
