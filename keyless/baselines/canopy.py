@@ -6,10 +6,11 @@ members.  That gives the same kind of cover as one seed after the other in the o
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from keyless.functions.similarity import cosine
 from keyless.workspace import written
 
 from . import keyed
@@ -67,18 +68,48 @@ def canopy_nearest(records: DataFrame, key: Column, gather: int = 5, remove: int
     return pairs_of(canopies(keyed(records, key), near, 1.0))
 
 
-def canopy_vectors(embeddings: DataFrame, loose: float = 0.5, tight: float = 0.8, id_col: str = "vec_id", vec_col: str = "embedding", planes: int = 4, tables: int = 6, seed: int = 5) -> DataFrame:
-    """``canopy, rid`` over dense vectors; candidates share a bucket of signs of random projections in some table."""
-    import random
-
-    size = embeddings.select(F.max(F.size(vec_col))).first()[0] or 0
-    draw = random.Random(seed)
-    rows = embeddings.select(F.col(id_col).cast("long").alias("rid"), F.col(vec_col).cast("array<double>").alias("v"))
-    side = lambda: F.aggregate(F.zip_with("v", F.array(*[F.lit(draw.gauss(0, 1)) for _ in range(size)]), lambda x, w: x * w), F.lit(0.0), lambda s, x: s + x) >= 0
-    buckets = F.array(*[F.concat_ws("", F.lit(f"{t}:"), *[side().cast("int").cast("string") for _ in range(planes)]) for t in range(tables)])
-    rows = written(rows.withColumn("buckets", buckets), "vectors")
-    long = rows.select("rid", F.explode("buckets").alias("bucket"))
-    pairs = long.withColumnRenamed("rid", "a").join(long.withColumnRenamed("rid", "b"), "bucket").filter("a < b").select("a", "b").distinct()
-    scored = pairs.join(rows.select(F.col("rid").alias("a"), F.col("v").alias("x")), "a").join(rows.select(F.col("rid").alias("b"), F.col("v").alias("y")), "b")
-    scored = scored.withColumn("sim", cosine(F.col("x"), F.col("y"))).filter(F.col("sim") >= loose).select("a", "b", "sim")
-    return canopies(rows, scored.unionByName(scored.select(F.col("b").alias("a"), F.col("a").alias("b"), "sim")), tight)
+def canopy_vectors(embeddings: DataFrame, loose: float = 0.5, tight: float = 0.8, id_col: str = "vec_id", vec_col: str = "embedding", block: int = 256, seed: int = 5) -> DataFrame:
+    """``canopy, rid`` over dense vectors, one seed after the other in the order of a hash, and exact.
+
+    The next ``block`` vectors of the pool are compared with all vectors at once; which of them are seeds depends on
+    the block alone and is settled on the driver.  A pass over the vectors costs ``block`` products a vector, and there
+    are about as many passes as seeds over ``block``: as exact canopies over vectors go, that is quadratic.
+    """
+    kind = "rid long, v array<double>, h long"
+    rows = embeddings.select(F.col(id_col).cast("long").alias("rid"), F.col(vec_col).cast("array<double>").alias("v")).filter("rid is not null and v is not null")
+    rows = written(rows.withColumn("h", F.xxhash64(F.lit(seed), "rid")), "vectors")
+    spark, out, pool = embeddings.sparkSession, [], rows
+    while True:
+        next_ = pool.orderBy("h", "rid").limit(block).collect()  # block rows, whatever the input
+        if not next_:
+            break
+        ids = [r["rid"] for r in next_]
+        held = _unit(np.array([r["v"] for r in next_]))
+        alike, gone, seeds = held @ held.T, set(), []
+        for i in range(len(ids)):
+            if i not in gone:
+                seeds.append(i)
+                gone.update(np.flatnonzero(alike[i] >= tight).tolist())
+        names, own = [ids[i] for i in seeds], held[seeds]
+
+        def gather(batches, names=names, own=own):
+            for batch in batches:
+                if not batch.num_rows:
+                    continue
+                rid = batch.column("rid").to_numpy()
+                sims = _unit(batch.column("v").flatten().to_numpy().reshape(len(rid), -1)) @ own.T
+                at, of = np.nonzero((sims >= loose) | (rid[:, None] == np.array(names)))
+                yield pa.RecordBatch.from_arrays([pa.array(np.array(names)[of]), pa.array(rid[at]), pa.array((sims[at, of] >= tight) | (rid[at] == np.array(names)[of]))], ["canopy", "rid", "taken"])
+
+        found = written(rows.mapInArrow(gather, "canopy long, rid long, taken boolean"), "gathered")
+        out.append(found.select("canopy", "rid"))
+        left = pool.join(found.filter("taken").select("rid").distinct(), "rid", "left_anti")
+        pool = written(left.select("rid", "v", "h"), "pool")
+    result = out[0] if out else spark.createDataFrame([], kind).select(F.col("rid").alias("canopy"), "rid")
+    for o in out[1:]:
+        result = result.unionByName(o)
+    return result
+
+
+def _unit(v: np.ndarray) -> np.ndarray:
+    return v / np.maximum(np.linalg.norm(v, axis=1, keepdims=True), 1e-300)

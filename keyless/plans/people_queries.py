@@ -69,21 +69,33 @@ def census_people(spark, sf):
     spec = P.spec(q=3, source_col="source", weights={"given_name": 2.0, "surname": 2.0}, names=names)
     sizes = (people.filter("source = 'a'").count(), people.filter("source = 'b'").count())
     ours = sweeps.runs(people, truth, spec, (0.3, 0.55), (2.0, 4.0), {"method": "key-free"}, "census", sizes, supports=[2])
-    return _summary(ours.unionByName(sweeps.rivals(people, truth, baselines.keys_for("census"), "census")), "method")
+    return _summary(ours.unionByName(sweeps.rivals(people, truth, baselines.keys_for("census"), "census", sizes)), "method")
+
+
+def restaurant_guide(spark, sf):
+    """Names, streets, towns and kinds of 864 entries, sets of two at most, against the rivals."""
+    guide, truth, spec = sweeps.guide(spark, sf)
+    ours = sweeps.runs(guide, truth, spec, (0.2, 0.4), (2.0, 4.0, None), {"method": "key-free"}, "guide", supports=[2])
+    return _summary(ours.unionByName(sweeps.rivals(guide, truth, baselines.keys_for("guide"), "guide")), "method")
+
+
+def bibliography(spark, sf):
+    """Authors, titles, venues and years of 1,295 entries, few works with up to sixty copies, against the rivals."""
+    works, truth, spec = sweeps.bibliography(spark, sf)
+    ours = sweeps.runs(works, truth, spec, (0.1, 0.3), (2.0,), {"method": "key-free"}, "bibliography", supports=[50, 30, 15, 8, 4, 2])
+    return _summary(ours.unionByName(sweeps.rivals(works, truth, baselines.keys_for("bibliography"), "bibliography")), "method")
 
 
 def worked_example_levels(spark, sf):
-    """The fourteen coded records at supports 6, 4, 2: which level settles whom."""
+    """The harbour register at supports 5, 4, 2: which level settles whom.  The tests work it out by brute force."""
     records, spec, _ = examples.people(spark)
-    return blocker.block(records, spec, p=1.0, min_score=0.0, supports=[6, 4, 2], near_mode="off").settled()
+    return blocker.block(records, spec, p=1.0, min_score=0.0, supports=[5, 4, 2], near_mode="off").settled()
 
 
 def worked_example_trace(spark, sf):
     records, spec, _ = examples.people(spark)
-    return blocker.block(records, spec, p=1.0, min_score=0.0, supports=[6, 4, 2], near_mode="off").trace.drop("seconds")
+    return blocker.block(records, spec, p=1.0, min_score=0.0, supports=[5, 4, 2], near_mode="off").trace.drop("seconds")
 
 
-QUERIES = {f.__name__: f for f in (dirty_people_clean, dirty_people_dirty, truth_pairs, duplicate_profile, cap_ablation, prefix_sweep, correspondence_scenarios, size_curve, compare_blockers, two_store_products, census_people, worked_example_levels, worked_example_trace)}
-ORACLE_SQL = {
-    "worked_example_levels": "SELECT CAST(r AS BIGINT) AS rid, CAST(k AS INTEGER) AS k FROM (VALUES (1, 2), (2, 2), (3, 6), (4, 6), (5, 6), (6, 6), (7, 6), (8, 6), (9, 4), (10, 4), (11, 4), (12, 4)) t(r, k)",
-}
+QUERIES = {f.__name__: f for f in (dirty_people_clean, dirty_people_dirty, truth_pairs, duplicate_profile, cap_ablation, prefix_sweep, correspondence_scenarios, size_curve, compare_blockers, two_store_products, census_people, restaurant_guide, bibliography, worked_example_levels, worked_example_trace)}
+ORACLE_SQL: dict[str, str] = {}

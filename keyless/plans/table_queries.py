@@ -55,7 +55,7 @@ def sorted_neighbourhood_distinct_keys(spark, sf):
 
 
 def qgram_indexing(spark, sf):
-    return qgram_index.qgram_index(_customers(spark, sf), _key(), q=3, t=0.9, most=12)
+    return qgram_index.qgram_index(_customers(spark, sf), _key(), q=3, t=0.9)
 
 
 def suffix_indexing(spark, sf):
@@ -126,7 +126,7 @@ def constant_items(spark, sf):
 
 
 def attribute_weights(spark, sf):
-    return suggest_weights(load(spark, sf, "part"), PARTS).select("attribute", F.round("fill", 6).alias("fill"))
+    return suggest_weights(load(spark, sf, "part"), PARTS).select("attribute", *[F.round(c, 6).alias(c) for c in ("fill", "distinctness", "weight")])
 
 
 def basket_maximal(spark, sf):
@@ -163,11 +163,17 @@ def passage_linkage(spark, sf):
 
 
 def documents_blocking(spark, sf):
-    """Clusters of documents by their opening words as a title, supports 6, 4 and 2."""
-    docs = load(spark, sf, "documents").withColumn("opening", F.array_join(F.slice(F.split("text", r"\s+"), 1, 8), " "))
-    spec = RecordSpec([AttributeSpec("opening", encoding="token")], rid="doc_id")
-    result = blocker.block(docs, spec, p=None, min_score=0.6, supports=[6, 4, 2])
-    return result.settled()
+    """Clusters of documents by the sentences of their whole texts, supports 6, 4 and 2."""
+    docs = load(spark, sf, "documents")
+    return sentence_blocks(docs, [6, 4, 2]).settled()
+
+
+def sentence_blocks(docs: DataFrame, supports: list[int], min_score: float = 0.6) -> blocker.BlockingResult:
+    """Blocks of documents whose bags are their sentences: pieces of the text between full stops, question or exclamation marks and line ends."""
+    sentence = F.explode(F.split(F.lower("text"), r"[.!?\n]+"))
+    rows = docs.select("doc_id", sentence.alias("s")).select("doc_id", F.trim(F.regexp_replace("s", r"\s+", " ")).alias("s")).filter("s <> ''")
+    items = itembag.from_transactions(rows, "doc_id", "s")
+    return blocker.block(docs.select(F.col("doc_id").alias("rid")), RecordSpec([AttributeSpec("s", encoding="value")]), p=None, min_score=min_score, supports=supports, items=items, near_mode="off")
 
 
 def exact_copy_profile(spark, sf):
@@ -314,7 +320,7 @@ ORACLE_SQL = {
     "all_pairs": "SELECT count(*) AS pairs FROM supplier a JOIN supplier b ON a.s_suppkey < b.s_suppkey",
     "item_bag_token": "WITH t AS (SELECT doc_id AS rid, unnest(regexp_extract_all(trim(regexp_replace(lower(text), '\\s+', ' ', 'g')), '[\\p{L}\\p{N}]+')) AS word FROM documents), c AS (SELECT rid, word, count(*) AS occ FROM t GROUP BY ALL) SELECT rid, count(*) AS items, CAST(sum(occ) AS BIGINT) AS tokens, max(occ) AS most FROM c GROUP BY rid",
     "constant_items": "WITH g AS (SELECT DISTINCT c_custkey, unnest(list_transform(range(1, length(c_name) - 1), lambda i: substring(lower(c_name), i, 3))) AS gram FROM customer) SELECT gram, count(*) AS df FROM g GROUP BY gram HAVING count(*) >= (SELECT count(*) FROM customer)",
-    "attribute_weights": "SELECT * FROM (" + " UNION ALL ".join(f"SELECT '{a}' AS attribute, round(count({a}) / CAST(count(*) AS DOUBLE), 6) AS fill FROM part" for a in ("p_name", "p_brand", "p_type", "p_size")) + ")",
+    "attribute_weights": "SELECT * FROM (" + " UNION ALL ".join(f"SELECT '{a}' AS attribute, round(count({a}) / CAST(count(*) AS DOUBLE), 6) AS fill, round(count(DISTINCT lower(CAST({a} AS VARCHAR))) / CAST(count({a}) AS DOUBLE), 6) AS distinctness, round(count(DISTINCT lower(CAST({a} AS VARCHAR))) / CAST(count(*) AS DOUBLE), 6) AS weight FROM part" for a in ("p_name", "p_brand", "p_type", "p_size")) + ")",
     "basket_maximal": "WITH i AS (SELECT DISTINCT l_orderkey AS rid, l_partkey AS p FROM lineitem), one AS (SELECT [p] AS key, count(*) AS support FROM i GROUP BY p HAVING count(*) >= 3), two AS (SELECT [a.p, b.p] AS key, count(*) AS support FROM i a JOIN i b ON a.rid = b.rid AND a.p < b.p GROUP BY a.p, b.p HAVING count(*) >= 3), three AS (SELECT [a.p, b.p, c.p] AS key, count(*) AS support FROM i a JOIN i b ON a.rid = b.rid AND a.p < b.p JOIN i c ON c.rid = b.rid AND b.p < c.p GROUP BY a.p, b.p, c.p HAVING count(*) >= 3), f AS (SELECT * FROM one UNION ALL SELECT * FROM two UNION ALL SELECT * FROM three), m AS (SELECT * FROM f WHERE NOT EXISTS (SELECT 1 FROM (SELECT * FROM two UNION ALL SELECT * FROM three) g WHERE len(g.key) > len(f.key) AND list_has_all(g.key, f.key))) SELECT array_to_string(list_sort(list_transform(key, lambda x: 'l_partkey=' || x)), '|') AS block, support FROM m",
     "two_store_integration": "SELECT CASE WHEN p_partkey % 2 = 0 THEN 'a' ELSE 'b' END AS src, CAST(p_partkey AS VARCHAR) AS rid, p_name AS title, CASE WHEN p_partkey % 2 = 0 THEN p_brand END AS brand, CASE WHEN p_partkey % 2 = 1 THEN p_type END AS kind FROM part",
     "page_titles": "WITH keyed AS (SELECT page_id AS rid, regexp_extract(html, '(?is)<title>(.*?)</title>', 1) AS key FROM pages) SELECT a.rid AS rid_a, b.rid AS rid_b FROM keyed a JOIN keyed b ON a.key = b.key AND a.rid < b.rid WHERE a.key <> ''",

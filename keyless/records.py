@@ -105,9 +105,9 @@ def integrate(left: DataFrame, right: DataFrame, mapping: dict[str, tuple[str |
 
 
 def suggest_weights(df: DataFrame, spec: RecordSpec) -> DataFrame:
-    """``attribute, fill, distinctness, weight`` in one pass: how often an attribute is there times how well it tells records apart."""
+    """``attribute, fill, distinctness, weight``: how often an attribute is there times how well it tells records apart, both exact."""
     rows = normalise(df, spec)
-    parts = [F.struct(F.lit(n).alias("attribute"), F.count(n).alias("filled"), F.approx_count_distinct(n).alias("distinct"), F.count(F.lit(1)).alias("n")) for n in spec.names]
-    flat = rows.agg(F.array(*parts).alias("a")).select(F.explode("a").alias("a")).select("a.*")
-    fill, tells = F.col("filled") / F.col("n"), F.least(F.lit(1.0), F.col("distinct") / F.greatest("filled", F.lit(1)))
-    return flat.select("attribute", fill.alias("fill"), tells.alias("distinctness"), (fill * tells).alias("weight"))
+    long = rows.select(F.explode(F.array(*[F.struct(F.lit(n).alias("attribute"), F.col(n).alias("value")) for n in spec.names])).alias("a")).select("a.*")
+    counts = long.groupBy("attribute", "value").agg(F.count(F.lit(1)).alias("n")).groupBy("attribute").agg(F.sum("n").alias("n"), F.sum(F.when(F.col("value").isNotNull(), F.col("n")).otherwise(0)).alias("filled"), F.count("value").alias("distinct"))
+    fill, tells = F.col("filled") / F.col("n"), F.col("distinct") / F.greatest("filled", F.lit(1))
+    return counts.select("attribute", fill.alias("fill"), tells.alias("distinctness"), (fill * tells).alias("weight"))

@@ -74,27 +74,52 @@ def line(curve: DataFrame) -> DataFrame:
     return curve.agg(F.regr_slope("seconds", "records").alias("slope"), F.regr_r2("seconds", "records").alias("r2"))
 
 
-def rivals(people: DataFrame, truth: DataFrame, keys: Sequence, dataset: str) -> DataFrame:
-    """Every baseline with every key and a small grid of parameters."""
-    records = written(normalise(people, P.spec(prefix=None)), "records")
-    n = records.count()
-    tagged = []
+def rivals(people: DataFrame, truth: DataFrame, keys: Sequence, dataset: str, sources: tuple[int, int] | None = None) -> DataFrame:
+    """Every baseline with every key and a small grid of parameters, with the seconds of each.
+
+    ``sources``: sizes of two sources; as for ours, only pairs across them are compared and possible then.
+    """
+    spark = people.sparkSession
+    attributes = [c for c in people.columns if c not in ("rec_id", "entity_id", "source")]
+    records = written(normalise(people, RecordSpec.of(attributes, rid="rec_id", source_col="source" if sources else None)), "records")
+    n, other = (records.count(), None) if sources is None else sources
+    tagged, seconds = [], []
     for i, key in enumerate(keys):
-        for name, pairs in {
-            "standard": standard.standard(records, key),
-            "standard phonetic": standard.standard(records, key, "phonetic"),
-            "sorted window 3": sorted_window.sorted_window(records, key, 3),
-            "sorted window 7": sorted_window.sorted_window(records, key, 7),
-            "q-gram 0.9": qgram_index.qgram_index(records, key, 2, 0.9),
-            "q-gram 0.8": qgram_index.qgram_index(records, key, 2, 0.8),
-            "suffix 4": suffix.suffix(records, key, 4, 10),
-            "suffix 6": suffix.suffix(records, key, 6, 20),
-            "canopy 0.7": canopy.canopy(records, key, 0.7, 0.9),
+        for name, make in {
+            "standard": lambda: standard.standard(records, key),
+            "standard phonetic": lambda: standard.standard(records, key, "phonetic"),
+            "sorted window 3": lambda: sorted_window.sorted_window(records, key, 3),
+            "sorted window 7": lambda: sorted_window.sorted_window(records, key, 7),
+            "q-gram 0.9": lambda: qgram_index.qgram_index(records, key, 2, 0.9),
+            "q-gram 0.8": lambda: qgram_index.qgram_index(records, key, 2, 0.8),
+            "suffix 4": lambda: suffix.suffix(records, key, 4, 10),
+            "suffix 6": lambda: suffix.suffix(records, key, 6, 20),
+            "canopy 0.7": lambda: canopy.canopy(records, key, 0.7, 0.9),
         }.items():
-            tagged.append(pairs.withColumn("method", F.lit(name)).withColumn("key", F.lit(str(i))))
-    found = written(_all(tagged), "found")
-    rows = metrics.pair_quality(found, truth, n, by=("method", "key"))
-    return rows.select(F.lit(dataset).alias("dataset"), F.create_map(F.lit("method"), F.substring_index("method", " ", 1), F.lit("variant"), F.col("method"), F.lit("key"), F.col("key")).alias("setting"), "pc", "pq", "f", "rr", F.lit(0.0).alias("seconds"))
+            began = time.perf_counter()
+            pairs = make()
+            if sources:
+                one, two = (records.select(F.col("rid").alias(f"rid_{s}"), F.col("src").alias(f"src_{s}")) for s in "ab")
+                pairs = pairs.join(one, "rid_a").join(two, "rid_b").filter("src_a <> src_b").select("rid_a", "rid_b")
+            tagged.append(written(pairs, "pairs").withColumn("method", F.lit(name)).withColumn("key", F.lit(str(i))))
+            seconds.append((name, str(i), time.perf_counter() - began))
+    took = F.broadcast(spark.createDataFrame(seconds, "method string, key string, seconds double"))
+    rows = metrics.pair_quality(_all(tagged), truth, n, other, by=("method", "key")).join(took, ["method", "key"])
+    return rows.select(F.lit(dataset).alias("dataset"), F.create_map(F.lit("method"), F.substring_index("method", " ", 1), F.lit("variant"), F.col("method"), F.lit("key"), F.col("key")).alias("setting"), "pc", "pq", "f", "rr", "seconds")
+
+
+def guide(spark: SparkSession, sf_dir: str, size: int = P.SIZES["guide"]) -> tuple[DataFrame, DataFrame, RecordSpec]:
+    """Entries of a restaurant guide: records, truth, specification."""
+    people = P.dirty_people(spark, sf_dir, size, "guide")
+    named = people.select("rec_id", "entity_id", F.concat_ws(" ", "given_name", "surname").alias("name"), F.col("address_1").alias("address"), F.col("suburb").alias("city"), F.col("state").alias("kind"))
+    return written(named, "guide"), written(P.truth_pairs(people), "truth"), RecordSpec.of(["name", "address", "city", "kind"], rid="rec_id", prefix=15, q=4)
+
+
+def bibliography(spark: SparkSession, sf_dir: str, size: int = P.SIZES["bibliography"]) -> tuple[DataFrame, DataFrame, RecordSpec]:
+    """Entries of a bibliography, few works with many copies: records, truth, specification."""
+    people = P.dirty_people(spark, sf_dir, size, "bibliography")
+    works = people.select("rec_id", "entity_id", F.concat_ws(" ", "given_name", "surname").alias("author"), F.concat_ws(" ", "address_1", "address_2", "suburb").alias("title"), F.concat_ws(" ", "suburb", "state").alias("venue"), F.substring("birth_date", 1, 4).alias("year"))
+    return written(works, "works"), written(P.truth_pairs(people), "truth"), RecordSpec.of(["author", "title", "venue", "year"], rid="rec_id", prefix=30, q=4)
 
 
 def compare_blockers(spark: SparkSession, sf_dir: str, size: int = 1000, profile: str = "clean", scores: Sequence[float] = SCORES, q: int = 3) -> DataFrame:

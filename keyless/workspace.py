@@ -1,7 +1,7 @@
 """Tables that cut lineage: written to the folder that all executors share, then read again.
 
-The folder is the one the session names in ``spark.checkpoint.dir``; only a session without it (a test on
-one machine) gets a temporary folder.  Tables live until ``release`` is called for their scope or the
+The folder is the one the session names in ``spark.checkpoint.dir``; only a session that runs on one machine
+(``local``) may do without and gets a temporary folder, on a cluster the setting must be there.  Tables live until ``release`` is called for their scope or the
 application ends.
 """
 
@@ -22,6 +22,8 @@ _scope = "default"
 def shared_folder(spark: SparkSession) -> str:
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         folder = f"file://{tempfile.mkdtemp(prefix='keyless-')}"
         spark.sparkContext.setCheckpointDir(folder)
     return folder.rstrip("/")

@@ -1,6 +1,8 @@
 """Items, near items, scores, cuts, measures, baselines and streams on small inputs."""
 
+import math
 import random
+from collections import Counter
 from itertools import combinations
 
 import pytest
@@ -41,14 +43,20 @@ def test_jaro_winkler(spark, a, b, want):
         assert spark.range(1).select(S.jaro_winkler_short(F.lit(a), F.lit(b))).first()[0] == pytest.approx(want, abs=1e-6)
 
 
-def test_scores_of_the_worked_example(spark):
+def test_scores_of_the_register(spark):
     people, spec, _ = examples.people(spark)
     items = itembag.explode_items(people, spec)
     lexicon = itembag.lexicon(items, spec)
     blocks, members = B.form(projected.maximal(items, 2))
     scored = blocks.join(B.cohesion(B.information(B.census(members, items), lexicon, 14)), B.BLOCK).join(members.groupBy(*B.BLOCK).agg(F.sort_array(F.collect_list("rid")).alias("rids")), B.BLOCK)
-    got = {tuple(r["rids"]): round(r["cohesion"], 4) for r in scored.collect()}
-    assert got == {(1, 2): 0.3848, (1, 13): 0.0737, (1, 14): 0.0778, (3, 4): 0.2522, (4, 5): 0.4513, (4, 6): 0.382, (4, 7): 0.444, (4, 8): 0.2272, (10, 11): 0.3905, (11, 12): 0.4074}
+    bags = {r[0]: {(c, v) for c, v in zip(examples.COLUMNS, r[1:], strict=True) if v} for r in examples.rows()}
+    df = Counter(i for b in bags.values() for i in b)
+    rows = scored.collect()
+    assert rows
+    for r in rows:
+        tf = Counter(i for rid in r["rids"] for i in bags[rid])
+        info = {i: math.log(1 + n) * math.log(14 / df[i]) for i, n in tf.items()}
+        assert r["cohesion"] == pytest.approx(sum(v for i, v in info.items() if tf[i] == len(r["rids"])) / sum(info.values()))
     assert sparsity.is_compact(blocks, members, items)
 
 
@@ -176,9 +184,9 @@ def test_log_odds_and_em(spark):
 
 def test_resolution_end_to_end(spark):
     people, spec, _ = examples.people(spark)
-    out = resolve.resolve(people, spec, {"s": "equal", "h": "equal"}, {"s": 1.0, "h": 1.0}, 0.5, p=1.0, min_score=0.0, supports=[6, 4, 2], near_mode="off")
+    out = resolve.resolve(people, spec, {"berth": "equal", "rig": "equal"}, {"berth": 1.0, "rig": 1.0}, 0.5, p=1.0, min_score=0.0, supports=[5, 4, 2], near_mode="off")
     ids = {r["rid"]: r["entity_id"] for r in out.collect()}
-    assert all(ids[r] == 3 for r in range(3, 9)) and all(ids[r] == 9 for r in range(9, 13)) and ids[1] == ids[2] == 1 and ids[13] == 13
+    assert ids == examples.ENTITIES
 
 
 def test_linkage_and_invariants(spark):
@@ -248,3 +256,44 @@ def test_entry(spark):
 
     assert __spark_entry__.entry(spark).columns == ["block", "size", "cohesion"]
     assert set(__spark_entry__.oracle_sql()) <= set(__spark_entry__.queries())
+
+
+def test_qgram_pairs_are_those_with_equal_sublists(spark):
+    draw = random.Random(6)
+    keys = {i: "".join(draw.choice("abc") for _ in range(draw.randint(1, 9))) for i in range(40)}
+    keys[40] = "a" * 9 + "b"
+    records_ = spark.createDataFrame(list(keys.items()), "rid bigint, key string")
+    for q, t in ((2, 0.7), (3, 0.9)):
+        lists = {i: set(qgram_index.sublists([k[j : j + q] for j in range(max(1, len(k) - q + 1))], t)) for i, k in keys.items()}
+        want = {(a, b) for a, b in combinations(sorted(keys), 2) if lists[a] & lists[b]}
+        assert pairs(qgram_index.qgram_index(records_, F.col("key"), q, t)) == want
+
+
+def test_vector_canopies_agree_with_one_seed_after_the_other(spark):
+    draw = random.Random(8)
+    centres = [[draw.gauss(0, 1) for _ in range(6)] for _ in range(5)]
+    vectors = [(i, [c + draw.gauss(0, 0.35) for c in centres[i % 5]]) for i in range(60)]
+    df = spark.createDataFrame(vectors, "vec_id bigint, embedding array<double>")
+    order = [r["vec_id"] for r in df.orderBy(F.xxhash64(F.lit(5), "vec_id"), "vec_id").collect()]
+    cos = lambda a, b: sum(x * y for x, y in zip(a, b, strict=True)) / math.sqrt(sum(x * x for x in a) * sum(y * y for y in b))
+    v, left, want = dict(vectors), set(order), set()
+    for seed in order:
+        if seed in left:
+            want |= {(seed, o) for o in v if o == seed or cos(v[seed], v[o]) >= 0.5}
+            left -= {o for o in left if o == seed or cos(v[seed], v[o]) >= 0.8}
+    got = {(r["canopy"], r["rid"]) for r in canopy.canopy_vectors(df, 0.5, 0.8, block=7).collect()}
+    assert got == want
+
+
+def test_sentences_of_whole_texts_make_blocks(spark):
+    from keyless.plans.table_queries import sentence_blocks
+
+    from .test_blocking import brute_blocks
+
+    tail = "The last line is shared. It stands far behind the opening."
+    texts = [(i, f"Opening number {i}. Words of its own {i}. {tail}") for i in range(3)]
+    texts += [(10, "Quite another thing. Said twice"), (11, "Said twice! Quite  another thing?"), (12, "Alone."), (13, ""), (14, None)]
+    bags = {i: {s.strip().lower() for s in t.replace("!", ".").replace("?", ".").replace("  ", " ").split(".") if s.strip()} for i, t in texts if t}
+    got = {r["rid"]: r["k"] for r in sentence_blocks(spark.createDataFrame(texts, "doc_id bigint, text string"), [3, 2], min_score=0.2).settled().collect()}
+    want = brute_blocks({r: b for r, b in bags.items()}, [3, 2], None, 0.2)
+    assert got and got == {r: max(k for k, _, rids in want if r in rids) for _, _, rids in want for r in rids}
