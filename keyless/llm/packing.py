@@ -27,7 +27,7 @@ from keyless.workspace import small_batches, written
 CAPACITY = 2048
 END_TOKEN = 0
 SALTS = 64
-STEMS_HELD = 500_000
+STEMS_HELD = 150_000
 SLICE_BYTES = 12 << 20
 
 

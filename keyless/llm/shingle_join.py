@@ -37,7 +37,7 @@ from .shingles import WordHashes, mix, shingle_sets
 ORDERS = 3
 COUNTER_BITS = 21
 PARITY_LONGS = 16
-SETS_SEEN = 200_000
+SETS_SEEN = 50_000
 PART = 20
 
 
