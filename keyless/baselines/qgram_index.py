@@ -59,7 +59,9 @@ def qgram_index(records: DataFrame, key: Column, q: int = 2, t: float = 0.8) ->
             yield batch.select(["key_a", "key_b"]).filter(pa.array(fits, pa.bool_()))
 
     same = keys.select(F.col("key").alias("key_a"), F.col("key").alias("key_b"))
-    linked = both.filter(F.size(F.array_intersect("grams_a", "grams_b")) > 0).mapInArrow(check, "key_a string, key_b string").unionByName(same)
+    # no more grams can be common, repeats counted, than distinct ones plus the repeats of one key
+    most = F.size(F.array_intersect("grams_a", "grams_b")) + F.size("grams_a") - F.size(F.array_distinct("grams_a"))
+    linked = both.filter(most >= F.col("least")).mapInArrow(check, "key_a string, key_b string").unionByName(same)
     one, two = rows.select(F.col("key").alias("key_a"), F.col("rid").alias("x")), rows.select(F.col("key").alias("key_b"), F.col("rid").alias("y"))
     pairs = linked.join(one, "key_a").join(two, "key_b").filter("x <> y")
     return pairs.select(F.least("x", "y").alias("rid_a"), F.greatest("x", "y").alias("rid_b")).distinct()
