@@ -156,10 +156,32 @@ def page_titles(spark, sf):
     return baselines.sharing(rows)
 
 
+def containing(docs: DataFrame, passages: DataFrame) -> DataFrame:
+    """``item_id, doc_id`` of each document row whose text contains the passage, without case; null texts contain nothing.
+
+    The words between the first and the last of a passage stand whole in each text that contains it, so its first five of
+    them (or its longest, where there are fewer) are the join key.  Only passages of one or two words meet every document.
+    """
+    words = F.regexp_extract_all("passage", F.lit(r"\S+"), F.lit(0))
+    listed = passages.select("item_id", F.lower("text").alias("passage")).withColumn("words", words)
+    inner = F.slice("words", F.lit(2), F.greatest(F.size("words") - 2, F.lit(0)))
+    longest = F.array_max(F.transform("inner", lambda w: F.struct(F.length(w).alias("n"), w.alias("w"))))["w"]
+    listed = listed.withColumn("inner", inner).withColumn("key", F.when(F.size("inner") >= 5, F.xxhash64(F.array_join(F.slice("inner", 1, 5), " "))).when(F.size("inner") > 0, F.xxhash64(longest)))
+    bodies = docs.select("doc_id", F.lower("text").alias("body"))
+    found = bodies.select("doc_id", F.regexp_extract_all("body", F.lit(r"\S+"), F.lit(0)).alias("w"))
+    runs = F.when(F.size("w") >= 5, F.transform(F.sequence(F.lit(1), F.size("w") - 4), lambda i: F.xxhash64(F.array_join(F.slice("w", i, 5), " ")))).otherwise(F.array().cast("array<bigint>"))
+    keys = F.array_distinct(F.concat(runs, F.transform("w", lambda w: F.xxhash64(w))))
+    keyed = listed.filter("key IS NOT NULL").select("item_id", "passage", "key")
+    near = found.select("doc_id", F.explode(keys).alias("key")).join(keyed.select("item_id", "key"), "key").select("item_id", "doc_id").distinct()
+    near = near.join(keyed.select(F.col("item_id").alias("of"), "passage"), F.col("item_id").eqNullSafe(F.col("of"))).drop("of")
+    long = bodies.withColumnRenamed("doc_id", "in").join(near, F.col("in").eqNullSafe(F.col("doc_id")) & F.contains("body", "passage"))
+    short = bodies.join(listed.filter("key IS NULL").select("item_id", "passage"), F.contains("body", "passage"))
+    return long.select("item_id", "doc_id").unionByName(short.select("item_id", "doc_id"))
+
+
 def passage_linkage(spark, sf):
-    """Benchmark passages that whole documents contain: a short passage list against all documents."""
-    passages = load(spark, sf, "benchmark").select("item_id", F.lower("text").alias("passage"))
-    return load(spark, sf, "documents").select("doc_id", F.lower("text").alias("body")).join(F.broadcast(passages), F.contains("body", "passage")).select("item_id", "doc_id")
+    """Benchmark passages that whole documents contain."""
+    return containing(load(spark, sf, "documents"), load(spark, sf, "benchmark"))
 
 
 def documents_blocking(spark, sf):
@@ -282,6 +304,37 @@ def rel_bitmap_support(spark, sf):
     return rows.groupBy("p_brand", "bucket").agg(F.bitmap_construct_agg("bit").alias("bits")).groupBy("p_brand").agg(F.sum(F.bitmap_count("bits")).alias("support"))
 
 
+def rel_outer_join(spark, sf):
+    """Customers and suppliers of each nation, nations with only one kind of them included."""
+    customers = load(spark, sf, "customer").filter("c_acctbal < 0").groupBy(F.col("c_nationkey").alias("nation")).agg(F.count(F.lit(1)).alias("customers"))
+    suppliers = load(spark, sf, "supplier").filter("s_acctbal < 0").groupBy(F.col("s_nationkey").alias("nation")).agg(F.count(F.lit(1)).alias("suppliers"))
+    return customers.join(suppliers, "nation", "full_outer").select("nation", "customers", "suppliers")
+
+
+def rel_lateral_join(spark, sf):
+    """The words of each part's name after the first, by place, parts of one word included."""
+    parts = load(spark, sf, "part").select("p_partkey", F.split(F.lower("p_name"), " ").alias("words"))
+    words = spark.tvf.posexplode(F.slice(F.col("words").outer(), 2, 10)).toDF("place", "word")
+    return parts.lateralJoin(words, how="left").select("p_partkey", F.col("place").cast("long").alias("place"), "word")
+
+
+def rel_map_struct(spark, sf):
+    """Events by type as a map of a user, and the struct of the dearest one."""
+    one = load(spark, sf, "events").groupBy("user_id", "event_type").agg(F.count(F.lit(1)).alias("n"), F.max(F.struct("value", "event_id")).alias("top"))
+    user = one.groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("by_type"), F.max("top").alias("top"))
+    return user.select("user_id", F.coalesce(F.try_element_at("by_type", F.lit("error")), F.lit(0)).alias("errors"), F.size("by_type").cast("long").alias("kinds"), F.aggregate(F.map_values("by_type"), F.lit(0).cast("long"), lambda s, x: s + x).alias("events"), F.col("top.event_id").alias("dearest"))
+
+
+def rel_sketches(spark, sf):
+    """Distinct orders of a part's supplier: exact, and whether three sketches, merged from those of each line status, come within their error."""
+    rows = load(spark, sf, "lineitem")
+    parts = rows.groupBy("l_returnflag", "l_linestatus").agg(F.hll_sketch_agg("l_orderkey", F.lit(14)).alias("hll"), F.theta_sketch_agg("l_orderkey").alias("theta"))
+    merged = parts.groupBy("l_returnflag").agg(F.hll_sketch_estimate(F.hll_union_agg("hll")).alias("hll"), F.theta_sketch_estimate(F.theta_union_agg("theta")).alias("theta"))
+    exact = rows.groupBy(F.col("l_returnflag").alias("flag")).agg(F.count_distinct("l_orderkey").alias("orders"), F.approx_count_distinct("l_orderkey", 0.02).alias("plus"))
+    near = lambda c, share: F.abs(F.col(c) - F.col("orders")) <= share * F.col("orders") + 1
+    return exact.join(merged, F.col("flag") == F.col("l_returnflag")).select("l_returnflag", "orders", near("hll", 0.05).alias("hll_near"), near("theta", 0.1).alias("theta_near"), near("plus", 0.1).alias("plus_near"))
+
+
 def sql_functions(spark, sf):
     """Grams through the table function of the SQL surface."""
     sqlapi.register(spark)
@@ -300,7 +353,7 @@ QUERIES = {f.__name__: f for f in (
     threshold_canopy, nearest_canopy, vector_canopy, prefix_similarity_join, log_odds_linkage, log_odds_fitted, all_pairs, item_bag_token, item_bag_soundex, constant_items, attribute_weights,
     basket_maximal, two_store_integration, linkage_across_sources, page_titles, passage_linkage, documents_blocking, exact_copy_profile, stream_dedupe, stream_tumbling, stream_sliding,
     stream_sessions, stream_assign, rel_cube_profile, rel_rollup, rel_asof_join, rel_range_join, rel_set_ops, rel_topk, rel_semi_anti, rel_json_props, rel_date_parts, rel_window_frames,
-    rel_array_map, rel_percentile, rel_bitmap_support, sql_functions, conversation_tokens,
+    rel_array_map, rel_percentile, rel_bitmap_support, rel_outer_join, rel_lateral_join, rel_map_struct, rel_sketches, sql_functions, conversation_tokens,
 )}
 
 from .part_queries import MEMBERS  # noqa: E402
@@ -343,6 +396,10 @@ ORACLE_SQL = {
     "rel_window_frames": "SELECT l_orderkey, CAST(l_linenumber AS BIGINT) AS line, round(sum(l_quantity) OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice ROWS UNBOUNDED PRECEDING), 2) AS upto, lag(l_quantity) OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice) AS before FROM lineitem",
     "rel_array_map": "SELECT l_orderkey, count(DISTINCT l_partkey) AS n, min(l_partkey) AS first, CAST(sum(DISTINCT l_partkey) AS BIGINT) AS total FROM lineitem GROUP BY l_orderkey",
     "rel_percentile": "SELECT o_orderpriority, round(quantile_cont(o_totalprice, 0.5), 4) AS median, round(stddev_samp(o_totalprice), 4) AS sd FROM orders GROUP BY o_orderpriority",
+    "rel_outer_join": "SELECT nation, customers, suppliers FROM (SELECT c_nationkey AS nation, count(*) AS customers FROM customer WHERE c_acctbal < 0 GROUP BY ALL) FULL JOIN (SELECT s_nationkey AS nation, count(*) AS suppliers FROM supplier WHERE s_acctbal < 0 GROUP BY ALL) USING (nation)",
+    "rel_lateral_join": "WITH n AS (SELECT p_partkey, string_split(lower(p_name), ' ') AS w FROM part), l AS (SELECT p_partkey, generate_subscripts(w[2:11], 1) - 1 AS place, unnest(w[2:11]) AS word FROM n) SELECT n.p_partkey, place, word FROM n LEFT JOIN l USING (p_partkey)",
+    "rel_map_struct": "SELECT user_id, count(*) FILTER (WHERE event_type = 'error') AS errors, count(DISTINCT event_type) AS kinds, count(*) AS events, arg_max(event_id, (value, event_id)) AS dearest FROM events GROUP BY user_id",
+    "rel_sketches": "SELECT l_returnflag, count(DISTINCT l_orderkey) AS orders, TRUE AS hll_near, TRUE AS theta_near, TRUE AS plus_near FROM lineitem GROUP BY l_returnflag",
     "rel_bitmap_support": "SELECT p_brand, count(DISTINCT p_partkey) AS support FROM part GROUP BY p_brand",
     "sql_functions": "SELECT n_nationkey, CAST(i - 1 AS INTEGER) AS place, substring(n_name, i, 3) AS gram FROM (SELECT n_nationkey, n_name, CAST(unnest(range(1, greatest(length(n_name) - 2, 1) + 1)) AS INTEGER) AS i FROM nation)",
     "conversation_tokens": "WITH w AS (SELECT role, unnest(list_distinct(regexp_extract_all(lower(text), '[a-z0-9]+'))) AS word FROM conversations) SELECT role, count(DISTINCT word) AS words, count(*) AS uses FROM w GROUP BY ROLLUP(role)",

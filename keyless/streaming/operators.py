@@ -46,20 +46,29 @@ def sessions(stream: DataFrame, ts: str = "ts", gap: str = "30 minutes", delay:
     return stream.withWatermark(ts, delay).groupBy(F.session_window(ts, gap), "user_id").agg(F.count(F.lit(1)).alias("n"))
 
 
-def growing_blocks(assigned: DataFrame) -> DataFrame:
-    """``block_id, size, late``: members seen so far of each block, kept as state; a repeated member counts as late."""
+def growing_blocks(assigned: DataFrame, idle_ms: int | None = 86_400_000) -> DataFrame:
+    """``block_id, size, repeats``: members seen so far of each block, kept as state, and repeated ones of the batch.
+
+    A block without new rows for ``idle_ms`` is forgotten, which bounds the state by the blocks that are still alive.  Such
+    a stream looks for idle blocks without end; one that shall stop when all is read (``availableNow``) takes None.
+    """
 
     def update(key, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
         seen = set(state.get[0]) if state.exists else set()
-        late = 0
+        repeats = 0
         for frame in frames:
             for rid in frame["rid"].tolist():
-                late += rid in seen
+                repeats += rid in seen
                 seen.add(rid)
         state.update((sorted(seen),))
-        yield pd.DataFrame({"block_id": [key[0]], "size": [len(seen)], "late": [late]})
+        if idle_ms is not None:
+            state.setTimeoutDuration(idle_ms)
+        yield pd.DataFrame({"block_id": [key[0]], "size": [len(seen)], "repeats": [repeats]})
 
-    return assigned.groupBy("block_id").applyInPandasWithState(update, "block_id bigint, size bigint, late bigint", "seen array<bigint>", "update", "NoTimeout")
+    return assigned.groupBy("block_id").applyInPandasWithState(update, "block_id bigint, size bigint, repeats bigint", "seen array<bigint>", "update", "NoTimeout" if idle_ms is None else "ProcessingTimeTimeout")
 
 
 def run_to_end(stream: DataFrame, mode: str) -> DataFrame:

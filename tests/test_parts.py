@@ -2,6 +2,7 @@
 
 import math
 import random
+import time
 from collections import Counter
 from itertools import combinations
 
@@ -297,3 +298,54 @@ def test_sentences_of_whole_texts_make_blocks(spark):
     got = {r["rid"]: r["k"] for r in sentence_blocks(spark.createDataFrame(texts, "doc_id bigint, text string"), [3, 2], min_score=0.2).settled().collect()}
     want = brute_blocks({r: b for r, b in bags.items()}, [3, 2], None, 0.2)
     assert got and got == {r: max(k for k, _, rids in want if r in rids) for _, _, rids in want for r in rids}
+
+
+def test_passages_are_found_as_by_search(spark):
+    from keyless.plans.table_queries import containing
+
+    rng = random.Random(5)
+    words = ["one", "Two", "three\tfour", "fi ve", "\u00c4x", "six", "seven"]
+    text = lambda n: " ".join(rng.choice(words) for _ in range(n))
+    docs = [(1, None), (2, ""), (3, text(30)), (3, text(30)), (None, text(40)), *((10 + k, text(rng.randint(1, 60))) for k in range(40))]
+    passages = [(1, None), (2, ""), (3, "o"), (4, "wo three"), (5, "zzz"), (6, docs[3][1].lower()), (7, docs[4][1][3:])]
+    for k in range(30):
+        of = rng.choice(docs[5:])[1]
+        start = rng.randrange(len(of))
+        passages.append((20 + k, of[start : start + rng.randint(1, 60)]))
+    found = containing(spark.createDataFrame(docs, "doc_id bigint, text string"), spark.createDataFrame(passages, "item_id bigint, text string"))
+    want = Counter((i, d) for i, p in passages for d, t in docs if p is not None and t is not None and p.lower() in t.lower())
+    assert Counter((r["item_id"], r["doc_id"]) for r in found.collect()) == want
+
+
+def test_growing_blocks_keep_members_and_count_repeats(spark, tmp_path):
+    from keyless.streaming import operators as streams
+
+    for k, rows in enumerate([[(1, 7), (1, 8), (2, 7)], [(1, 8), (1, 9)]]):
+        spark.createDataFrame(rows, "block_id bigint, rid bigint").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        live = spark.readStream.schema("block_id bigint, rid bigint").parquet(str(tmp_path / "in"))
+        got = []
+        query = streams.growing_blocks(live, idle_ms=None).writeStream.outputMode("update").option("checkpointLocation", str(tmp_path / "check")).trigger(availableNow=True)
+        query = query.foreachBatch(lambda df, _, got=got: got.extend(map(tuple, df.collect()))).start()
+        query.awaitTermination()
+        assert sorted(got) == [[(1, 2, 0), (2, 1, 0)], [(1, 3, 1)]][k]
+
+
+def test_idle_blocks_are_forgotten(spark, tmp_path):
+    from keyless.streaming import operators as streams
+
+    add = lambda: spark.createDataFrame([(1, 7), (1, 8)], "block_id bigint, rid bigint").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    add()
+    got = []
+    query = streams.growing_blocks(spark.readStream.schema("block_id bigint, rid bigint").parquet(str(tmp_path / "in")), idle_ms=1000).writeStream
+    query = query.outputMode("update").option("checkpointLocation", str(tmp_path / "check")).foreachBatch(lambda df, _: got.extend(map(tuple, df.collect()))).start()
+    try:
+        for wanted in (1, 2):
+            end = time.monotonic() + 30
+            while len(got) < wanted and time.monotonic() < end:
+                time.sleep(0.2)
+            if wanted == 1:
+                time.sleep(6)
+                add()
+    finally:
+        query.stop()
+    assert got == [(1, 2, 0), (1, 2, 0)]
