@@ -27,6 +27,7 @@ from keyless.workspace import small_batches, written
 CAPACITY = 2048
 END_TOKEN = 0
 SALTS = 64
+PART_ROWS = 2_000_000
 STEMS_HELD = 150_000
 SLICE_BYTES = 12 << 20
 
@@ -272,9 +273,12 @@ def assign(numbered: DataFrame, made: list[tuple[int, list[int]]]) -> DataFrame:
 
 def pack(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col: str = "text", capacity: int = CAPACITY, keep_ids: bool = False) -> DataFrame:
     """Pieces with the sequence and the offset that they are packed at."""
-    cuts = written(pieces(docs, tokenizer_path, id_col, text_col, capacity, keep_ids).withColumn("salt", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(SALTS)).cast("int")), "pieces")
-    parts = cuts.groupBy("length", "salt").agg(F.count(F.lit(1)).alias("n"))  # at most capacity * SALTS rows
-    histogram = {r["length"]: r["n"] for r in parts.groupBy("length").agg(F.sum("n").alias("n")).collect()}  # at most capacity rows
+    cuts = written(pieces(docs, tokenizer_path, id_col, text_col, capacity, keep_ids), "pieces")
+    histogram = {r["length"]: r["n"] for r in cuts.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}  # at most capacity rows
+    # the pieces of one length are numbered in parts of about PART_ROWS, however many there are
+    salts = max(SALTS, -(-max(histogram.values(), default=0) // PART_ROWS))
+    cuts = cuts.withColumn("salt", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(salts)).cast("int"))
+    parts = cuts.groupBy("length", "salt").agg(F.count(F.lit(1)).alias("n"))
     before = Window.partitionBy("length").orderBy("salt").rowsBetween(Window.unboundedPreceding, -1)
     offsets = parts.select("length", "salt", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("first"))
     inside = Window.partitionBy("length", "salt").orderBy(F.xxhash64(F.lit(7), "doc_id"), "doc_id", "piece", "ids_crc32")

@@ -208,6 +208,12 @@ def test_packing_round_trip(spark, edge, empty):
         whole = sum((ids for _, _, ids in sorted(p)), ())
         assert want[whole] and all(start == k * 256 for k, start, _ in p)
     assert packing.pack(empty, path).count() == 0
+    with pytest.MonkeyPatch.context() as patch:  # many small parts number the pieces as gaplessly
+        patch.setattr(packing, "PART_ROWS", 1)
+        patch.setattr(packing, "SALTS", 1)
+        again = packing.pack(edge, path, capacity=256).collect()
+    lengths = lambda rows: sorted((r["sequence_id"], r["offset"], r["length"]) for r in rows)
+    assert lengths(again) == lengths(rows)
 
 
 def test_encoder_equals_the_tokenizer():
