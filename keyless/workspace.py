@@ -50,11 +50,16 @@ def written(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def small_batches(spark: SparkSession, rows: int = 2000) -> None:
-    """Bound what a Python worker holds at once when rows carry whole texts.  A setting of the running session, never raised."""
-    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    if int(spark.conf.get(key, "10000")) > rows:
-        spark.conf.set(key, str(rows))
+def small_batches(spark: SparkSession, rows: int = 2000, size: int = 4 << 20) -> None:
+    """Bound what a Python worker holds at once when rows carry whole texts: rows, and bytes beyond the first row.
+
+    Settings of the running session; a smaller bound that is there already stays.
+    """
+    size_of = spark._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes
+    for name, most, read in (("maxRecordsPerBatch", rows, int), ("maxBytesPerBatch", size, size_of)):
+        key = f"spark.sql.execution.arrow.{name}"
+        if not 0 < read(spark.conf.get(key)) <= most:
+            spark.conf.set(key, str(most))
 
 
 def release(spark: SparkSession, scope: str = "default") -> None:

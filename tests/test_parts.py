@@ -6,6 +6,7 @@ import time
 from collections import Counter
 from itertools import combinations
 
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -349,3 +350,25 @@ def test_idle_blocks_are_forgotten(spark, tmp_path):
     finally:
         query.stop()
     assert got == [(1, 2, 0), (1, 2, 0)]
+
+
+def test_batches_are_bounded_in_rows_and_bytes(spark):
+    from keyless.workspace import small_batches
+
+    keys = [f"spark.sql.execution.arrow.{k}" for k in ("maxRecordsPerBatch", "maxBytesPerBatch")]
+    before = [spark.conf.get(k) for k in keys]
+    try:
+        spark.conf.set(keys[0], "50")
+        spark.conf.set(keys[1], "64m")
+        small_batches(spark, rows=100, size=1 << 20)
+        assert [spark.conf.get(k) for k in keys] == ["50", str(1 << 20)]
+
+        def sizes(batches):
+            for b in batches:
+                yield pa.RecordBatch.from_arrays([pa.array([b.num_rows]), pa.array([b.nbytes])], ["n", "size"])
+
+        seen = spark.range(0, 120, 1, 1).select(F.repeat(F.lit("x"), 100_000).alias("t")).mapInArrow(sizes, "n long, size long").collect()
+        assert sum(r["n"] for r in seen) == 120 and max(r["n"] for r in seen) < 50 and max(r["size"] for r in seen) < (1 << 20) + 110_000
+    finally:
+        for k, v in zip(keys, before, strict=True):
+            spark.conf.set(k, v)
