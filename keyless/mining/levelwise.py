@@ -7,41 +7,35 @@ from pyspark.sql import functions as F
 
 from keyless.workspace import written
 
-from .maximality import keep_maximal
-
-
-def _closed(supports: DataFrame, items: DataFrame) -> DataFrame:
-    """Record sets to the items that all their records hold."""
-    long = supports.select("rids", F.size("rids").alias("size"), F.explode("rids").alias("rid"))
-    held = long.join(items, "rid").groupBy("rids", "item").agg(F.count(F.lit(1)).alias("n"), F.first("size").alias("size"))
-    return held.filter("n = size").groupBy("rids").agg(F.sort_array(F.collect_list("item")).alias("anchor"))
-
 
 def maximal(items: DataFrame, k: int, max_rounds: int = 64) -> DataFrame:
-    """``anchor`` and its supporters ``rids``."""
-    items = written(items.select("rid", "item").distinct(), "items")
-    lists = items.groupBy("item").agg(F.sort_array(F.collect_list("rid")).alias("with")).filter(F.size("with") >= k)
-    lists = written(lists, "lists")
-    grown = written(lists.select(F.col("with").alias("rids")).distinct(), "grown")
-    found = []
+    """``anchor`` and its supporters ``rids``.
+
+    The records of a set stay rows under the set's number, so no row grows with a set's support; only what is maximal in
+    the end gets its supporters as an array.  A closed set that no further item extends to support k is maximal.
+    """
+    items = items.select("rid", "item").distinct()
+    frequent = items.groupBy("item").agg(F.count(F.lit(1)).alias("df")).filter(F.col("df") >= k).select("item")
+    items = written(items.join(frequent, "item"), "items")
+    grown = items.select(F.col("item").alias("set"), "rid")
+    before = tops = None
     for _ in range(max_rounds):
-        closed = written(_closed(grown, items), "closed")
-        found.append(closed)
-        more = (
-            closed.select("rids", "anchor", F.explode("rids").alias("rid"))
-            .join(items, "rid")
-            .filter(~F.array_contains("anchor", F.col("item")))
-            .groupBy("rids", "item")
-            .agg(F.count(F.lit(1)).alias("n"))
-            .filter(F.col("n") >= k)
-        )
-        grown = written(more.join(lists, "item").select(F.sort_array(F.array_intersect("rids", "with")).alias("rids")).distinct(), "grown")
-        if grown.isEmpty():
+        grown = written(grown, "grown")
+        sizes = grown.groupBy("set").agg(F.count(F.lit(1)).alias("size"))
+        held = grown.join(items, "rid").groupBy("set", "item").agg(F.count(F.lit(1)).alias("n"))
+        counts = written(held.filter(F.col("n") >= k).join(sizes, "set"), "counts")
+        closed = counts.filter("n = size").groupBy("set").agg(F.sort_array(F.collect_list("item")).alias("anchor"))
+        closed = closed.groupBy("anchor").agg(F.min("set").alias("set"))  # one record set has one closure
+        if before is not None:
+            closed = closed.join(before, "anchor", "left_anti")
+        closed = written(closed, "closed")
+        before = closed.select("anchor") if before is None else before.unionByName(closed.select("anchor"))
+        more = written(counts.filter("n < size").join(closed.select("set"), "set", "left_semi").select("set", "item"), "more")
+        top = closed.join(more, "set", "left_anti").join(grown, "set").select("anchor", "rid")
+        tops = top if tops is None else tops.unionByName(top)
+        if more.isEmpty():
             break
+        grown = grown.join(more, "set").join(items, ["rid", "item"]).select(F.xxhash64("set", "item").alias("set"), "rid")
     else:
         raise RuntimeError("the longest chain of closed sets exceeds max_rounds")
-    sets = found[0]
-    for f in found[1:]:
-        sets = sets.unionByName(f)
-    sets = written(sets.distinct(), "sets")
-    return sets.join(keep_maximal(sets.select("anchor")), "anchor", "left_semi")
+    return tops.groupBy("anchor").agg(F.sort_array(F.collect_list("rid")).alias("rids"))

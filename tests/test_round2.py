@@ -33,3 +33,12 @@ def test_equal_records_are_searched_once():
     shard = projected.Shard([[0, 1, 2]] * 500 + [[0, 1]] * 2, 3)
     assert len(shard.records) == 2
     assert [(head, len(at)) for head, at in shard.maximal_of(0)] == [([0, 1, 2], 500)]
+
+
+def test_levelwise_keeps_supporters_as_rows(spark, monkeypatch):
+    kept, write = [], levelwise.written
+    monkeypatch.setattr(levelwise, "written", lambda df, name: kept.append(df.columns) or write(df, name))
+    bags = {r: {0, 1 + r % 2, 10 + r} for r in range(12)}
+    got = {(tuple(r["anchor"]), tuple(r["rids"])) for r in levelwise.maximal(bags_in(spark, bags), 3).collect()}
+    assert got == {((0, 1), tuple(range(0, 12, 2))), ((0, 2), tuple(range(1, 12, 2)))}
+    assert not [c for c in kept if "rids" in c]
