@@ -42,3 +42,11 @@ def test_levelwise_keeps_supporters_as_rows(spark, monkeypatch):
     got = {(tuple(r["anchor"]), tuple(r["rids"])) for r in levelwise.maximal(bags_in(spark, bags), 3).collect()}
     assert got == {((0, 1), tuple(range(0, 12, 2))), ((0, 2), tuple(range(1, 12, 2)))}
     assert not [c for c in kept if "rids" in c]
+
+
+def test_sessions_do_not_pass_the_driver(spark, sf, monkeypatch):
+    from keyless.plans import table_queries
+
+    monkeypatch.setattr(table_queries.streams, "run_to_end", None)
+    found = table_queries.stream_sessions(spark, sf).agg(F.sum("events"), F.count("user_id")).first()
+    assert tuple(found) == tuple(spark.read.parquet(f"{sf}/events.parquet").agg(F.count(F.lit(1)), F.count_distinct("user_id")).first())
