@@ -50,3 +50,11 @@ def test_sessions_do_not_pass_the_driver(spark, sf, monkeypatch):
     monkeypatch.setattr(table_queries.streams, "run_to_end", None)
     found = table_queries.stream_sessions(spark, sf).agg(F.sum("events"), F.count("user_id")).first()
     assert tuple(found) == tuple(spark.read.parquet(f"{sf}/events.parquet").agg(F.count(F.lit(1)), F.count_distinct("user_id")).first())
+
+
+def test_partners_are_counted_without_pairs(spark):
+    rows = spark.range(40_000).select(F.col("id").alias("rid"), F.lit("peter").alias("name"))
+    got = standard.partners(rows, F.col("name"), "phonetic").agg(F.count("rid_a"), F.sum("partners"), F.max("partners")).first()
+    assert tuple(got) == (39_999, 40_000 * 39_999 // 2, 39_999)
+    few = spark.createDataFrame([(1, "peter"), (2, "pedro"), (3, "smith"), (4, None), (5, "smyth"), (6, "peter")], "rid bigint, name string")
+    assert sorted(map(tuple, standard.partners(few, F.col("name"), "phonetic").collect())) == [(1, 2), (2, 1), (3, 1)]
