@@ -58,3 +58,16 @@ def test_partners_are_counted_without_pairs(spark):
     assert tuple(got) == (39_999, 40_000 * 39_999 // 2, 39_999)
     few = spark.createDataFrame([(1, "peter"), (2, "pedro"), (3, "smith"), (4, None), (5, "smyth"), (6, "peter")], "rid bigint, name string")
     assert sorted(map(tuple, standard.partners(few, F.col("name"), "phonetic").collect())) == [(1, 2), (2, 1), (3, 1)]
+
+
+def test_division_meets_records_once_for_anchors_that_begin_alike(spark, monkeypatch):
+    draw = random.Random(7)
+    bags = {r: {1, 2, *draw.sample(range(3, 60), 5)} for r in range(200)}
+    anchors = [sorted({1, 2, *draw.sample(range(3, 60), n % 4)}) for n in range(3, 120)] + [[1, 777]]
+    anchors = [list(a) for a in {tuple(a) for a in anchors}]
+    rows, write = [], B.written
+    monkeypatch.setattr(B, "written", lambda df, name: (out := write(df, name), rows.append((name, out.count())))[0])
+    sets = spark.createDataFrame([(n, a) for n, a in enumerate(anchors)], "block_id int, anchor array<bigint>")
+    got = {(r["block_id"], r["rid"]) for r in B.holders(sets, bags_in(spark, bags)).collect()}
+    assert got == {(n, r) for n, a in enumerate(anchors) for r, b in bags.items() if set(a) <= b}
+    assert max(n for name, n in rows if name == "nodes") <= 200 * 21
