@@ -71,3 +71,12 @@ def test_division_meets_records_once_for_anchors_that_begin_alike(spark, monkeyp
     got = {(r["block_id"], r["rid"]) for r in B.holders(sets, bags_in(spark, bags)).collect()}
     assert got == {(n, r) for n, a in enumerate(anchors) for r, b in bags.items() if set(a) <= b}
     assert max(n for name, n in rows if name == "nodes") <= 200 * 21
+
+
+def test_pairwise_splits_frequent_items_exactly(spark):
+    draw = random.Random(6)
+    bags = {r: {99, *draw.sample(range(9), draw.randint(1, 6))} for r in range(24)}
+    shared = {frozenset(bags[a] & bags[b]) for a, b in combinations(bags, 2)}
+    want = {s for s in shared if s and not any(s < o for o in shared)}
+    for light in (1, 3, 256):
+        assert {frozenset(r["anchor"]) for r in pairwise.maximal(bags_in(spark, bags), light=light).collect()} == want
