@@ -80,3 +80,8 @@ def test_pairwise_splits_frequent_items_exactly(spark):
     want = {s for s in shared if s and not any(s < o for o in shared)}
     for light in (1, 3, 256):
         assert {frozenset(r["anchor"]) for r in pairwise.maximal(bags_in(spark, bags), light=light).collect()} == want
+
+
+def test_all_pairs_without_a_bound(spark):
+    assert all_pairs.all_pairs(spark.range(20_001).withColumnRenamed("id", "rid"), most=None).count() == 20_001 * 20_000 // 2
+    assert pairs(all_pairs.all_pairs(spark.range(9).withColumnRenamed("id", "rid"), tile=2)) == list(combinations(range(9), 2))
