@@ -85,3 +85,13 @@ def test_pairwise_splits_frequent_items_exactly(spark):
 def test_all_pairs_without_a_bound(spark):
     assert all_pairs.all_pairs(spark.range(20_001).withColumnRenamed("id", "rid"), most=None).count() == 20_001 * 20_000 // 2
     assert pairs(all_pairs.all_pairs(spark.range(9).withColumnRenamed("id", "rid"), tile=2)) == list(combinations(range(9), 2))
+
+
+def test_copies_of_a_key_are_one_class_of_canopies(spark):
+    names = [(r, "peter") for r in range(300)] + [(300, "smith"), (301, "smith"), (302, "peters"), (303, None)]
+    people = spark.createDataFrame(names, "rid bigint, name string")
+    assert canopy.similar(canopy.classes(people, F.col("name")), 0.5).count() == 2
+    together = set(combinations([*range(300), 302], 2)) | {(300, 301)}
+    assert set(pairs(canopy.canopy(people, F.col("name"), 0.5, 0.9))) == together
+    near = pairs(canopy.canopy_nearest(people, F.col("name"), gather=2, remove=1, least=0.5))
+    assert (300, 301) in near and len(near) < 1500
