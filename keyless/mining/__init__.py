@@ -19,7 +19,7 @@ def planned(items: DataFrame, k: int, budget: int = PAIR_BUDGET) -> str:
 
 
 def maximal(items: DataFrame, k: int, plan: str = "auto", **options) -> DataFrame:
-    """``anchor`` of the maximal sets with support k or more, under whatever plan; ``projected.maximal`` has supporters too."""
+    """``anchor`` of the maximal sets with support k or more, under whatever plan; the projected plan counts their ``support`` too."""
     from . import levelwise, library, pairwise
 
     plan = planned(items, k) if plan == "auto" else plan
@@ -29,4 +29,4 @@ def maximal(items: DataFrame, k: int, plan: str = "auto", **options) -> DataFram
         return levelwise.maximal(items, k, **options)
     if plan == "library":
         return library.maximal(items, k)
-    return projected.maximal(items, k, **options).select("anchor")
+    return projected.supports(projected.weighted(items), k, **options).select("anchor", "support")

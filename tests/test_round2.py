@@ -95,3 +95,26 @@ def test_copies_of_a_key_are_one_class_of_canopies(spark):
     assert set(pairs(canopy.canopy(people, F.col("name"), 0.5, 0.9))) == together
     near = pairs(canopy.canopy_nearest(people, F.col("name"), gather=2, remove=1, least=0.5))
     assert (300, 301) in near and len(near) < 1500
+
+
+def test_owners_without_a_frequent_pair_are_not_searched(spark, monkeypatch):
+    import numpy as np
+
+    made = []
+    monkeypatch.setattr(projected, "Shard", lambda *a, f=projected.Shard: made.append(len(a[0])) or f(*a))
+    # 0 is alone but for chance, 1 stands with 2 three times, 3 with rarer ones only
+    records = [[0, 3], [0, 4], [0, 5], [1, 2, 6], [1, 2], [1, 2, 7], [2, 8]]
+    got = sorted((list(head), sorted(at.tolist())) for head, at in projected._local([np.array(r) for r in records], np.array([0, 1, 2]), 3, np.ones(7, np.int64)))
+    assert got == [([0], [0, 1, 2]), ([1, 2], [3, 4, 5])]
+    assert made == [3]
+
+
+def test_counted_supports_equal_the_listed_ones(spark):
+    draw = random.Random(4)
+    bags = {r: {draw.randrange(12) for _ in range(draw.randrange(1, 6))} for r in range(300)}
+    items = bags_in(spark, bags)
+    for k, slots in ((2, 10**6), (4, 10**6), (4, 60)):
+        listed = {tuple(r["anchor"]): len(r["rids"]) for r in projected.maximal(items, k, slots=slots).collect()}
+        counted = [(tuple(r["anchor"]), r["support"]) for r in projected.supports(projected.weighted(items), k, slots=slots).collect()]
+        assert len(counted) == len(listed) and dict(counted) == listed
+        assert all(n == sum(set(a) <= b for b in bags.values()) for a, n in counted)
