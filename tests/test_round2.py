@@ -118,3 +118,13 @@ def test_counted_supports_equal_the_listed_ones(spark):
         counted = [(tuple(r["anchor"]), r["support"]) for r in projected.supports(projected.weighted(items), k, slots=slots).collect()]
         assert len(counted) == len(listed) and dict(counted) == listed
         assert all(n == sum(set(a) <= b for b in bags.values()) for a, n in counted)
+
+
+def test_miner_seconds_lists_no_supporters(spark, sf, monkeypatch):
+    from keyless import itembag
+    from keyless.plans import level_queries
+
+    items = itembag.from_transactions(level_queries.load(spark, sf, "lineitem"), "l_orderkey", "l_partkey")
+    expected = projected.maximal(items, 4).count()
+    monkeypatch.setattr(projected, "maximal", None)
+    assert {r["k"]: r["anchors"] for r in level_queries.miner_seconds(spark, sf).collect()}[4] == expected
