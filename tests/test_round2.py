@@ -128,3 +128,30 @@ def test_miner_seconds_lists_no_supporters(spark, sf, monkeypatch):
     expected = projected.maximal(items, 4).count()
     monkeypatch.setattr(projected, "maximal", None)
     assert {r["k"]: r["anchors"] for r in level_queries.miner_seconds(spark, sf).collect()}[4] == expected
+
+
+def test_prefix_join_compares_few_different_sets(spark, monkeypatch):
+    from keyless.baselines import prefix_join
+
+    kept, write = {}, prefix_join.written
+
+    def counted(df, name):
+        kept[name] = write(df, name)
+        return kept[name]
+
+    monkeypatch.setattr(prefix_join, "written", counted)
+    draw = random.Random(9)
+    base = [[draw.getrandbits(63) - 2**62 for _ in range(n)] for n in (1, 2, 5, 9, 10, 40, 41, 200)]
+    # all but the smallest share a rare token, which made a pair of each two of them before
+    sets = [{*b, 7} if len(b) > 5 else set(b) for b in base]
+    for b in list(sets):
+        sets += [b, {x for x in b if draw.random() > 0.08}, {x for x in b if draw.random() > 0.2} | {draw.getrandbits(60)}]
+    sets += [set(sets[4])] * 40
+    bags = dict(enumerate(sets))
+    for t in (0.8, 0.5):
+        got = {(r["rid_a"], r["rid_b"]): r["similarity"] for r in prefix_join.prefix_join(bags_in(spark, bags), t).collect()}
+        brute = {(a, b): len(x & y) / len(x | y) for (a, x), (b, y) in combinations(bags.items(), 2) if x and y and len(x & y) / len(x | y) >= t - 1e-12}
+        assert got == brute
+        different = len({frozenset(s) for s in sets if s})
+        assert kept["different"].count() == different
+        assert kept["near"].count() < different * (different - 1) / 4
