@@ -301,6 +301,59 @@ def test_sentences_of_whole_texts_make_blocks(spark):
     assert got and got == {r: max(k for k, _, rids in want if r in rids) for _, _, rids in want for r in rids}
 
 
+def test_documents_settle_as_by_all_their_blocks(spark, tmp_path):
+    from keyless.plans.table_queries import documents_blocking, sentence_blocks, settled_sentences
+
+    rng = random.Random(3)
+    texts = [(100 * g + i, ". ".join(f"line {g} {x}" for x in range(12) if rng.random() < 0.9) + f". common. own {i}" * (i % 3 == 0)) for g in range(3) for i in range(7)]
+    texts += [(400 + i, ". ".join(f"word {x}" for x in rng.sample(range(6), rng.randint(1, 4)))) for i in range(25)]
+    texts += [(500, "common"), (501, "Common!"), (502, "common. common"), (503, None), (504, "")]
+    docs = spark.createDataFrame(texts, "doc_id bigint, text string")
+    want = {(r["rid"], r["k"]) for r in sentence_blocks(docs, [3], 0.5).settled().collect()}
+    assert want and want == {(r["rid"], r["k"]) for r in settled_sentences(docs, [3], 0.5).collect()}
+    # 90 near copies have a maximal set for each of their 622,614,630 sixes, or nearly so
+    lines = [f"sentence {x} stands here" for x in range(100)]
+    copies = [(i, ". ".join(x for n, x in enumerate(lines) if n % 90 != i and rng.random() < 0.97)) for i in range(90)]
+    spark.createDataFrame(copies + [(1000 + i, f"alone {i}") for i in range(200)], "doc_id bigint, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    assert {(r["rid"], r["k"]) for r in documents_blocking(spark, str(tmp_path)).collect()} == {(i, 6) for i in range(90)}
+
+
+def test_good_blocks_of_a_group_agree_with_brute_force():
+    """Every record that a maximal set of enough cohesion holds, and no other, is found; no Spark."""
+    import numpy as np
+    import pandas as pd
+
+    from keyless.mining.cohesive import Group
+
+    seen = 0
+    for seed in range(150):
+        rng = random.Random(seed)
+        n, k, t, m = rng.randint(3, 11), rng.randint(2, 5), rng.choice([0.3, 0.5, 0.6, 0.8]), rng.randint(3, 14)
+        bases = [rng.sample(range(m), rng.randint(1, min(m, 9))) for _ in range(rng.randint(1, 3))]
+        bags = [{x: rng.choice([1] * 9 + [3]) for x in rng.choice(bases) if rng.random() < 0.9} or {0: 1} for _ in range(n)]
+        bags = [dict(rng.choice(bags)) if rng.random() < 0.2 else b for b in bags]
+        df = Counter(x for b in bags for x in b)
+        w = {x: math.log((n + 5) / d) for x, d in df.items()}
+        shared = {frozenset.intersection(*map(frozenset, some)) for some in combinations(bags, k)} - {frozenset()}
+        want = set()
+        for c in shared:
+            if not any(c < o for o in shared):
+                block = [i for i in range(n) if c <= set(bags[i])]
+                tf = sum((Counter(bags[i]) for i in block), Counter())
+                info = {x: w[x] * math.log1p(v) for x, v in tf.items()}
+                if sum(info[x] for x in c) >= t * sum(info.values()):
+                    want |= set(block)
+        rows = []
+        for b in bags:
+            item = sorted(b, key=lambda x: (df[x], x))
+            rows.append((1, 0.0, [x for x in item if df[x] >= k], np.array(item), [df[x] for x in item], [b[x] for x in item], [w[x] for x in item]))
+        group = pd.DataFrame(rows, columns=["wt", "loss", "own", "item", "cnt", "occ", "w"])
+        if any(r[2] for r in rows):
+            assert set(np.flatnonzero(Group(group, [], k, t).settled()).tolist()) == want
+        seen += len(want)
+    assert seen > 200
+
+
 def test_passages_are_found_as_by_search(spark):
     from keyless.plans.table_queries import containing
 
